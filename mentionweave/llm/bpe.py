@@ -139,11 +139,12 @@ class Codec:
     def encode_bytes(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
         cut_texts = [self.cut(t) for t in texts]
-        unknown = {p for pieces in cut_texts for p in pieces} - self.kept.keys()
+        met = {p for pieces in cut_texts for p in pieces}
+        unknown = {p for p in met if p not in self.kept}
         if len(self.kept) + len(unknown) > MAX_KEPT:
             self.older, self.kept = self.kept, {}
-            unknown = {p for pieces in cut_texts for p in pieces}
-        known = unknown & self.older.keys()
+            unknown = met
+        known = {p for p in unknown if p in self.older}
         self.kept.update((p, self.older[p]) for p in known)
         if unknown := unknown - known:
             self._learn(list(unknown))

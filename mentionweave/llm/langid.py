@@ -163,7 +163,7 @@ class _Words(dict):
         words = LETTERS.findall(text.lower())
         if not words:
             return np.zeros(self.table.shape[1], np.int64)
-        if new := list(set(words) - self.keys()):
+        if new := [w for w in set(words) if w not in self]:
             if len(self) + len(new) > MAX_KEPT:
                 self.clear()
                 new = list(set(words))
