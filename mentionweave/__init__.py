@@ -1,0 +1 @@
+"""Entity resolution by partitioning hypergraphs of mentions, on Spark DataFrames."""
