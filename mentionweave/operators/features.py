@@ -13,7 +13,6 @@ from pyspark.sql import functions as F
 
 from ..functions import lexicons as lex
 
-PRONOUN = F.col
 NON_PRON = "m_type IN ('name', 'nominal')"
 
 
@@ -54,7 +53,7 @@ def alias(m: DataFrame) -> DataFrame:
 def alias_partial_pairs(m: DataFrame) -> DataFrame:
     """A name whose tokens are a proper part of another's; met on a shared token."""
     t = _tokens(m.where("m_type = 'name'")).select("doc_id", "mention_id", "token", "norm_text")
-    a, b = t.alias("a"), t.select("doc_id", F.col("mention_id").alias("b"), "token", F.col("norm_text").alias("longer"))
+    b = t.select("doc_id", F.col("mention_id").alias("b"), "token", F.col("norm_text").alias("longer"))
     met = t.withColumnRenamed("mention_id", "a").join(b, ["doc_id", "token"]).where("a != b AND norm_text != longer").select("doc_id", "a", "b", "norm_text", "longer").distinct()
     part = F.size(F.array_except(F.split("norm_text", " "), F.split("longer", " "))) == 0
     return met.where(part).select("doc_id", F.lit("alias_partial").alias("etype"), F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
@@ -171,7 +170,8 @@ def dist_agree(m: DataFrame, nearest: int = 3) -> DataFrame:
     """each mention and its nearest preceding ones that agree with it."""
     order = Window.partitionBy("doc_id", "gender", "number", "sem_class").orderBy("mention_id")
     known = m.where("gender IS NOT NULL AND number IS NOT NULL AND sem_class IS NOT NULL")
-    backs = known.select("doc_id", F.col("mention_id").alias("b"), F.explode(F.array(*[F.lag("mention_id", i).over(order) for i in range(1, nearest + 1)])).alias("a"))
+    lags = known.select("doc_id", F.col("mention_id").alias("b"), *[F.lag("mention_id", i).over(order).alias(f"l{i}") for i in range(1, nearest + 1)])
+    backs = lags.select("doc_id", "b", F.explode(F.array(*[f"l{i}" for i in range(1, nearest + 1)])).alias("a"))
     return _pair(backs.where("a IS NOT NULL"), "dist_agree")
 
 

@@ -115,10 +115,14 @@ def corpus_splits(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def passage_key(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(doc_id, item_id) where the whole passage stands in the text; candidates meet on the passage's first 40 characters cut into lines."""
-    docs = table(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
-    items = table(spark, sf_dir, "benchmark").select("item_id", F.element_at(F.split("text", "\n"), 1).alias("line"))
-    found = docs.join(items, "line").select("doc_id", "item_id").distinct()
-    texts = table(spark, sf_dir, "documents").select("doc_id", F.col("text").alias("t"))
-    passages = table(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("b"))
-    return found.join(passages, "item_id").join(texts, "doc_id").where(F.instr(F.col("t"), F.col("b")) > 0).select("doc_id", "item_id")
+    """(doc_id, item_id) where the whole passage stands in the text.
+
+    Six words of the passage, from its second on, are looked up among the six-word runs of the texts;
+    what is met is compared as text.  The passages' side is broadcast by AQE while it is small.
+    """
+    anchor = lambda c, i: F.xxhash64(F.array_join(F.slice(c, i, 6), " "))
+    words = F.split("text", r"\s+")
+    items = table(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"), anchor(words, F.lit(2)).alias("h"))
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", words.alias("w"))
+    runs = docs.select("doc_id", "text", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - 5, F.lit(1))), lambda i: anchor(F.col("w"), i)))).alias("h"))
+    return runs.join(items, "h").where(F.instr(F.col("text"), F.col("passage")) > 0).select("doc_id", "item_id").distinct()

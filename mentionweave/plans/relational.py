@@ -153,9 +153,6 @@ def _cell(spark, d):
     return oo.join(c, F.col("o_custkey") == F.col("c_custkey")).join(n, F.col("c_nationkey") == F.col("n_nationkey"))
 
 
-_TOTALS = (F.count, F.sum)
-
-
 def _agg():
     return F.count("*").alias("n"), F.round(F.sum("price"), 2).alias("total")
 
@@ -230,7 +227,7 @@ def topk_edges_per_doc(spark, d):
 _N, _E = o.edges_sql(("str_match_nonpron", "alias"))
 
 
-@query(o.with_ctes(_N, "SELECT etype, count(*) AS n, sum(len(members)) AS z FROM e GROUP BY etype", e=_E))
+@query(o.with_ctes(_N, "SELECT etype, count(*) AS n, CAST(sum(len(members)) AS BIGINT) AS z FROM e GROUP BY etype", e=_E))
 def union_edges(spark, d):
     """U01."""
     m = _notes(spark, d)[1]
@@ -288,7 +285,7 @@ def json_props(spark, d):
     return table(spark, d, "events").select("event_id", F.from_json("props", "k bigint")["k"].alias("k"), F.get_json_object("props", "$.none").alias("missing"))
 
 
-@query("SELECT date_trunc('month', o_orderdate)::VARCHAR AS month, year(o_orderdate) AS y, count(*) AS n, sum(date_diff('day', o_orderdate::DATE, DATE '2001-01-01')) AS days, max(o_orderdate + INTERVAL 7 DAY)::VARCHAR AS due FROM orders GROUP BY ALL")
+@query("SELECT date_trunc('month', o_orderdate)::VARCHAR AS month, year(o_orderdate) AS y, count(*) AS n, CAST(sum(date_diff('day', o_orderdate::DATE, DATE '2001-01-01')) AS BIGINT) AS days, max(o_orderdate + INTERVAL 7 DAY)::VARCHAR AS due FROM orders GROUP BY ALL")
 def date_slices(spark, d):
     """X05."""
     day = F.col("o_orderdate")
@@ -365,6 +362,6 @@ def udaf_ncut(spark, d):
 _SPEECH = ", ".join(f"'{w}'" for w in lex.SPEECH)
 
 
-@query(f"SELECT source, count(*) AS n_docs, sum(len(list_filter(string_split(lower(text), ' '), lambda w: w IN ({_SPEECH})))) AS n_speech FROM documents GROUP BY source")
+@query(f"SELECT source, count(*) AS n_docs, CAST(sum(len(list_filter(string_split(lower(text), ' '), lambda w: w IN ({_SPEECH})))) AS BIGINT) AS n_speech FROM documents GROUP BY source")
 def speech_by_source(spark, d):
     return table(spark, d, "documents").groupBy("source").agg(F.count("*").alias("n_docs"), F.sum(F.size(F.filter(F.split(F.lower("text"), " "), lambda w: w.isin(*lex.SPEECH))).cast("bigint")).alias("n_speech"))

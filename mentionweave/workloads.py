@@ -85,7 +85,7 @@ def doc_tokens_count(spark, d):
     return table(spark, d, "documents").select("doc_id", F.size(F.regexp_extract_all("text", F.lit(mentions.TOKEN), F.lit(0))).cast("bigint").alias("n_tokens"))
 
 
-@query("doc_sentences", r"""SELECT doc_id, count(*) AS n_sentences, sum(length(s)) AS n_chars FROM (SELECT doc_id, unnest(list_filter(list_transform(string_split_regex(regexp_replace(text, '([.!?])\s+', '\1' || chr(10), 'g'), '\n+'), lambda x: trim(x)), lambda x: x <> '')) AS s FROM documents) GROUP BY doc_id""")
+@query("doc_sentences", r"""SELECT doc_id, count(*) AS n_sentences, CAST(sum(length(s)) AS BIGINT) AS n_chars FROM (SELECT doc_id, unnest(list_filter(list_transform(string_split_regex(regexp_replace(text, '([.!?])\s+', '\1' || chr(10), 'g'), '\n+'), lambda x: trim(x)), lambda x: x <> '')) AS s FROM documents) GROUP BY doc_id""")
 def doc_sentences(spark, d):
     return mentions.sentences(table(spark, d, "documents")).groupBy("doc_id").agg(F.count("*").alias("n_sentences"), F.sum(F.length("text")).alias("n_chars"))
 
