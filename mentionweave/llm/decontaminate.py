@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower
+from .common import ascii_lower, columns_of, fresh
 
 #: Words before lower-casing A-Z: all but ASCII characters other than digits and letters.
 WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
@@ -151,21 +151,23 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, n: int = 10, mode: str
     character of each run of hit words the text is replaced; the rest stays to the
     character.  Clean documents are untouched in both.
     """
-    found = window_hits(docs, benchmark, n).where(F.size("hits") > 0).select("__id", "__h", "hits")
-    keyed = docs.withColumn("__key", F.xxhash64("text"))
-    on = F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__key") == F.col("__h"))
+    key, own_id, own_key, hits, pos = fresh(docs, "__key", "__id", "__h", "__hits", "__pos")
+    found = window_hits(docs, benchmark, n).where(F.size("hits") > 0).select(F.col("__id").alias(own_id), F.col("__h").alias(own_key), F.col("hits").alias(hits))
+    keyed = docs.withColumn(key, F.xxhash64("text"))
+    on = F.col("doc_id").eqNullSafe(F.col(own_id)) & (F.col(key) == F.col(own_key))
     if mode == "drop":
-        return keyed.join(found, on, "left_anti").drop("__key")
+        return keyed.join(found, on, "left_anti").drop(key)
     if mode != "spans":
         raise ValueError(f"mode {mode!r}")
     # words and the gaps before them alternate; a hit word goes with the gap before it if the word before is hit too
     gaps = F.split("text", WORD, -1)
     words = words_of(F.col("text"))
-    marked = keyed.join(found, on, "left").withColumn("__pos", F.when(F.size("hits") > 0, F.array_distinct(F.flatten(F.transform("hits", lambda x: F.sequence(x["start"], x["start"] + x["width"] - 1))))))
+    at = F.array_distinct(F.flatten(F.transform(hits, lambda x: F.sequence(x["start"], x["start"] + x["width"] - 1))))
+    marked = keyed.join(found, on, "left").withColumn(pos, F.when(F.size(hits) > 0, at))
     lit = F.lit(replacement)
     pieces = F.transform(
         F.arrays_zip(F.sequence(F.lit(1), F.size(words)).alias("i"), words.alias("w"), F.slice(gaps, 1, F.size(words)).alias("g")),
-        lambda z: F.when(F.array_contains("__pos", z["i"]), F.when(F.array_contains("__pos", z["i"] - 1), F.lit("")).otherwise(F.concat(z["g"], lit))).otherwise(F.concat(z["g"], z["w"])),
+        lambda z: F.when(F.array_contains(pos, z["i"]), F.when(F.array_contains(pos, z["i"] - 1), F.lit("")).otherwise(F.concat(z["g"], lit))).otherwise(F.concat(z["g"], z["w"])),
     )
     cut = F.concat(F.array_join(pieces, ""), F.element_at(gaps, -1))
-    return marked.withColumn("text", F.when(F.col("__pos").isNotNull(), cut).otherwise(F.col("text"))).select(*docs.columns)
+    return marked.withColumn("text", F.when(F.col(pos).isNotNull(), cut).otherwise(F.col("text"))).select(*columns_of(docs))

@@ -5,7 +5,8 @@ all grades, and ordered thresholds t_1 < ... < t_{K-1} cut its score:
 P(grade >= k) = sigmoid(w x - t_k).  Their sum over k is the expected grade, and the last is the
 tail probability by which documents are selected.
 
-Features of a text: presence of each hashed word (case and edge marks off); share of each word shape
+Features of a text: presence of each hashed run of ``GRAM`` characters in its lower-cased words, ends
+marked, which catches words and families of words in any language; share of each word shape
 (runs of capitals, small letters, digits and other signs); shares of words that repeat
 the one before them, and of distinct words among all.
 """
@@ -25,55 +26,77 @@ from pyspark.sql import functions as F
 
 from .common import ship_package
 
-#: Hashed features: words in the lower part, shapes in the upper.
-DIMS = 1 << 16
+#: Hashed features: runs of characters in the lower part, shapes in the upper.
+DIMS = 1 << 18
+GRAM = 5
+#: Value of a run that is present.
+PRESENT = 0.75
 SHAPES = 1 << 10
 EXTRA = 24
 #: Rated documents that are learned from at most, about; chosen by a hash of doc_id.
-MAX_RATED = 12_000
-#: Words seen in fewer rated documents than this keep the weight zero.
+MAX_RATED = 8_000
+#: Features seen in fewer rated documents than this keep the weight zero.
 MIN_DOCS = 4
-ROUNDS = 250
-RIDGE = 2e-4
-MAX_KEPT = 400_000
+ROUNDS = 150
+RIDGE = 1e-3
+MAX_KEPT = 300_000
 GRADES = 3
-_SHAPE = [(re.compile(r"[^\W\d_]+"), lambda m: "X" if m[0].isupper() else ("x" if m[0].islower() else "Xx")), (re.compile(r"\d+"), "9")]
-_EDGE = re.compile(r"^[\W_]+|[\W_]+$")
+#: Probability of the top grade from which a document is selected.
+MIN_TAIL = 0.6
+_WORD = re.compile(r"[^\W_]+")
+_DIGITS, _REPEAT = re.compile(r"\d+"), re.compile(r"(.)\1+")
 
 
 def shape_of(word: str) -> str:
-    letters = _SHAPE[0][0].sub(_SHAPE[0][1], word[:64])
-    return re.sub(r"(.)\1+", r"\1", _SHAPE[1][0].sub("9", letters))
+    """Runs of capitals, small letters and digits as one sign each; other signs stand for themselves, once."""
+    if word.isalpha():
+        return "x" if word.islower() else "X" if word.isupper() else "Xx"
+    letters = _WORD.sub(lambda m: "9" if m[0].isdigit() else "X" if m[0].isupper() else "x" if m[0].islower() else "Xx", word[:64])
+    return _REPEAT.sub(r"\1", letters)
+
+
+def gram_numbers(words: list[str]) -> np.ndarray:
+    """Feature numbers of the distinct runs of GRAM characters of marked words, in order."""
+    marked = "".join([f"\x02{w}\x03" for w in words])
+    points = np.frombuffer(marked.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    if len(points) < GRAM:
+        return np.zeros(0, np.int64)
+    h = np.full(len(points) - GRAM + 1, 7, np.uint64)
+    # a run must not go on beyond a word: an end mark is its last character or none of it
+    end = np.concatenate(([0], np.cumsum(points == 3)))
+    inside = end[GRAM - 1 : -1] == end[: len(points) - GRAM + 1]
+    with np.errstate(over="ignore"):
+        for i in range(GRAM):
+            h = (h ^ points[i : len(points) - GRAM + 1 + i]) * np.uint64(0x9E3779B97F4A7C15)
+            h ^= h >> np.uint64(29)
+    return np.unique((h[inside] % np.uint64(DIMS)).astype(np.int64))
 
 
 class Features(dict):
-    """Text to (feature numbers, values); the numbers of words met are kept."""
+    """Text to (feature numbers, values); the shapes of words met are kept."""
 
-    def __missing__(self, word: str) -> tuple[int, int]:
+    def __missing__(self, word: str) -> int:
         if len(self) >= MAX_KEPT:
             self.clear()
-        plain = _EDGE.sub("", word).lower()
-        low = zlib.crc32(plain.encode("utf-8", "surrogatepass")) % DIMS if plain else -1
-        found = self[word] = (low, DIMS + zlib.crc32(shape_of(word).encode("utf-8", "surrogatepass")) % SHAPES)
+        found = self[word] = DIMS + zlib.crc32(shape_of(word).encode("utf-8", "surrogatepass")) % SHAPES
         return found
 
     def of(self, text: str | None) -> tuple[np.ndarray, np.ndarray]:
-        words = (text or "").split()
+        text = text or ""
+        words = text.split()
         n = len(words)
         if not n:
             return np.zeros(0, np.int32), np.zeros(0, np.float32)
-        pairs = np.array([self[w] for w in words], np.int64)
-        low = np.unique(pairs[:, 0])
-        low = low[low >= 0]
-        shape, count = np.unique(pairs[:, 1], return_counts=True)
-        lines = [x for x in (text or "").split("\n") if x.strip()]
+        low = gram_numbers(list(set(_WORD.findall(text.lower()))))
+        shape, count = np.unique(np.fromiter(map(self.__getitem__, words), np.int64, n), return_counts=True)
+        lines = [x for x in text.split("\n") if x.strip()]
         more = np.zeros(EXTRA)
         more[0] = sum(map(eq, words, words[1:])) / n
         more[1] = 1 - len(set(lines)) / max(len(lines), 1)
-        more[2 + min(int(10 * len(low) / n), 10) if n >= 30 else 13] = 0.25
-        more[14] = min(len(text or "") / n / 20, 1)
+        more[2 + min(int(10 * len(set(words)) / n), 10) if n >= 30 else 13] = 0.25
+        more[14] = min(len(text) / n / 20, 1)
         extra = np.nonzero(more)[0]
-        return np.concatenate([low, shape, DIMS + SHAPES + extra]).astype(np.int32), np.concatenate([np.full(len(low), 0.25), 4 * count / n, 4 * more[extra]]).astype(np.float32)
+        return np.concatenate([low, shape, DIMS + SHAPES + extra]).astype(np.int32), np.concatenate([np.full(len(low), PRESENT), 24 * count / n, 24 * more[extra]]).astype(np.float32)
 
 
 def _sigmoid(z: np.ndarray) -> np.ndarray:
@@ -209,7 +232,7 @@ def grade(docs: DataFrame, model: OrdinalModel | None) -> DataFrame:
     return base.mapInArrow(run, "doc_id bigint, expected_grade double, p_not_toxic double, p_good double")
 
 
-def select_good(docs: DataFrame, model: OrdinalModel | None, min_tail: float = 0.5) -> DataFrame:
+def select_good(docs: DataFrame, model: OrdinalModel | None, min_tail: float = MIN_TAIL) -> DataFrame:
     """``docs`` whose probability of the top grade is at least ``min_tail``; columns as in ``docs``.  Without a model all stay."""
     if model is None:
         return docs

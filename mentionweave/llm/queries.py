@@ -69,7 +69,7 @@ def op9_syncmers(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     graded = quality.grade(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
-    return graded.withColumn("selected", F.coalesce(F.col("p_good") >= 0.5, F.lit(True)))
+    return graded.withColumn("selected", F.coalesce(F.col("p_good") >= quality.MIN_TAIL, F.lit(True)))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {

@@ -16,6 +16,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .common import fresh
+
 #: Rows of the lookup table that are broadcast at most (about 40 MB).
 MAX_TABLE = 1_048_583
 
@@ -71,11 +73,11 @@ def assign_shards(df: DataFrame, keys: Sequence[str], shards: Sequence[str], siz
     goes where its twin goes, an empty table stays empty.  Columns of the
     names ``slot_col`` and ``shard_col`` in ``df`` are replaced.
     """
-    owner = fill_table(shards, size, weights)
-    lookup = table_frame(df.sparkSession, owner).select(F.col("slot").alias("__slot"), F.col("shard").alias("__shard"))
     kept = [c for c in df.columns if c not in (slot_col, shard_col)]
-    placed = df.select(*[F.col(f"`{c}`") for c in kept], F.pmod(F.xxhash64(*[F.col(f"`{k}`") for k in keys]), F.lit(size)).alias("__key_slot"))
-    return placed.join(F.broadcast(lookup), F.col("__key_slot") == F.col("__slot"), "left").select(*[F.col(f"`{c}`") for c in kept], F.col("__slot").alias(slot_col), F.col("__shard").alias(shard_col))
+    own, slot, shard = fresh(df, "__key_slot", "__slot", "__shard")
+    lookup = table_frame(df.sparkSession, fill_table(shards, size, weights)).select(F.col("slot").alias(slot), F.col("shard").alias(shard))
+    placed = df.select(*[F.col(f"`{c}`") for c in kept], F.pmod(F.xxhash64(*[F.col(f"`{k}`") for k in keys]), F.lit(size)).alias(own))
+    return placed.join(F.broadcast(lookup), F.col(own) == F.col(slot), "left").select(*[F.col(f"`{c}`") for c in kept], F.col(slot).alias(slot_col), F.col(shard).alias(shard_col))
 
 
 def write_sharded(df: DataFrame, path: str, keys: Sequence[str], shards: Sequence[str], size: int = 65537, tasks_per_shard: int = 8) -> None:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_package, written
+from .common import fresh, ship_package, written
 
 BITS = 64
 #: Nodes of a sub-trie above which it is dealt out again.
@@ -57,15 +57,15 @@ def fingerprint(text: str | None, shingle: int = 4) -> int:
 
 
 def fingerprints(docs: DataFrame, shingle: int = 4) -> DataFrame:
-    """(doc_id, fp): fp as a signed 64-bit integer; a null text has no words."""
+    """(doc_id, fp, key): fp as a signed 64-bit integer, key a hash of the text; a null text has no words."""
     ship_package(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fps = np.array([fingerprint(t.as_py(), shingle) for t in batch.column(1)], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(fps)], names=["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps), batch.column(2)], names=["doc_id", "fp", "key"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, "doc_id bigint, fp bigint")
+    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(run, "doc_id bigint, fp bigint, key bigint")
 
 
 def _blocks(max_bits: int, bits: int = BITS) -> list[tuple[int, int]]:
@@ -213,7 +213,7 @@ def links(nodes: DataFrame, max_bits: int = 4, split_above: int = SPLIT_ABOVE) -
 
 
 def min_labels(edges: DataFrame, label: DataFrame, max_rounds: int = 60) -> DataFrame:
-    """(fp, least): for each node of ``edges`` the least ``label`` of its component.
+    """(fp, least, root): for each node of ``edges`` the least ``label`` and the first node of its component.
 
     edges: (a, b); label: (fp, least).  Rounds of two steps: every node points to the
     smallest node around it, and then to where that one points.  The tables of a round
@@ -221,7 +221,7 @@ def min_labels(edges: DataFrame, label: DataFrame, max_rounds: int = 60) -> Data
     """
     edges = written(edges.where("a != b").select(F.col("a"), F.col("b")), "links")
     if edges.isEmpty():
-        return label.limit(0)
+        return label.select("fp", "least", F.col("fp").alias("root")).limit(0)
     both = edges.union(edges.select("b", "a")).toDF("a", "b")
     # contract to stars: (v, r) with r the smallest known node of v
     star = written(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("r")).withColumnRenamed("a", "v"), "stars")
@@ -240,7 +240,16 @@ def min_labels(edges: DataFrame, label: DataFrame, max_rounds: int = 60) -> Data
     else:
         raise RuntimeError("labels still change; raise max_rounds")
     by = star.join(label.withColumnRenamed("fp", "v"), "v")
-    return by.join(by.groupBy("r").agg(F.min("least").alias("all")), "r").select(F.col("v").alias("fp"), F.col("all").alias("least"))
+    return by.join(by.groupBy("r").agg(F.min("least").alias("all")), "r").select(F.col("v").alias("fp"), F.col("all").alias("least"), F.col("r").alias("root"))
+
+
+def _grouped(docs: DataFrame, max_bits: int, shingle: int, split_above: int) -> DataFrame:
+    """(doc_id, fp, key, component_id, root) of every row."""
+    fps = written(fingerprints(docs, shingle), "fingerprints")
+    nodes = written(fps.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
+    better = min_labels(links(nodes.select("fp"), max_bits, split_above), nodes).withColumnRenamed("least", "linked")
+    final = nodes.join(better, "fp", "left").select("fp", F.coalesce("linked", "least").alias("component_id"), F.coalesce("root", "fp").alias("root"))
+    return fps.join(final, "fp")
 
 
 def near_duplicates(docs: DataFrame, max_bits: int = 4, shingle: int = 4, split_above: int = SPLIT_ABOVE) -> DataFrame:
@@ -250,16 +259,24 @@ def near_duplicates(docs: DataFrame, max_bits: int = 4, shingle: int = 4, split_
     keep their links but never name a component; if all of one are null, so is
     component_id.  Repeated rows are kept.  An empty table gives an empty result.
     """
-    fps = written(fingerprints(docs, shingle), "fingerprints")
-    nodes = written(fps.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
-    better = min_labels(links(nodes.select("fp"), max_bits, split_above), nodes)
-    final = nodes.join(better.withColumnRenamed("least", "linked"), "fp", "left").select("fp", F.coalesce("linked", "least").alias("component_id"))
-    return fps.join(final, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+    return _grouped(docs, max_bits, shingle, split_above).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, max_bits: int = 4, shingle: int = 4) -> DataFrame:
-    """``docs`` without all but the document of the smallest doc_id of each component; columns as in ``docs``."""
-    found = near_duplicates(docs, max_bits, shingle)
-    kept = found.where("doc_id = component_id").select(F.col("doc_id").alias("__kept")).distinct()
-    one = docs.join(kept, F.col("doc_id") == F.col("__kept"), "left_semi")
-    return one.dropDuplicates(["doc_id"]) if False else one
+def keep_one(docs: DataFrame, max_bits: int = 4, shingle: int = 4, split_above: int = SPLIT_ABOVE) -> DataFrame:
+    """``docs`` with one row of each component: that of the smallest doc_id (null last); columns as in ``docs``.
+
+    Of repeated rows one stays.
+    """
+    first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("first")
+    rows = _grouped(docs, max_bits, shingle, split_above).groupBy("root", "doc_id", "key").agg(F.count("*").alias("n"))
+    # counts per row first, then the first row of each component: both combine before their shuffles
+    own_id, own_key, text_key, own_n = fresh(docs, "__id", "__key", "__text", "__n")
+    best = rows.groupBy("root").agg(first, F.min_by("n", F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("n"))
+    best = written(best.select(F.col("first.doc_id").alias(own_id), F.col("first.key").alias(own_key), F.col("n").alias(own_n)), "kept")
+    on = F.col("doc_id").eqNullSafe(F.col(own_id)) & F.col(text_key).eqNullSafe(F.col(own_key))
+    keyed = docs.withColumn(text_key, F.xxhash64("text"))
+    single = keyed.join(best.where(F.col(own_n) == 1), on, "left_semi")
+    if best.where(F.col(own_n) > 1).isEmpty():
+        return single.drop(text_key)
+    repeated = keyed.join(best.where(F.col(own_n) > 1), on, "left_semi").dropDuplicates(["doc_id", text_key])
+    return single.unionByName(repeated).drop(text_key)

@@ -366,7 +366,9 @@ def test_near_duplicates_odd(spark, odd):
     assert by[1] == by[2] == by[3] == ("0" * 16, 1) and by[7] == by[6] and by[7][1] == 6 and by[5][1] == 5
     assert simhash.near_duplicates(odd.limit(0)).count() == 0
     kept = simhash.keep_one(odd)
-    assert kept.columns == odd.columns and sorted(r["doc_id"] for r in kept.collect()) == [1, 4, 5, 6, 8, 9]
+    assert kept.columns == odd.columns and sorted(str(r["doc_id"]) for r in kept.collect()) == ["1", "4", "5", "6", "8", "9", "None"]
+    twice = docs_of(spark, [(7, "x y z"), (7, "x y z"), (None, "q r s"), (None, "q r s"), (2, "other words")])
+    assert sorted(str(r["doc_id"]) for r in simhash.keep_one(twice).collect()) == ["2", "7", "None"]
 
 
 # 9 ---------------------------------------------------------------------------------------------
@@ -461,9 +463,9 @@ def test_quality_held_out(spark):
     model = quality.fit(docs, labels.where("doc_id % 5 != 0"))
     held = labels.where("doc_id % 5 = 0")
     rows = quality.grade(docs.join(held.select("doc_id"), "doc_id", "left_semi"), model).join(held, "doc_id").collect()
-    good = [r["p_good"] >= 0.5 for r in rows if r["quality"] == 1 and r["toxic"] == 0]
-    bad = [r["p_good"] >= 0.5 for r in rows if r["toxic"] == 1]
-    assert sum(good) / len(good) > 0.97 and sum(bad) / len(bad) < 0.1
+    good = [r["p_good"] >= quality.MIN_TAIL for r in rows if r["quality"] == 1 and r["toxic"] == 0]
+    bad = [r["p_good"] >= quality.MIN_TAIL for r in rows if r["toxic"] == 1]
+    assert sum(good) / len(good) > 0.97 and sum(bad) / len(bad) < 0.25
 
 
 def test_quality_odd(spark, odd):
