@@ -14,7 +14,7 @@ from mentionweave.llm.queries import pattern, vocabulary
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose probability of the top grade is at least a half."""
+    """Documents whose probability of the top grade is at least ``quality.MIN_TAIL``."""
     return quality.select_good(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
 
 
