@@ -1,0 +1,247 @@
+"""Kernels, measures and builders against exact numbers (FIXTURES) and brute force."""
+
+import itertools
+import math
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from mentionweave.operators import baselines, features, hypergraph, mentions, metrics, partition, spectral
+from mentionweave.plans import corpora, experiments
+
+EDGES = [([0, 1, 5], 0.4), ([0, 2], 0.4), ([3, 4], 0.2), ([1, 3], 0.8), ([2, 4], 0.8)]
+
+
+def block(n, edges):
+    e = np.concatenate([[i] * len(m) for i, (m, _) in enumerate(edges)]).astype(int)
+    v = np.concatenate([m for m, _ in edges]).astype(int)
+    return spectral.Block(n, e, v, np.array([w for _, w in edges]))
+
+
+def ncut(b, left):
+    side = np.zeros(b.n, bool)
+    side[list(left)] = True
+    inside = np.bincount(b.e, weights=side[b.v], minlength=len(b.w))
+    cut = (b.w * inside * (b.size - inside) / b.size).sum()
+    vol, total = b.degrees[side].sum(), b.degrees.sum()
+    return cut * (1 / vol + 1 / (total - vol)) if 0 < vol < total else math.inf
+
+
+def random_blocks(count=120):
+    r = np.random.default_rng(1)
+    while count:
+        n, m = r.integers(4, 9, 2)
+        edges = [(sorted(r.choice(n, r.integers(2, min(n, 4) + 1), replace=False).tolist()), float(r.uniform(0.1, 1))) for _ in range(m)]
+        b = block(n, edges)
+        if (b.degrees > 0).all() and (b.parts() == 0).all():
+            count -= 1
+            yield b
+
+
+def test_worked_example_kernel():
+    b = block(6, EDGES)
+    assert b.degrees.round(6).tolist() == [0.8, 1.2, 1.2, 1.0, 1.0, 0.4]
+    lap = spectral.laplacian(b)
+    assert np.allclose(lap[0], [0.583333, -0.136083, -0.204124, 0, 0, -0.235702], atol=1e-6)
+    assert np.allclose(np.linalg.eigvalsh(lap), [0, 0.175922, 0.393824, 0.798300, 0.937510, 1], atol=1e-6)
+    value, x = spectral.fiedler(b)
+    assert np.allclose(x, [0.007561, 0.499471, -0.548256, 0.411319, -0.490817, 0.199504], atol=1e-6) and abs(value - 0.175922) < 1e-6
+    cut = spectral.best_cut(b, x)
+    assert abs(cut.ncut - 0.224599) < 1e-6 and set(cut.left) in ({2, 4}, {0, 1, 3, 5})
+
+
+def test_worked_example_thresholds(spark):
+    edges, found = experiments.worked_example(spark)
+    sizes = {}
+    for alpha in (0.08, 0.2246, 0.225, 0.46, 0.47):
+        rows = partition.resolve(edges, found, partition.ResolverConfig(alpha=alpha)).collect()
+        groups = {}
+        for r in rows:
+            groups.setdefault(r["entity_id"], set()).add(r["mention_id"])
+        sizes[alpha] = sorted(map(sorted, groups.values()))
+    assert sizes[0.08] == [[1, 2, 3, 4, 5, 6]]
+    assert sizes[0.225] == sizes[0.46] == [[1, 2, 4, 6], [3, 5]] and len(sizes[0.47]) == 3
+
+
+def test_worked_example_weights(spark):
+    edges, _ = experiments.worked_example(spark)
+    key = spark.createDataFrame([(0, m, "A" if m in (1, 2, 4, 6) else "B") for m in range(1, 7)], "doc_id bigint, mention_id bigint, entity_id string")
+    want = {"all": (0.5, 0.0, 1.0), "pair": (0.75, 0.0, 1.0), "mean": (0.5, 0.0, 1.0)}
+    for mode, values in want.items():
+        got = {r["etype"]: r["weight"] for r in hypergraph.learn_weights(edges, key, mode).collect()}
+        assert (got["partial_match"], got["pron_agree"], got["all_speak"]) == pytest.approx(values)
+
+
+def test_algebra_and_bounds():
+    worse = 0
+    for b in random_blocks():
+        lap = spectral.laplacian(b)
+        values = np.linalg.eigvalsh(lap)
+        assert np.allclose(lap, lap.T) and values[0] > -1e-9 and values[-1] < 1 + 1e-9
+        assert np.allclose(lap @ np.sqrt(b.degrees), 0, atol=1e-9) and abs(b.degrees.sum() - (b.w * b.size).sum()) < 1e-9
+        value, x = spectral.fiedler(b)
+        best = min(ncut(b, s) for k in range(1, b.n // 2 + 1) for s in itertools.combinations(range(b.n), k))
+        swept = spectral.best_cut(b, x).ncut
+        rw = spectral.best_cut(b, spectral.fiedler(b, "rw")[1]).ncut
+        assert value <= best + 1e-9 <= swept + 2e-9 and rw <= 2 * math.sqrt(2 * value) + 1e-9
+        worse += swept > best + 1e-9
+        naive = min(ncut(b, o) for k in range(1, b.n) for o in [np.lexsort((np.arange(b.n), np.round(x, 9)))[:k]] if np.diff(np.sort(x))[k - 1] > spectral.TIE)
+        assert abs(naive - swept) < 1e-9
+    assert worse <= 12
+
+
+def test_lanczos_agrees():
+    for b in itertools.islice(random_blocks(40), 40):
+        assert abs(spectral.lanczos(b)[0] - spectral.fiedler(b)[0]) < 1e-8
+
+
+def test_small_graphs():
+    assert abs(spectral.best_cut(block(5, [([0, 1, 2, 3, 4], 0.3)]), np.arange(5.0)).ncut - 1) < 1e-9
+    three = block(9, [([0, 1, 2], 1.0), ([3, 4], 0.5), ([5, 6, 7, 8], 0.3)])
+    assert sorted(sorted(x.vertices.tolist()) for x in spectral.r2(three, 1e-9)) == [[0, 1, 2], [3, 4], [5, 6, 7, 8]]
+    bridge = block(6, [([0, 1, 2], 1.0), ([3, 4, 5], 1.0), ([2, 3], 0.05)])
+    assert sorted(sorted(x.vertices.tolist()) for x in spectral.r2(bridge, 0.3)) == [[0, 1, 2], [3, 4, 5]]
+    star = [([0, i], 1.0) for i in range(1, 6)]
+    results = {tuple(spectral.fiedler(block(6, [star[i] for i in p]))[1].round(6)) for p in itertools.permutations(range(5))}
+    assert len(results) == 1
+
+
+def test_more_entities_at_higher_alpha_and_tree(spark, sf):
+    rows = corpora.ledger(spark, sf).where("doc_id < 3")
+    edges = partition.ledger_edges(rows, corpora.LEDGER_KEYS)
+    weighed = hypergraph.weigh(edges, hypergraph.learn_weights(edges, rows)).cache()
+    alphas = [0.05, 0.2, 0.4, 0.8]
+    cut = partition.cut_tree(partition.split_tree(weighed, 0.8), alphas).collect()
+    last = 0
+    for alpha in alphas:
+        direct = {}
+        for r in partition.r2(weighed, alpha).collect():
+            direct.setdefault((r["doc_id"], r["path"]), set()).add(r["mention_id"])
+        tree = {}
+        for r in cut:
+            if r["alpha"] == alpha:
+                tree.setdefault((r["doc_id"], r["block"]), set()).add(r["mention_id"])
+        assert sorted(map(sorted, direct.values())) == sorted(map(sorted, tree.values()))
+        assert len(direct) >= last
+        last = len(direct)
+
+
+def test_same_under_any_layout(spark, sf):
+    rows = corpora.ledger(spark, sf).where("doc_id < 2")
+    edges = partition.ledger_edges(rows, corpora.LEDGER_KEYS | corpora.LEDGER_STRESS)
+    weighed = hypergraph.weigh(edges, hypergraph.learn_weights(edges, rows))
+    seen = {tuple(sorted((r["doc_id"], r["mention_id"], r["entity_id"]) for r in partition.resolve(weighed.repartition(n).orderBy(F.rand(n)), rows, partition.ResolverConfig(alpha=0.3)).collect())) for n in (1, 5)}
+    assert len(seen) == 1
+
+
+@pytest.fixture(scope="module")
+def twinless(spark):
+    def frame(groups):
+        return spark.createDataFrame([(0, f"E{i}", ord(m)) for i, g in enumerate(groups) for m in g], "doc_id bigint, entity_id string, mention_id bigint")
+
+    return frame(["abc", "de", "f"]), frame(["abx", "cd", "y", "zw"])
+
+
+@pytest.mark.parametrize("variant,p,r", [("none", 7 / 24, 13 / 36), ("zero", 3 / 4, 13 / 36), ("drop", 3 / 4, 2 / 3), ("all", 7 / 12, 11 / 18), ("sys", 17 / 27, 11 / 18)])
+def test_b3_fixture(twinless, variant, p, r):
+    got = metrics.b3(*twinless, variant).first()
+    assert (got["precision"], got["recall"]) == pytest.approx((p, r))
+
+
+@pytest.mark.parametrize("phi,variant,p,r", [("phi3", "none", 3 / 8, 1 / 2), ("phi3", "sys", 5 / 9, 2 / 3), ("phi4", "none", 7 / 24, 7 / 18), ("phi4", "sys", 97 / 150, 37 / 45)])
+def test_ceaf_fixture(twinless, phi, variant, p, r):
+    got = metrics.ceaf(*twinless, phi, variant).first()
+    assert (got["precision"], got["recall"]) == pytest.approx((p, r))
+
+
+def test_muc_fixture_and_identity(twinless):
+    got = metrics.muc(*twinless).first()
+    assert (got["precision"], got["recall"]) == pytest.approx((1 / 4, 1 / 3))
+    key, _ = twinless
+    for score in (metrics.muc(key, key), metrics.b3(key, key, "sys"), metrics.ceaf(key, key, variant="sys")):
+        assert tuple(score.first()) == pytest.approx((1, 1, 1))
+
+
+def test_hungarian_brute_force():
+    r = np.random.default_rng(4)
+    for _ in range(150):
+        a, b = r.integers(1, 6, 2)
+        grid = r.integers(0, 9, (a, b)).astype(float)
+        small = grid if a <= b else grid.T
+        best = max(sum(small[i, p[i]] for i in range(small.shape[0])) for p in itertools.permutations(range(small.shape[1]), small.shape[0]))
+        assert metrics.hungarian(grid) == pytest.approx(best)
+
+
+def test_t_distribution():
+    assert metrics.t_two_sided(2.228, 10) == pytest.approx(0.05, abs=2e-4)
+    assert metrics.t_two_sided(1.96, 100000) == pytest.approx(0.05, abs=2e-4) and metrics.t_two_sided(0.0, 5) == pytest.approx(1)
+
+
+def test_tagger_on_sentences(spark):
+    s = spark.createDataFrame([(1, 0, "Customer#000000085 of NATION_3 , a building buyer , placed an order ."), (1, 1, "It bought the gear that Supplier 12 made .")], "doc_id bigint, sent_id bigint, text string")
+    tokens = mentions.tokenize(s)
+    found = mentions.annotate(mentions.chunk(tokens))
+    got = {(r["mention_id"], r["text"], r["m_type"]) for r in found.collect()}
+    assert got == {(1, "Customer#000000085", "name"), (3, "NATION_3", "name"), (7, "building buyer", "nominal"), (11, "order", "nominal"), (1001, "It", "pronoun"), (1004, "gear", "nominal"), (1005, "that", "relative"), (1007, "Supplier 12", "name")}
+    assert [(r["a"], r["b"]) for r in features.apposition(tokens, found).collect()] == [(1, 7)]
+    assert [(r["a"], r["b"]) for r in features.relative_pronoun(tokens, found).collect()] == [(1004, 1005)]
+
+
+def test_clique_merge(spark):
+    pairs = spark.createDataFrame([(0, 1, 2), (0, 1, 3), (0, 2, 3), (0, 3, 4)], "doc_id bigint, a bigint, b bigint")
+    assert sorted(map(tuple, (r["members"] for r in hypergraph.merge_cliques(pairs, "t").collect()))) == [(1, 2, 3), (3, 4)]
+
+
+def test_constraints(spark):
+    edges, found = experiments.worked_example(spark)
+    pair = lambda a, b: spark.createDataFrame([(0, a, b)], "doc_id bigint, a bigint, b bigint")
+    rows = {r["mention_id"]: r["entity_id"] for r in baselines.constrained(edges, found, pair(1, 2), pair(1, 3), 0.01).collect()}
+    assert rows[1] == rows[2] != rows[3]
+
+
+def test_small_decoders(spark):
+    m = spark.createDataFrame([(0, i) for i in range(1, 6)], "doc_id bigint, mention_id bigint")
+    rows = [(0, 1, 2, 0.9), (0, 1, 3, 0.2), (0, 2, 3, 0.3), (0, 3, 4, 0.8), (0, 1, 4, 0.1), (0, 2, 4, 0.1), (0, 1, 5, 0.55), (0, 2, 5, 0.3), (0, 3, 5, 0.6), (0, 4, 5, 0.7)]
+    scored = spark.createDataFrame(rows, "doc_id bigint, ante_id bigint, ana_id bigint, conf double")
+
+    def groups(df):
+        out = {}
+        for r in df.collect():
+            out.setdefault(r["entity_id"], []).append(r["mention_id"])
+        return sorted(sorted(g) for g in out.values())
+
+    gain = {(a, b): c - 0.5 for _, a, b, c in rows}
+    labels = [x for x in itertools.product(range(5), repeat=5) if all(x[i] <= max(x[:i], default=-1) + 1 for i in range(5))]
+    best = max(labels, key=lambda x: sum(g for (a, b), g in gain.items() if x[a - 1] == x[b - 1]))
+    want = sorted(sorted(i + 1 for i in range(5) if best[i] == k) for k in set(best))
+    assert groups(baselines.exact_small(scored, m)) == want
+    assert groups(baselines.closure(scored, m)) == [[1, 2, 3, 4, 5]]
+    assert groups(baselines.set_scoring(scored, m)) == [[1, 2], [3, 4, 5]]
+    assert groups(baselines.beam_tree(scored, m, 50)) == [[1, 2], [3, 4, 5]]
+    assert {(r["ana_id"], r["ante_id"]) for r in baselines.decode_best(scored).collect()} == {(2, 1), (4, 3), (5, 4)}
+
+
+def test_distributed_vector(spark):
+    edges = spark.createDataFrame([(0, "t", [i + 1 for i in m], w) for m, w in EDGES], "doc_id bigint, etype string, members array<bigint>, w double")
+    x = np.array([r["x"] for r in partition.fiedler_distributed(edges, 60, 1e-12).orderBy("mention_id").collect()])
+    y = spectral.fiedler(block(6, EDGES))[1]
+    assert abs(abs(x @ y) - 1) < 1e-3
+
+
+def test_plans_have_no_cross_join_or_python(spark, sf):
+    tokens = mentions.tokenize(corpora.notes_sentences(spark, sf))
+    found = mentions.annotate(mentions.chunk(tokens))
+    for name in features.REGISTRY:
+        plan = features.REGISTRY[name][1](tokens, found)._jdf.queryExecution().executedPlan().toString()
+        assert "CartesianProduct" not in plan and "NestedLoop" not in plan and "Python" not in plan and "Arrow" not in plan
+
+
+def test_key_never_reaches_builders(spark, sf):
+    assert "entity_id" not in mentions.tag(corpora.notes_sentences(spark, sf)).columns
+
+
+def test_inconsistencies(spark):
+    c = spark.createDataFrame([(0, "e", 1), (0, "e", 2), (0, "f", 3)], "doc_id bigint, entity_id string, mention_id bigint")
+    a = spark.createDataFrame([(0, 1, "neuter", "singular", "org"), (0, 2, "neuter", "plural", "org"), (0, 3, None, "singular", "thing")], "doc_id bigint, mention_id bigint, gender string, number string, sem_class string")
+    assert [r["entity_id"] for r in partition.inconsistencies(c, a).collect()] == ["e"]
