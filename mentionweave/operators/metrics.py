@@ -49,9 +49,9 @@ def views(key: DataFrame, response: DataFrame, variant: str) -> tuple[tuple[Data
         return (k_true.unionByName(lone), r), (k, r_true.unionByName(lone_k))
     if variant == "sys":
         missed = t.where("r IS NULL").select("doc_id", F.concat(F.lit("t#"), F.col("mention_id")).alias("entity_id"), "mention_id")
-        sized = r.withColumn("n", F.count("*").over(Window.partitionBy("doc_id", "entity_id"))).join(k.select(*on).withColumn("true", F.lit(True)), on, "left")
-        kept = sized.where("true OR n > 1").select("doc_id", "entity_id", "mention_id")
-        wrong = sized.where("true IS NULL AND n > 1").select("doc_id", F.concat(F.lit("t#"), F.col("mention_id")).alias("entity_id"), "mention_id")
+        sized = r.withColumn("n", F.count("*").over(Window.partitionBy("doc_id", "entity_id"))).join(k.select(*on).withColumn("known", F.lit(True)), on, "left")
+        kept = sized.where("known OR n > 1").select("doc_id", "entity_id", "mention_id")
+        wrong = sized.where("known IS NULL AND n > 1").select("doc_id", F.concat(F.lit("t#"), F.col("mention_id")).alias("entity_id"), "mention_id")
         return (k.unionByName(wrong), kept.unionByName(missed)), (k, r_true.unionByName(missed))
     raise ValueError(variant)
 
