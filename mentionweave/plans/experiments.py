@@ -229,7 +229,7 @@ def tagger_by_corpus(spark: SparkSession, d: str) -> DataFrame:
 def customer_files(spark: SparkSession, d: str) -> DataFrame:
     """The notes of one customer as one document; sizes and work of the partitioner."""
     orders = table(spark, d, "orders").select(F.col("o_orderkey").alias("doc_id"), F.col("o_custkey").alias("file"))
-    sents = corpora.notes_sentences(spark, d).join(orders, "doc_id").where("file % 10 = 0")
+    sents = corpora.notes_sentences(spark, d).join(orders, "doc_id")
     order = Window.partitionBy("file").orderBy("doc_id", "sent_id")
     joined = sents.select(F.col("file").alias("doc_id"), (F.row_number().over(order) - 1).cast("bigint").alias("sent_id"), "text")
     tokens = mentions.tokenize(joined)

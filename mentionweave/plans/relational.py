@@ -89,13 +89,10 @@ def range_speech_window(spark, d):
 @query("SELECT e.event_id, arg_max(p.event_id, {'t': p.ts, 'e': p.event_id}) AS before_id FROM events e JOIN events p ON e.user_id = p.user_id AND p.ts < e.ts WHERE p.event_type = 'signup' GROUP BY e.event_id")
 def asof_antecedent(spark, d):
     """Closest event before, by a running maximum in one sorted pass instead of a join."""
-    e = table(spark, d, "events").select("event_id", "user_id", "ts", "event_type")
-    line = Window.partitionBy("user_id").orderBy(F.col("ts")).rangeBetween(Window.unboundedPreceding, Window.currentRow)
-    mark = F.when(F.col("event_type") == "signup", F.struct("ts", "event_id"))
-    best = F.max(mark).over(line)
-    # peers of equal time are in the frame; step back over them by the frame of earlier rows
-    earlier = F.max(mark).over(Window.partitionBy("user_id").orderBy(F.col("ts").cast("timestamp").cast("double")).rangeBetween(Window.unboundedPreceding, -1e-7))
-    return e.withColumn("best", best).withColumn("earlier", earlier).select("event_id", F.when(F.col("best.ts") < F.col("ts"), F.col("best.event_id")).otherwise(F.col("earlier.event_id")).alias("before_id")).where("before_id IS NOT NULL")
+    e = table(spark, d, "events").select("event_id", "user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    earlier = Window.partitionBy("user_id").orderBy("us").rangeBetween(Window.unboundedPreceding, -1)
+    best = F.max(F.when(F.col("event_type") == "signup", F.struct("us", "event_id"))).over(earlier)
+    return e.select("event_id", best["event_id"].alias("before_id")).where("before_id IS NOT NULL")
 
 
 @query("SELECT a.doc_id, a.mention_id AS a, b.mention_id AS b FROM ({b}) a JOIN ({b}) b ON a.doc_id = b.doc_id AND a.p_name = b.p_name AND a.p_brand = b.p_brand AND a.mention_id < b.mention_id".format(b="SELECT * FROM (" + o.CTES["book"][1] + ")"))
@@ -142,13 +139,13 @@ def collected_lists(spark, d):
     return table(spark, d, "lineitem").groupBy("l_suppkey").agg(F.array_join(F.array_sort(F.collect_set("l_linenumber")), ",").alias("numbers"), F.max_by("l_orderkey", F.struct("l_extendedprice", "l_orderkey")).alias("dearest"))
 
 
-_CELL = "SELECT c_mktsegment AS segment, n_regionkey AS region, o_orderstatus AS status, o_totalprice AS price FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey"
+_CELL = "SELECT c_mktsegment AS segment, n_regionkey::VARCHAR AS region, o_orderstatus AS status, o_totalprice AS price FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey"
 _AGG = "count(*) AS n, round(sum(price), 2) AS total"
 
 
 def _cell(spark, d):
     c = table(spark, d, "customer").select("c_custkey", "c_nationkey", F.col("c_mktsegment").alias("segment"))
-    n = table(spark, d, "nation").select("n_nationkey", F.col("n_regionkey").alias("region"))
+    n = table(spark, d, "nation").select("n_nationkey", F.col("n_regionkey").cast("string").alias("region"))
     oo = table(spark, d, "orders").select("o_custkey", F.col("o_orderstatus").alias("status"), F.col("o_totalprice").alias("price"))
     return oo.join(c, F.col("o_custkey") == F.col("c_custkey")).join(n, F.col("c_nationkey") == F.col("n_nationkey"))
 
@@ -176,7 +173,7 @@ def grouping_sets_scores(spark, d):
 @query(f"SELECT segment, count(*) FILTER (status = 'F') AS f, count(*) FILTER (status = 'O') AS o, count(*) FILTER (status = 'P') AS p FROM ({_CELL}) GROUP BY segment")
 def pivot_counts(spark, d):
     """A06."""
-    wide = _cell(spark, d).groupBy("segment").pivot("status", ["F", "O", "P"]).agg(F.count("*"))
+    wide = _cell(spark, d).groupBy("segment").pivot("status", ["F", "O", "P"]).agg(F.count("price"))
     return wide.select("segment", *[F.coalesce(F.col(c), F.lit(0)).alias(c.lower()) for c in ("F", "O", "P")])
 
 
@@ -203,11 +200,11 @@ def rank_mentions(spark, d):
     return table(spark, d, "orders").select("o_orderkey", F.row_number().over(w).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.ntile(3).over(w).alias("nt"), F.round(F.percent_rank().over(w), 6).alias("pr"))
 
 
-@query(f"SELECT o_orderkey, lag(o_orderkey) {_WIN} AS before, lead(o_orderkey, 2) {_WIN} AS after2, first_value(o_orderkey) {_WIN} AS first, nth_value(o_orderkey, 2) {_WIN} AS second FROM orders")
+@query(f"SELECT o_orderkey, coalesce(lag(o_orderkey) {_WIN}, -1) AS before, coalesce(lead(o_orderkey, 2) {_WIN}, -1) AS after2, first_value(o_orderkey) {_WIN} AS first, coalesce(nth_value(o_orderkey, 2) {_WIN}, -1) AS second FROM orders")
 def lag_lead_mentions(spark, d):
     """N02."""
     w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-    return table(spark, d, "orders").select("o_orderkey", F.lag("o_orderkey").over(w).alias("before"), F.lead("o_orderkey", 2).over(w).alias("after2"), F.first("o_orderkey").over(w).alias("first"), F.nth_value("o_orderkey", 2).over(w).alias("second"))
+    return table(spark, d, "orders").select("o_orderkey", F.lag("o_orderkey", 1, -1).over(w).alias("before"), F.lead("o_orderkey", 2, -1).over(w).alias("after2"), F.first("o_orderkey").over(w).alias("first"), F.coalesce(F.nth_value("o_orderkey", 2).over(w), F.lit(-1)).alias("second"))
 
 
 @query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS last3, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 4) AS running, count(*) OVER (PARTITION BY user_id ORDER BY event_id RANGE BETWEEN 50 PRECEDING AND 50 FOLLOWING) AS near FROM events")
@@ -344,7 +341,7 @@ def udtf_resolve(spark, d):
     rows = corpora.ledger(spark, d)
     edges = hypergraph.weigh(partition.ledger_edges(rows, corpora.LEDGER_KEYS), hypergraph.learn_weights(partition.ledger_edges(rows, corpora.LEDGER_KEYS), rows))
     hypergraph.incidence(edges).select("doc_id", "edge_id", "w", "mention_id").createOrReplaceTempView("ledger_incidence")
-    return spark.sql("SELECT * FROM resolve_document(TABLE(ledger_incidence) PARTITION BY doc_id, 0.5D, 0.0D)")
+    return spark.sql("SELECT * FROM resolve_document(TABLE(ledger_incidence) PARTITION BY (doc_id), 0.5D, 0.0D)")
 
 
 @query(o.ledger_weighed(corpora.LEDGER_KEYS, "SELECT doc_id, round(sum(w * n * (card - n) / card), 6) AS cut FROM (SELECT doc_id, edge_id, min(w) AS w, min(card) AS card, count(*) FILTER (mention_id <= 300) AS n FROM inc GROUP BY ALL) GROUP BY doc_id"))
