@@ -43,7 +43,7 @@ def op4_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = spark.createDataFrame([(-1, 0, "user", CONTROL_TEXT), (-1, 1, "assistant", CONTROL_TEXT)], "conv_id bigint, turn bigint, role string, text string")
     rows = table(spark, sf_dir, "conversations").select(F.col("conv_id").cast("bigint"), F.col("turn").cast("bigint"), "role", "text").unionByName(own)
     vocab = vocabulary("byte_bpe_50k.tiktoken")
-    return chat.read_back(chat.format_turns(rows, vocab, pattern()), vocab, pattern())
+    return chat.read_back(chat.format_turns(rows, vocab, pattern()), vocab, pattern()).drop("n_tokens")
 
 
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -102,4 +102,12 @@ SELECT page_id, CAST(strlen(body) AS BIGINT) AS payload_bytes,
   CASE WHEN page_id = least_id THEN 'response' ELSE 'revisit' END AS record_type,
   CASE WHEN page_id <> least_id THEN least_id END AS refers_to
 FROM f""",
+    "op4_chat_format": rf"""
+WITH c AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+    UNION ALL SELECT -1, 0, 'user', '{CONTROL_TEXT}' UNION ALL SELECT -1, 1, 'assistant', '{CONTROL_TEXT}'),
+e AS (SELECT *, 12 + 1 + 10 + 1 + length(role) + len(regexp_extract_all(role, '[\\\n]')) + length(text) + len(regexp_extract_all(text, '<\\*\|')) AS shown FROM c)
+SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, role, text)) AS turns_sha256,
+    CAST(sum(CASE WHEN role = 'assistant' THEN length(text) ELSE 0 END) AS BIGINT) AS loss_chars,
+    sha256(coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256, CAST(sum(shown) AS BIGINT) AS formatted_chars
+FROM e GROUP BY conv_id""",
 }
