@@ -131,14 +131,14 @@ def fit_arrays(rows: np.ndarray, cols: np.ndarray, values: np.ndarray, grades: n
 
     for step in range(1, rounds + 1):
         t = thresholds(theta)
-        score = np.bincount(rows, weights=values * theta[cols], minlength=n)
+        score = np.bincount(rows, weights=values * theta[:dims].astype(values.dtype)[cols], minlength=n)
         above = np.concatenate([np.ones((n, 1)), _sigmoid(score[:, None] - t[None]), np.zeros((n, 1))], axis=1)
         hi, lo = above[picked, grades], above[picked, grades + 1]
         p = np.maximum(hi - lo, 1e-9)
         d_hi, d_lo = hi * (1 - hi) / p, lo * (1 - lo) / p
         d_score = (d_hi - d_lo) / n
         grad = np.zeros_like(theta)
-        grad[:dims] = np.bincount(cols, weights=values * d_score[rows], minlength=dims) - ridge * theta[:dims]
+        grad[:dims] = np.bincount(cols, weights=values * d_score.astype(values.dtype)[rows], minlength=dims) - ridge * theta[:dims]
         d_t = np.array([(-d_hi[grades == k].sum() + d_lo[grades == k - 1].sum()) / n for k in range(1, n_grades)])
         back = np.cumsum(d_t[::-1])[::-1]
         grad[dims] = back[0]
@@ -187,11 +187,13 @@ def fit(docs: DataFrame, labels: DataFrame, max_rated: int = MAX_RATED) -> Ordin
     if len(np.unique(grades)) < 2:
         return None
     lists = data.column(1).combine_chunks()
-    cols, values = lists.flatten().to_numpy().astype(np.int64), data.column(2).combine_chunks().flatten().to_numpy().astype(np.float64)
-    rows = np.repeat(np.arange(len(grades)), np.diff(lists.offsets.to_numpy()))
+    cols, values = lists.flatten().to_numpy(), data.column(2).combine_chunks().flatten().to_numpy()
+    rows = np.repeat(np.arange(len(grades), dtype=np.int32), np.diff(lists.offsets.to_numpy()))
     common = np.bincount(cols, minlength=DIMS + SHAPES + EXTRA) >= (MIN_DOCS if len(grades) >= 200 else 1)
     keep = common[cols]
-    return fit_arrays(rows[keep], cols[keep], values[keep], grades, GRADES)
+    rows, cols, values = rows[keep], cols[keep], values[keep]
+    del data, lists, keep
+    return fit_arrays(rows, cols, values, grades, GRADES)
 
 
 def _scorer(model: OrdinalModel):
