@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from mentionweave.llm import bpe, decontaminate, langid, quality, simhash
+from mentionweave.llm import bpe, decontaminate, langid, neardup, quality
 from mentionweave.llm.common import table, written
 from mentionweave.llm.queries import pattern, vocabulary
 
@@ -24,8 +24,8 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document of the smallest doc_id of each SimHash group."""
-    return simhash.keep_one(docs)
+    """The document of the smallest doc_id of each group linked by a likeness of 0.8 of 5-word shingles."""
+    return neardup.keep_one(docs)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -35,21 +35,26 @@ DENSE = 4096
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 
 
-def fingerprint(text: str | None, shingle: int = 4) -> int:
-    """64 bits: bit i is set if it is in over half of the hashes of the word shingles, repeats included."""
+def shingle_hashes(text: str | None, shingle: int) -> np.ndarray:
+    """64-bit hashes of the word shingles in order; a text of no more words is one, a text without a word has none."""
     import xxhash
 
     words = (text or "").encode("utf-8", "surrogatepass").translate(_LOWER).split()
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
     joined = b" ".join(words)
     if len(words) <= shingle:
-        return xxhash.xxh64_intdigest(joined, 42)
+        return np.array([xxhash.xxh64_intdigest(joined, 42)], np.uint64)
     lengths = np.fromiter(map(len, words), np.int64, len(words)) + 1
     ends = np.cumsum(lengths) - 1
     starts = np.concatenate(([0], ends[:-1] + 1))
     digest = xxhash.xxh64_intdigest
-    hashes = np.fromiter((digest(joined[a:b], 42) for a, b in zip(starts[: len(words) - shingle + 1].tolist(), ends[shingle - 1 :].tolist(), strict=True)), np.uint64, len(words) - shingle + 1)
+    return np.fromiter((digest(joined[a:b], 42) for a, b in zip(starts[: len(words) - shingle + 1].tolist(), ends[shingle - 1 :].tolist(), strict=True)), np.uint64, len(words) - shingle + 1)
+
+
+def fingerprint(text: str | None, shingle: int = 4) -> int:
+    """64 bits: bit i is set if it is in over half of the hashes of the word shingles, repeats included."""
+    hashes = shingle_hashes(text, shingle)
     counts = np.zeros(BITS, np.int64)
     for i in range(0, len(hashes), 65536):
         counts += np.unpackbits(hashes[i : i + 65536].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
@@ -267,8 +272,13 @@ def keep_one(docs: DataFrame, max_bits: int = 4, shingle: int = 4, split_above:
 
     Of repeated rows one stays.
     """
+    return first_rows(docs, _grouped(docs, max_bits, shingle, split_above))
+
+
+def first_rows(docs: DataFrame, grouped: DataFrame) -> DataFrame:
+    """The rows of ``docs`` that stand first in their group; ``grouped``: doc_id, key (hash of the text) and root of each row."""
     first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("first")
-    rows = _grouped(docs, max_bits, shingle, split_above).groupBy("root", "doc_id", "key").agg(F.count("*").alias("n"))
+    rows = grouped.groupBy("root", "doc_id", "key").agg(F.count("*").alias("n"))
     # counts per row first, then the first row of each component: both combine before their shuffles
     own_id, own_key, text_key, own_n = fresh(docs, "__id", "__key", "__text", "__n")
     best = rows.groupBy("root").agg(first, F.min_by("n", F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("n"))

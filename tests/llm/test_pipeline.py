@@ -58,3 +58,29 @@ def test_tokens(stages):
 
     want = {r["doc_id"]: hashlib.sha256(r["text"].encode()).hexdigest() for r in stages[4]}
     assert {r["doc_id"]: r["decoded_sha256"] for r in stages[5]} == want
+
+
+def test_edited_copies_go(spark):
+    """Near copies over many bits of SimHash: of each group linked at a 5-word likeness of 0.8 the first stays."""
+    import random
+
+    draw = random.Random(5)
+    texts = []
+    for _ in range(40):
+        base = [f"w{draw.randrange(5000)}" for _ in range(draw.randrange(3, 200))]
+        texts.append(base)
+        for _ in range(draw.randrange(4)):
+            copy = list(draw.choice(texts[-2:]))
+            for _ in range(draw.randrange(1, 4)):
+                copy[draw.randrange(len(copy))] = f"w{draw.randrange(5000)}"
+            texts.append(copy)
+    texts += [["Same", "words"], ["same", "WORDS"], [], []]
+    sets = [{tuple(w.lower() for w in t[i : i + 5]) for i in range(max(len(t) - 4, 1))} if t else set() for t in texts]
+    up = list(range(len(texts)))
+    for b, y in enumerate(sets):
+        for a, x in enumerate(sets[:b]):
+            if x == y or len(x & y) >= 0.8 * len(x | y):
+                up = [min(up[a], up[b]) if u in (up[a], up[b]) else u for u in up]
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id bigint, text string")
+    kept = {r["doc_id"] for r in corpus_pipeline.near_duplicate_stage(spark, docs, "").collect()}
+    assert kept == set(up) and len(kept) < len(texts) - 10
