@@ -19,6 +19,8 @@ from pyspark.sql import functions as F
 from . import features, hypergraph, partition, spectral
 
 REACH = 30
+#: Nodes of a branch and bound, a component.
+NODES = 20_000
 PLAIN = ("dist", "ana_pron", "ante_pron", "str_match", "definite", "demonstrative", "number_agree", "sem_agree", "gender_agree", "both_names", "alias", "apposition")
 RICH = (*PLAIN, "head_match", "mods_agree", "substring", "relative", "partial", "dist_far", "pron_pair", "same_sentence")
 
@@ -191,35 +193,70 @@ def beam_tree(scored: DataFrame, m: DataFrame, width: int = 8, policy=None) -> D
     return _by_document(scored, m, solve)
 
 
-def exact_small(scored: DataFrame, m: DataFrame, n_max: int = 10, tau: float = 0.5) -> DataFrame:
-    """The partition of the largest total of (conf - tau) inside entities, by branch and bound up to n_max mentions; larger documents by closure."""
+def best_partition(gain: np.ndarray, budget: int = NODES) -> tuple[list[int], bool]:
+    """The partition of the largest total gain inside its sets, and whether it is proved to be that.
+
+    Depth-first branch and bound from the closure of the pairs that gain.  What a vertex still open can add is bound by its
+    best set among those begun and its gains with the others open.  After ``budget`` nodes the best one met is given, unproved.
+    """
+    n = len(gain)
+    open_gain = np.zeros((n + 1, n))  # at depth i: gains of each t >= i with i..t-1
+    for i in range(n - 1, -1, -1):
+        open_gain[i] = open_gain[i + 1]
+        open_gain[i, i + 1 :] += np.maximum(gain[i + 1 :, i], 0)
+    total_of = lambda labels: float(sum(gain[i, j] for i in range(n) for j in range(i) if labels[i] == labels[j]))
+    best = [0] * n
+    most, nodes = total_of(best), 0
+    stack: list = [([], np.zeros((n, 0)), 0.0)]
+    while stack:
+        labels, to, total = stack.pop()
+        i = len(labels)
+        rest = float((np.maximum(to[i:].max(axis=1, initial=0.0), 0) + open_gain[i, i:]).sum())
+        if total + rest <= most + 1e-12:
+            continue
+        if i == n:
+            most, best = total, labels
+            continue
+        nodes += 1
+        if nodes > budget:
+            return best, False
+        k = to.shape[1]
+        ways = sorted([(float(to[i, e]), e) for e in range(k)] + [(0.0, k)])  # the last is walked first
+        for add, e in ways:
+            grown = np.concatenate([to, np.zeros((n, 1))], axis=1) if e == k else to.copy()
+            grown[:, e] += gain[:, i]
+            stack.append(([*labels, e], grown, total + add))
+    return best, True
+
+
+def exact_small(scored: DataFrame, m: DataFrame, tau: float = 0.5, budget: int = NODES) -> DataFrame:
+    """The partition of the largest total of (conf - tau) inside entities: (doc_id, entity_id, mention_id, exact).
+
+    Solved by components of the pairs that gain, of any size: no best entity spans two.  A component that is not proved best
+    in ``budget`` nodes keeps the best partition met, which is at least as good as its closure (B04), and its mentions are not ``exact``.
+    """
 
-    def solve(ids: np.ndarray, conf: np.ndarray) -> list[int]:
-        n = len(ids)
-        gain = conf - tau
-        if n > n_max:
-            part = list(range(n))
-            for i, j in itertools.combinations(range(n), 2):
-                if gain[i, j] > 0:
-                    a, b = part[i], part[j]
-                    part = [min(a, b) if p in (a, b) else p for p in part]
-            return part
-        rest = [sum(max(gain[i, j], 0) for i in range(t, n) for j in range(i)) for t in range(n + 1)]
-        best: list = [-np.inf, []]
-
-        def go(i: int, labels: list[int], k: int, total: float) -> None:
-            if total + rest[i] <= best[0]:
-                return
-            if i == n:
-                best[:] = [total, labels]
-                return
-            for e in range(k + 1):
-                go(i + 1, [*labels, e], max(k, e + 1), total + sum(gain[i, j] for j in range(i) if labels[j] == e))
-
-        go(0, [], 0, 0.0)
-        return best[1]
-
-    return _by_document(scored, m, solve)
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        ids = np.unique(np.concatenate([pdf["ante_id"], pdf["ana_id"]]))
+        gain = np.full((len(ids), len(ids)), -tau)
+        a, b = np.searchsorted(ids, pdf["ante_id"]), np.searchsorted(ids, pdf["ana_id"])
+        gain[a, b] = gain[b, a] = pdf["conf"] - tau
+        np.fill_diagonal(gain, 0)
+        up = np.arange(len(ids))
+        for i, j in zip(*np.nonzero(np.triu(gain > 0)), strict=True):
+            if up[i] != up[j]:
+                up[np.isin(up, (up[i], up[j]))] = min(up[i], up[j])
+        part, exact = up.copy(), np.ones(len(ids), bool)
+        for r in np.unique(up):
+            own = np.nonzero(up == r)[0]
+            labels, exact[own] = best_partition(gain[np.ix_(own, own)], budget)
+            first = {}
+            part[own] = [first.setdefault(x, v) for x, v in zip(labels, own, strict=True)]
+        return pd.DataFrame({"doc_id": pdf["doc_id"].iloc[0], "mention_id": ids, "part": ids[part], "exact": exact})
+
+    parts = scored.groupBy("doc_id").applyInPandas(run, "doc_id bigint, mention_id bigint, part bigint, exact boolean")
+    both = m.select("doc_id", "mention_id").distinct().join(parts, ["doc_id", "mention_id"], "left")
+    return both.select("doc_id", F.concat(F.lit("e"), F.coalesce("part", "mention_id")).alias("entity_id"), "mention_id", F.coalesce("exact", F.lit(True)).alias("exact"))
 
 
 def set_scoring(scored: DataFrame, m: DataFrame, floor: float = 0.5) -> DataFrame:

@@ -274,9 +274,13 @@ def _system(name: str):
             response = {
                 "cf_notes": lambda: made.transform(found), "rf_notes": lambda: made.transform(found), "closure_notes": lambda: baselines.closure(scored, found),
                 "pair_graph_cut": lambda: baselines.pair_graph_cut(scored, found, 0.3), "beam_tree_notes": lambda: baselines.beam_tree(scored, found),
-                "exact_small_notes": lambda: baselines.exact_small(scored, found, 9), "set_scoring_notes": lambda: baselines.set_scoring(scored, found), "tournament_notes": lambda: baselines.close_links(baselines.tournament(scored), found),
+                "exact_small_notes": lambda: written(baselines.exact_small(scored, found), "exact"), "set_scoring_notes": lambda: baselines.set_scoring(scored, found), "tournament_notes": lambda: baselines.close_links(baselines.tournament(scored), found),
             }[name]()
-        return _row(metrics.b3(key, response, "sys"), system=name)
+        row = _row(metrics.b3(key, response.select("doc_id", "entity_id", "mention_id"), "sys"), system=name)
+        if "exact" in response.columns:  # how many documents were not solved to the end
+            per = response.groupBy("doc_id").agg(F.min("exact").alias("exact"))
+            row = row.crossJoin(F.broadcast(per.agg(F.count("*").alias("n_docs"), F.count_if(~F.col("exact")).alias("n_not_exact"))))
+        return row
 
     return run
 

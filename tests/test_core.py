@@ -245,3 +245,21 @@ def test_inconsistencies(spark):
     c = spark.createDataFrame([(0, "e", 1), (0, "e", 2), (0, "f", 3)], "doc_id bigint, entity_id string, mention_id bigint")
     a = spark.createDataFrame([(0, 1, "neuter", "singular", "org"), (0, 2, "neuter", "plural", "org"), (0, 3, None, "singular", "thing")], "doc_id bigint, mention_id bigint, gender string, number string, sem_class string")
     assert [r["entity_id"] for r in partition.inconsistencies(c, a).collect()] == ["e"]
+
+
+def test_exact_beyond_closure(spark):
+    """Documents of over ten mentions are solved exactly too, by components; what is not is flagged."""
+    rng = np.random.default_rng(3)
+    rows, want = [], 0.0
+    for base in (0, 6):  # two components of six
+        conf = rng.random((6, 6)).round(3)
+        rows += [(0, base + j, base + i, float(conf[i, j])) for i in range(6) for j in range(i)]
+        labels = [x for x in itertools.product(range(6), repeat=6) if all(x[i] <= max(x[:i], default=-1) + 1 for i in range(6))]
+        want += max(sum(conf[i, j] - 0.5 for i in range(6) for j in range(i) if x[i] == x[j]) for x in labels)
+    m = spark.createDataFrame([(0, i) for i in range(12)], "doc_id bigint, mention_id bigint")
+    scored = spark.createDataFrame(rows, "doc_id bigint, ante_id bigint, ana_id bigint, conf double")
+    got = {r["mention_id"]: (r["entity_id"], r["exact"]) for r in baselines.exact_small(scored, m).collect()}
+    assert len(got) == 12 and all(x for _, x in got.values())
+    total = sum(c - 0.5 for _, a, b, c in rows if got[a][0] == got[b][0]) - 0.5 * sum(got[a][0] == got[b][0] for a in range(6) for b in range(6, 12))
+    assert abs(total - want) < 1e-9
+    assert not all(r["exact"] for r in baselines.exact_small(scored, m, budget=1).collect())
