@@ -1,7 +1,6 @@
 """Pairwise baselines and variants.
 
-Pairs stay inside a document and within ``reach`` mentions of each other, so their number is
-linear in mentions; the reach is a parameter.
+Pairs stay inside a document.  All mentions before one are its candidates; ``reach`` limits them to the nearest, if given.
 """
 
 from __future__ import annotations
@@ -18,25 +17,34 @@ from pyspark.sql import functions as F
 
 from . import features, hypergraph, partition, spectral
 
-REACH = 30
 #: Nodes of a branch and bound, a component.
 NODES = 20_000
 PLAIN = ("dist", "ana_pron", "ante_pron", "str_match", "definite", "demonstrative", "number_agree", "sem_agree", "gender_agree", "both_names", "alias", "apposition")
 RICH = (*PLAIN, "head_match", "mods_agree", "substring", "relative", "partial", "dist_far", "pron_pair", "same_sentence")
 
 
-def candidate_pairs(m: DataFrame, reach: int = REACH) -> DataFrame:
-    """(doc_id, ante_id, ana_id): every mention with the ``reach`` ones before it, from one sorted pass."""
+def candidate_pairs(m: DataFrame, reach: int | None = None) -> DataFrame:
+    """(doc_id, ante_id, ana_id): every mention with all before it, or the ``reach`` nearest."""
+    if reach is None:
+        ante = m.select("doc_id", F.col("mention_id").alias("ante_id"))
+        return m.select("doc_id", F.col("mention_id").alias("ana_id")).join(ante, "doc_id").where("ante_id < ana_id").select("doc_id", "ante_id", "ana_id")
     order = Window.partitionBy("doc_id").orderBy("mention_id").rowsBetween(-reach, -1)
     return m.select("doc_id", F.col("mention_id").alias("ana_id"), F.collect_list("mention_id").over(order).alias("before")).select("doc_id", F.explode("before").alias("ante_id"), "ana_id")
 
 
-def training_pairs(m: DataFrame, key: DataFrame, reach: int = REACH) -> DataFrame:
-    """(doc_id, ante_id, ana_id, label): the closest mention before of the same entity is positive, those between are negative."""
-    known = m.select("doc_id", "mention_id").join(key.select("doc_id", "mention_id", "entity_id"), ["doc_id", "mention_id"], "left")
-    closest = F.lag("mention_id").over(Window.partitionBy("doc_id", "entity_id").orderBy("mention_id"))
-    linked = known.where("entity_id IS NOT NULL").select("doc_id", F.col("mention_id").alias("ana_id"), closest.alias("closest")).where("closest IS NOT NULL")
-    return candidate_pairs(m, reach).join(linked, ["doc_id", "ana_id"]).where("ante_id >= closest").select("doc_id", "ante_id", "ana_id", F.when(F.col("ante_id") == F.col("closest"), 1).otherwise(0).alias("label"))
+def training_pairs(m: DataFrame, key: DataFrame, reach: int | None = None) -> DataFrame:
+    """(doc_id, ante_id, ana_id, label): the closest mention before of the same entity is positive, those between are negative.
+
+    As many rows as the gaps are long: places are dealt out from the closest to the anaphor.
+    """
+    placed = m.select("doc_id", "mention_id", F.row_number().over(Window.partitionBy("doc_id").orderBy("mention_id")).alias("place"))
+    known = placed.join(key.select("doc_id", "mention_id", "entity_id"), ["doc_id", "mention_id"])
+    before = Window.partitionBy("doc_id", "entity_id").orderBy("mention_id")
+    linked = known.where("entity_id IS NOT NULL").select("doc_id", F.col("mention_id").alias("ana_id"), "place", F.lag("mention_id").over(before).alias("closest"), F.lag("place").over(before).alias("low")).where("closest IS NOT NULL")
+    first = F.col("low") if reach is None else F.greatest("low", F.col("place") - reach)
+    gaps = linked.where(first < F.col("place")).select("doc_id", "ana_id", "closest", F.explode(F.sequence(first, F.col("place") - 1)).alias("place"))
+    ante = placed.select("doc_id", "place", F.col("mention_id").alias("ante_id"))
+    return gaps.join(ante, ["doc_id", "place"]).select("doc_id", "ante_id", "ana_id", F.when(F.col("ante_id") == F.col("closest"), 1).otherwise(0).alias("label"))
 
 
 def pair_features(pairs: DataFrame, m: DataFrame, tokens: DataFrame | None = None, rich: bool = False) -> DataFrame:
@@ -126,7 +134,7 @@ class ClosestFirst:
 
     learner, columns, decode = "tree", PLAIN, staticmethod(decode_closest)
 
-    def __init__(self, reach: int = REACH) -> None:
+    def __init__(self, reach: int | None = None) -> None:
         self.reach, self.classifier = reach, PairwiseClassifier(self.learner, self.columns)
 
     def _made(self, pairs: DataFrame, m: DataFrame) -> DataFrame:

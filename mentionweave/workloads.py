@@ -328,6 +328,8 @@ def distributed_fiedler(spark, d):
 
 # baselines -----------------------------------------------------------------------------------------------
 
+#: The reach that the SQL twins of these queries state; the baselines have none.
+SQL_REACH = 30
 _CAND = "SELECT x.doc_id, y.mention_id AS ante_id, x.mention_id AS ana_id FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY mention_id) AS r FROM ments) x JOIN (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY mention_id) AS r FROM ments) y ON x.doc_id = y.doc_id AND y.r < x.r AND y.r >= x.r - 30"
 _TRAIN = "SELECT c.doc_id, c.ante_id, c.ana_id, CASE WHEN ante_id = closest THEN 1 ELSE 0 END AS label FROM cand c JOIN (SELECT doc_id, mention_id AS ana_id, lag(mention_id) OVER (PARTITION BY doc_id, entity_id ORDER BY mention_id) AS closest FROM (SELECT m.doc_id, m.mention_id, g.entity_id FROM ments m JOIN gold g ON m.doc_id = g.doc_id AND m.mention_id = g.mention_id)) l ON c.doc_id = l.doc_id AND c.ana_id = l.ana_id AND closest IS NOT NULL AND ante_id >= closest"
 _N = lambda e: f"coalesce(({e})::INT::DOUBLE, 0.0)"
@@ -342,18 +344,18 @@ _SCORED = "SELECT doc_id, ante_id, ana_id, (2 * str_match + 2 * alias + appositi
 
 @query("pairs_training", o.with_ctes(("ments", "gold"), _TRAIN, cand=_CAND))
 def pairs_training(spark, d):
-    return baselines.training_pairs(notes_mentions(spark, d)[1], corpora.notes_key(spark, d))
+    return baselines.training_pairs(notes_mentions(spark, d)[1], corpora.notes_key(spark, d), SQL_REACH)
 
 
 @query("pairs_features", o.with_ctes(("ments", "gold"), _PF, cand=_CAND, pairs=_TRAIN, am=_AM))
 def pairs_features(spark, d):
     found = notes_mentions(spark, d)[1]
-    return baselines.pair_features(baselines.training_pairs(found, corpora.notes_key(spark, d)), found)
+    return baselines.pair_features(baselines.training_pairs(found, corpora.notes_key(spark, d), SQL_REACH), found)
 
 
 def _rule_scored(spark, d):
     found = notes_mentions(spark, d)[1]
-    return baselines.rule_score(baselines.pair_features(baselines.candidate_pairs(found), found))
+    return baselines.rule_score(baselines.pair_features(baselines.candidate_pairs(found, SQL_REACH), found))
 
 
 _DECODE = {"pairs": _CAND, "am": _AM, "pf": _PF, "scored": _SCORED}

@@ -263,3 +263,13 @@ def test_exact_beyond_closure(spark):
     total = sum(c - 0.5 for _, a, b, c in rows if got[a][0] == got[b][0]) - 0.5 * sum(got[a][0] == got[b][0] for a in range(6) for b in range(6, 12))
     assert abs(total - want) < 1e-9
     assert not all(r["exact"] for r in baselines.exact_small(scored, m, budget=1).collect())
+
+
+def test_no_reach(spark):
+    """Antecedents farther than thirty mentions are candidates, and the closest one is a positive."""
+    m = spark.createDataFrame([(0, i) for i in range(41)], "doc_id bigint, mention_id bigint")
+    key = spark.createDataFrame([(0, "e", 0), (0, "e", 40), (0, "f", 7), (0, "f", 9)], "doc_id bigint, entity_id string, mention_id bigint")
+    assert baselines.candidate_pairs(m).count() == 41 * 40 // 2
+    got = {(r["ante_id"], r["ana_id"]): r["label"] for r in baselines.training_pairs(m, key).collect()}
+    assert got == {(a, 40): int(a == 0) for a in range(40)} | {(7, 9): 1, (8, 9): 0}
+    assert baselines.ClosestFirst().reach is None
