@@ -51,7 +51,7 @@ def shape_of(word: str) -> str:
     """Runs of capitals, small letters and digits as one sign each; other signs stand for themselves, once."""
     if word.isalpha():
         return "x" if word.islower() else "X" if word.isupper() else "Xx"
-    letters = _WORD.sub(lambda m: "9" if m[0].isdigit() else "X" if m[0].isupper() else "x" if m[0].islower() else "Xx", word[:64])
+    letters = _WORD.sub(lambda m: "9" if m[0].isdigit() else "X" if m[0].isupper() else "x" if m[0].islower() else "Xx", word)
     return _REPEAT.sub(r"\1", letters)
 
 

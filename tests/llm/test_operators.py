@@ -433,6 +433,10 @@ def test_anchors_survive_edits(spark):
 # 10 --------------------------------------------------------------------------------------------
 
 
+def test_shape_of_whole_word():
+    assert quality.shape_of("http://" + "a" * 80 + "?Q=9") == "x:/x?X=9"
+
+
 def test_ordinal_gradient_and_order():
     r = np.random.default_rng(2)
     n = 600
