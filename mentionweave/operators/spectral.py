@@ -11,6 +11,12 @@ import numpy as np
 
 DENSE_BELOW = 1500
 TIE = 1e-9
+#: Residual of an eigenvector, relative to the largest eigenvalue, at which the iteration ends.
+TOLERANCE = 1e-10
+#: Basis of the iteration, what is kept of it at a restart, and restarts after which a dense solve takes over.
+BASIS, KEPT, RESTARTS = 300, 60, 200
+#: Vertices up to which a dense solve may take over.
+DENSE_MOST = 12_000
 
 
 @dataclass
@@ -62,9 +68,13 @@ class Block:
 
 def laplacian(b: Block, scaling: str = "sym") -> np.ndarray:
     """Dense; sym and rw share eigenvalues, rw is given in its symmetric form."""
-    h = np.zeros((b.n, len(b.w)))
-    h[b.v, b.e] = 1
-    a = (h * (b.w / np.maximum(b.size, 1))) @ h.T
+    a = np.zeros((b.n, b.n))
+    step = max(1, 20_000_000 // max(b.n, 1))  # edges at once
+    for low in range(0, len(b.w), step):
+        own = (b.e >= low) & (b.e < low + step)
+        h = np.zeros((b.n, min(step, len(b.w) - low)))
+        h[b.v[own], b.e[own] - low] = 1
+        a += (h * (b.w[low : low + step] / np.maximum(b.size[low : low + step], 1))) @ h.T
     d = b.degrees
     if scaling == "none":
         return np.diag(d) - a
@@ -83,7 +93,7 @@ def fiedler(b: Block, scaling: str = "sym", method: str = "auto") -> tuple[float
     if b.n < 2:
         return 0.0, np.zeros(b.n)
     if method == "lanczos" or (method == "auto" and b.n > DENSE_BELOW):
-        return lanczos(b)
+        return lanczos(b, scaling)
     values, vectors = np.linalg.eigh(laplacian(b, scaling))
     same = np.abs(values - values[1]) < TIE
     same[0] = False
@@ -98,30 +108,61 @@ def fiedler(b: Block, scaling: str = "sym", method: str = "auto") -> tuple[float
     return float(values[1]), _canonical(x)
 
 
-def lanczos(b: Block, steps: int = 120) -> tuple[float, np.ndarray]:
-    """Lanczos on I - L (positive semidefinite) with its known top vector D_v^1/2 1 taken out."""
+def lanczos(b: Block, scaling: str = "sym", tolerance: float = TOLERANCE) -> tuple[float, np.ndarray]:
+    """Lanczos with restarts on the Laplacian turned round, its known top vector taken out, until the residual is under ``tolerance``.
+
+    The operator is I - L for sym and rw, whose top vector is D_v^1/2 1, and c I - L for none, whose top vector is 1.
+    At a restart the best Ritz vectors stay, and go on from their common residual.  A
+    vector that isn't there after all restarts is solved densely, or, beyond DENSE_MOST vertices, an error; never given unconverged.
+    """
     d = np.sqrt(np.maximum(b.degrees, 1e-300))
-    top = d / np.linalg.norm(d)
+    shift = 2 * float(np.max(b.degrees, initial=0)) if scaling == "none" else 1.0
+    top = np.ones(b.n) if scaling == "none" else d
+    top = top / np.linalg.norm(top)
+    scale = max(shift, 1e-300)
+
+    def times(x: np.ndarray) -> np.ndarray:
+        z = b.product(x) - d * d * x + shift * x if scaling == "none" else b.product(x / d) / d
+        return z - top * (top @ z)
+
     q = np.cos(np.arange(1, b.n + 1) * 1.618)
     q -= top * (top @ q)
+    most = min(BASIS, b.n - 1)
+    basis, image = np.zeros((most, b.n)), np.zeros((most, b.n))
+    k, found = 0, None
     q /= np.linalg.norm(q)
-    basis, alpha, beta = [q], [], []
-    for _ in range(min(steps, b.n - 1)):
-        z = b.product(basis[-1] / d) / d
-        z -= top * (top @ z)
-        alpha.append(basis[-1] @ z)
-        for _ in range(2):  # full reorthogonalisation
-            z -= np.array(basis).T @ (np.array(basis) @ z)
-        norm = np.linalg.norm(z)
-        if norm < 1e-10:
+    for _ in range(RESTARTS):
+        while True:
+            basis[k] = q
+            image[k] = z = times(q)
+            k += 1
+            for _ in range(2):  # full reorthogonalisation
+                z = z - basis[:k].T @ (basis[:k] @ z)
+                z -= top * (top @ z)
+            norm = np.linalg.norm(z)
+            if norm < 1e-14 * scale or k == most:
+                break
+            q = z / norm
+        t = basis[:k] @ image[:k].T
+        values, vectors = np.linalg.eigh((t + t.T) / 2)
+        x, mx = vectors[:, -1] @ basis[:k], vectors[:, -1] @ image[:k]
+        if np.linalg.norm(mx - values[-1] * x) <= tolerance * scale:
+            found = float(shift - values[-1]), x
+            break
+        if norm < 1e-14 * scale:  # all of the space the start reaches
             break
-        beta.append(norm)
-        basis.append(z / norm)
-    k = len(alpha)
-    t = np.diag(alpha) + np.diag(beta[: k - 1], 1) + np.diag(beta[: k - 1], -1)
-    values, vectors = np.linalg.eigh(t)
-    x = np.array(basis[:k]).T @ vectors[:, -1]
-    return float(1 - values[-1]), _canonical(x / np.linalg.norm(x))
+        keep = vectors[:, -min(KEPT, k - 1) :].T
+        basis[: len(keep)], image[: len(keep)] = keep @ basis[:k], keep @ image[:k]
+        k, q = len(keep), z / norm
+    if found is None:
+        if b.n > DENSE_MOST:
+            raise RuntimeError(f"no second eigenvector of {b.n} vertices to a residual of {tolerance}; take partition.fiedler_distributed")
+        return fiedler(b, scaling, "dense")
+    value, x = found
+    x = x / np.linalg.norm(x)
+    if scaling == "rw":
+        x = x / np.sqrt(np.maximum(b.degrees, 1e-300))
+    return value, _canonical(x)
 
 
 @dataclass

@@ -273,3 +273,15 @@ def test_no_reach(spark):
     got = {(r["ante_id"], r["ana_id"]): r["label"] for r in baselines.training_pairs(m, key).collect()}
     assert got == {(a, 40): int(a == 0) for a in range(40)} | {(7, 9): 1, (8, 9): 0}
     assert baselines.ClosestFirst().reach is None
+
+
+def test_lanczos_converges_on_chain():
+    """A long chain, whose second eigenvalue lies close to the next: value and best cut of the iteration are the exact ones, for all scalings."""
+    n = 1600
+    b = block(n, [([i, i + 1], 1.0 + (i * 7919 % 13) / 13) for i in range(n - 1)])
+    for scaling in ("sym", "rw", "none"):
+        value, x = spectral.fiedler(b, scaling)
+        exact, y = spectral.fiedler(b, scaling, "dense")
+        assert abs(value - exact) < 1e-10
+        assert abs(spectral.best_cut(b, x).ncut - spectral.best_cut(b, y).ncut) < 1e-7
+        assert np.allclose(x, y, atol=1e-4 * np.abs(y).max())
