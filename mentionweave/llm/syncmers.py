@@ -3,8 +3,8 @@
 Words (runs of non-space characters) are hashed.  Of each k consecutive words the one of the
 smallest hash is looked for; the k-mer is a closed syncmer if that word is its first or its last.
 Whether a k-mer is chosen depends on the k-mer alone, so an edit
-elsewhere changes nothing: shared passages keep their anchors.  A fingerprint is
-the sorted list of the ``size`` smallest hashes of a text's distinct syncmers.
+elsewhere changes nothing: shared passages keep their anchors.  A fingerprint is the sorted list of the hashes of
+all of a text's distinct syncmers; ``size`` keeps the smallest alone, if given, and an edit may then drive out others.
 """
 
 from __future__ import annotations
@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, Window, WindowSpec
 from pyspark.sql import functions as F
 
 K = 4
-SIZE = 64
+SIZE = None
 
 
 def _let(value: Column, body) -> Column:
@@ -43,19 +43,37 @@ def anchors(docs: DataFrame, k: int = K, id_col: str = "doc_id", text_col: str =
     return docs.select(F.col(id_col).alias("doc_id"), F.explode(F.filter(grams, lambda x: x["closed"])).alias("x")).select("doc_id", "x.pos", "x.anchor")
 
 
-def fingerprint(text: Column, k: int = K, size: int = SIZE) -> Column:
+def located(text: Column, k: int = K, size: int | None = SIZE) -> Column:
+    """struct<at: array<struct<pos, anchor>>, fp: array<bigint>>: every syncmer in text order with the number of its first word, from 1, and the fingerprint."""
+
+    def grams(h: Column) -> Column:
+        return F.transform(_grams(h, k), lambda g, i: F.struct((i + 1).alias("pos"), F.when(_closed(g), F.xxhash64(g)).alias("anchor")))
+
+    def sketch(h: Column, at: Column) -> Column:
+        found = F.sort_array(F.array_distinct(F.transform(at, lambda x: x["anchor"])))
+        short = found if size is None else F.slice(found, 1, size)
+        return F.when((F.size(at) == 0) & (F.size(h) > 0), F.array(F.xxhash64(h))).otherwise(short)
+
+    both = lambda h: _let(F.filter(grams(h), lambda x: x["anchor"].isNotNull()), lambda at: F.struct(at.alias("at"), sketch(h, at).alias("fp")))
+    return _let(word_hashes(text), both)
+
+
+def fingerprint(text: Column, k: int = K, size: int | None = SIZE) -> Column:
     """array<bigint>, sorted.  Texts without a closed k-mer are hashed whole; without a word it is empty."""
 
     def sketch(h: Column) -> Column:
-        chosen = F.transform(F.filter(_grams(h, k), _closed), lambda g: F.xxhash64(g))
-        short = F.slice(F.sort_array(F.array_distinct(chosen)), 1, size)
+        chosen = F.sort_array(F.array_distinct(F.transform(F.filter(_grams(h, k), _closed), lambda g: F.xxhash64(g))))
+        short = chosen if size is None else F.slice(chosen, 1, size)
         return _let(short, lambda s: F.when((F.size(s) == 0) & (F.size(h) > 0), F.array(F.xxhash64(h))).otherwise(s))
 
     return _let(word_hashes(text), sketch)
 
 
-def likeness(a: Column, b: Column, size: int = SIZE) -> Column:
-    """Share of two sketches: of the smallest hashes of both together, those in both; two empty ones are alike."""
+def likeness(a: Column, b: Column, size: int | None = SIZE) -> Column:
+    """Share of two fingerprints: of the hashes of both together, or the ``size`` smallest, those in both; two empty ones are alike."""
+    if size is None:
+        common = F.size(F.array_intersect(a, b))
+        return F.when((F.size(a) == 0) & (F.size(b) == 0), F.lit(1.0)).otherwise(_let(common, lambda c: c.cast("double") / F.greatest(F.size(a) + F.size(b) - c, F.lit(1))))
     both = F.slice(F.sort_array(F.array_union(a, b)), 1, size)
     shared = _let(both, lambda u: F.size(F.array_intersect(F.array_intersect(u, a), b)).cast("double") / F.greatest(F.size(u), F.lit(1)))
     return F.when((F.size(a) == 0) & (F.size(b) == 0), F.lit(1.0)).otherwise(shared)
@@ -65,7 +83,7 @@ def as_text(sketch: Column) -> Column:
     return F.array_join(F.transform(sketch, lambda x: F.lpad(F.lower(F.hex(x)), 16, "0")), "")
 
 
-def fingerprints(docs: DataFrame, k: int = K, size: int = SIZE) -> DataFrame:
+def fingerprints(docs: DataFrame, k: int = K, size: int | None = SIZE) -> DataFrame:
     """(doc_id, n_chars, fingerprint) of every text."""
     text = F.coalesce("text", F.lit(""))
     return docs.select("doc_id", F.char_length(text).cast("bigint").alias("n_chars"), as_text(fingerprint(text, k, size)).alias("fingerprint"))
@@ -74,11 +92,11 @@ def fingerprints(docs: DataFrame, k: int = K, size: int = SIZE) -> DataFrame:
 def positional_matches(left: DataFrame, right: DataFrame, tolerance: int = 0, k: int = K) -> DataFrame:
     """(left_id, right_id, shift, n): anchors shared at positions that differ by ``shift`` words.
 
-    Both sides are reduced to one row per (anchor, document) before the join, the first
-    position of each.  Meant for a stated query set on the left.
+    Every place of an anchor counts on both sides: an anchor met r times on one and s times on the other gives r s rows
+    before they are counted.  Meant for a stated query set on the left.
     """
-    a = anchors(left, k).groupBy("anchor", F.col("doc_id").alias("left_id")).agg(F.min("pos").alias("p"))
-    b = anchors(right, k).groupBy("anchor", F.col("doc_id").alias("right_id")).agg(F.min("pos").alias("q"))
+    a = anchors(left, k).select("anchor", F.col("doc_id").alias("left_id"), F.col("pos").alias("p"))
+    b = anchors(right, k).select("anchor", F.col("doc_id").alias("right_id"), F.col("pos").alias("q"))
     shift = F.col("q") - F.col("p")
     met = a.join(b, "anchor")
     if tolerance:
@@ -126,23 +144,25 @@ def dealt_with_next(docs: DataFrame, columns: list[str], order: str = "doc_id")
     return dealt, Window.partitionBy("__range").orderBy("__late", F.col(order).asc_nulls_first(), "__tie"), n
 
 
-def edited_likeness(docs: DataFrame, k: int = K, size: int = SIZE) -> DataFrame:
+def edited_likeness(docs: DataFrame, k: int = K, size: int | None = SIZE) -> DataFrame:
     """How the fingerprint stands up to an edit: the last half of each text replaced by the start of the next document's.
 
     Null texts are empty.  A single document is its own successor.  Columns: doc_id,
-    n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next.
+    n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next,
+    anchors (every syncmer of the text itself with its position, in text order).
     """
     plain = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     dealt, order, n = dealt_with_next(plain, ["text"])
     lined = dealt.repartition(n, "__range").sortWithinPartitions("__range", "__late", F.col("doc_id").asc_nulls_first(), "__tie")
-    own = lined.withColumn("fp", fingerprint(F.col("text"), k, size))
-    ahead = own.select("doc_id", "text", "fp", "__late", F.lead("text").over(order).alias("next_text"), F.lead("fp").over(order).alias("next_fp")).where("__late = 0")
+    own = lined.withColumn("x", located(F.col("text"), k, size)).select("*", F.col("x.fp").alias("fp"), F.col("x.at").alias("anchors"))
+    ahead = own.select("doc_id", "text", "fp", "anchors", "__late", F.lead("text").over(order).alias("next_text"), F.lead("fp").over(order).alias("next_fp")).where("__late = 0")
     half = F.floor(F.col("n_chars") / 2).cast("int")
     edited = ahead.withColumn("n_chars", F.char_length("text").cast("bigint")).withColumn(
         "edited", F.concat(F.substring("text", F.lit(1), (F.col("n_chars") - half).cast("int")), F.substring("next_text", F.lit(1), half))
     )
-    shown = edited.select("doc_id", "n_chars", "edited", "fp", "next_fp", F.sha2("edited", 256).alias("edited_sha256")).withColumn("efp", fingerprint(F.col("edited"), k, size))
+    shown = edited.select("doc_id", "n_chars", "edited", "fp", "anchors", "next_fp", F.sha2("edited", 256).alias("edited_sha256")).withColumn("efp", fingerprint(F.col("edited"), k, size))
     return shown.select(
         "doc_id", "n_chars", "edited_sha256", as_text(F.col("fp")).alias("fingerprint"), as_text(F.col("efp")).alias("edited_fingerprint"),
         likeness(F.col("fp"), F.col("efp"), size).alias("near_edited"), likeness(F.col("fp"), F.col("next_fp"), size).alias("near_next"),
+        "anchors",
     )

@@ -430,6 +430,20 @@ def test_anchors_survive_edits(spark):
     assert met["n"] > 50
 
 
+def test_long_texts_keep_shared_anchors(spark):
+    """Two long texts that share a short passage show it in near_next, and positions are kept, every one."""
+    r = random.Random(4)
+    long = lambda: [f"v{r.randrange(10**9)}" for _ in range(5000)]
+    a, b, shared = long(), long(), [f"s{i}" for i in range(60)]
+    docs = docs_of(spark, [(1, " ".join(a[:2000] + shared + a[2000:])), (2, " ".join(b[:700] + shared + b[700:1400] + shared + b[1400:]))])
+    rows = {x["doc_id"]: x for x in syncmers.edited_likeness(docs).collect()}
+    assert len(rows[1]["fingerprint"]) > 16 * 2000 and rows[1]["near_next"] > 20 / 6000
+    want = {(x["pos"], x["anchor"]) for x in syncmers.anchors(docs).where("doc_id = 2").collect()}
+    assert {(x["pos"], x["anchor"]) for x in rows[2]["anchors"]} == want
+    met = {x["shift"]: x["n"] for x in syncmers.positional_matches(docs.where("doc_id = 1"), docs.where("doc_id = 2")).collect()}
+    assert met[-1300] > 20 and met[-540] > 20
+
+
 # 10 --------------------------------------------------------------------------------------------
 
 
