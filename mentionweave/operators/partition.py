@@ -80,10 +80,13 @@ def to_response(parts: DataFrame, mentions_: DataFrame, part: str = "path") -> D
     return all_m.withColumn("own", own).select("doc_id", F.concat(F.lit("e"), low).alias("entity_id"), "mention_id")
 
 
-def fiedler_distributed(edges: DataFrame, rounds: int = 60, tolerance: float = 1e-6) -> DataFrame:
-    """Second vector of blocks beyond one task: (doc_id, mention_id, x).
+def fiedler_distributed(edges: DataFrame, rounds: int = 500, tolerance: float = 1e-6) -> DataFrame:
+    """Second vector of blocks beyond one task: (doc_id, mention_id, x, residual, rounds).
 
-    Deflated power iteration on I - L: two group-bys a product, one written table a round, one scalar per round to the driver.
+    On I - L without its top vector, the best combination of a document's vector x, its residual and its last step is
+    taken in each round: two group-bys a product, a 3 x 3 problem a document, two written tables a round, one scalar per round to the driver.
+    It ends when every document's own residual, the length of (I - L) x less its part along x, is at most ``tolerance``;
+    documents that are there stay as they are.  Where ``rounds`` ran out, ``residual`` says so.
     """
     from ..plans.storage import written
 
@@ -91,18 +94,55 @@ def fiedler_distributed(edges: DataFrame, rounds: int = 60, tolerance: float = 1
     deg = inc.groupBy("doc_id", "mention_id").agg(F.sum("w").alias("deg"))
     top = F.sqrt(F.col("deg") / F.sum("deg").over(Window.partitionBy("doc_id")))
     noise = F.pmod(F.xxhash64("mention_id"), F.lit(100003)) / 100003.0 - 0.5
-    state = written(_normal(deg.select("doc_id", "mention_id", F.sqrt("deg").alias("sd"), top.alias("top"), noise.alias("x"))), "vector")
-    last = None
-    for _ in range(rounds):
-        y = inc.join(state.select("doc_id", "mention_id", (F.col("x") / F.col("sd")).alias("z")), ["doc_id", "mention_id"]).groupBy("doc_id", "edge_id").agg(F.sum("z").alias("y"))
+
+    def times(v: DataFrame, name: str) -> DataFrame:
+        """``v`` with (I - L) of its column ``name`` as ``image``."""
+        y = inc.join(v.select("doc_id", "mention_id", (F.col(name) / F.col("sd")).alias("z")), ["doc_id", "mention_id"]).groupBy("doc_id", "edge_id").agg(F.sum("z").alias("y"))
         z = inc.join(y, ["doc_id", "edge_id"]).groupBy("doc_id", "mention_id").agg(F.sum(F.col("w") / F.col("card") * F.col("y")).alias("z"))
-        new = state.join(z, ["doc_id", "mention_id"]).select("doc_id", "mention_id", "sd", "top", "x", (F.col("z") / F.col("sd")).alias("new"))
-        rayleigh = new.agg(F.sum(F.col("x") * F.col("new")).alias("r")).first()["r"]
-        state = written(_normal(new.select("doc_id", "mention_id", "sd", "top", F.col("new").alias("x"))), "vector")
-        if last is not None and abs(rayleigh - last) < tolerance:
+        return v.join(z, ["doc_id", "mention_id"]).withColumn("image", F.col("z") / F.col("sd")).drop("z")
+
+    start = _normal(deg.select("doc_id", "mention_id", F.sqrt("deg").alias("sd"), top.alias("top"), noise.alias("x")))
+    state = written(times(written(start, "vector"), "x").withColumnsRenamed({"image": "mx"}).withColumns({"p": F.lit(0.0), "mp": F.lit(0.0)}), "vector")
+    total = lambda a, b: F.sum(F.col(a) * F.col(b))
+    three, images = ("x", "r", "p"), ("mx", "mr", "mp")
+    for k in range(rounds + 1):
+        of = Window.partitionBy("doc_id")
+        gap = state.withColumn("r", F.col("mx") - F.col("x") * total("x", "mx").over(of))
+        gap = written(gap.withColumn("residual", F.sqrt(total("r", "r").over(of))), "gap")
+        worst = gap.agg(F.max("residual").alias("w")).first()["w"]
+        if worst is None or worst <= tolerance or k == rounds:
             break
-        last = rayleigh
-    return state.select("doc_id", "mention_id", "x")
+        wide = written(times(gap, "r").withColumnRenamed("image", "mr"), "wide")
+        sums = [total(a, c).alias(f"g_{i}_{j}") for i, a in enumerate(three) for j, c in enumerate(three)] + [total(a, c).alias(f"a_{i}_{j}") for i, a in enumerate(three) for j, c in enumerate(images)]
+        sums += [total(a, "top").alias(f"t_{i}") for i, a in enumerate(three)]
+        small = wide.groupBy("doc_id").agg(F.max("residual").alias("residual"), *sums)
+        steps = small.mapInPandas(lambda parts: (_steps(pdf, tolerance) for pdf in parts), "doc_id bigint, c0 double, c1 double, c2 double, t double")
+        mixed = lambda names, first=0: sum((F.col(f"c{i}") * F.col(names[i]) for i in range(first, 3)), F.lit(0.0))
+        off = F.col("t") * F.col("top")
+        new = wide.join(steps, "doc_id").select("doc_id", "mention_id", "sd", "top", (mixed(three) - off).alias("x"), (mixed(images) - off).alias("mx"), mixed(three, 1).alias("p"), mixed(images, 1).alias("mp"))
+        state = written(new, "vector")
+    return gap.select("doc_id", "mention_id", "x", "residual", F.lit(k).alias("rounds"))
+
+
+def _steps(pdf: pd.DataFrame, tolerance: float) -> pd.DataFrame:
+    """Coefficients of x, residual and last step per document, and what of the top vector has to be taken out."""
+    rows = []
+    for r in pdf.to_dict("records"):
+        c = np.array([1.0, 0.0, 0.0])
+        t = np.array([r[f"t_{i}"] for i in range(3)])
+        if r["residual"] > tolerance:
+            g, a = (np.array([[r[f"{n}_{i}_{j}"] for j in range(3)] for i in range(3)]) for n in "ga")
+            a -= np.outer(t, t)  # the top vector belongs to the eigenvalue one
+            size = 1 / np.sqrt(np.maximum(np.diag(g), 1e-300))
+            size[np.diag(g) <= 0] = 0
+            values, vectors = np.linalg.eigh((g - np.outer(t, t)) * np.outer(size, size))
+            keep = values > 1e-12
+            if keep.any():
+                basis = size[:, None] * vectors[:, keep] / np.sqrt(values[keep])
+                c = basis @ np.linalg.eigh(basis.T @ ((a + a.T) / 2) @ basis)[1][:, -1]
+                c = -c if c[0] < 0 else c
+        rows.append((r["doc_id"], *c, float(c @ t)))
+    return pd.DataFrame(rows, columns=["doc_id", "c0", "c1", "c2", "t"])
 
 
 def _normal(v: DataFrame) -> DataFrame:

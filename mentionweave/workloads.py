@@ -323,7 +323,7 @@ def distributed_fiedler(spark, d):
     """M16b over documents of the ledger with the stress edges, a few suppliers' worth in one run."""
     rows = corpora.ledger(spark, d)
     edges = partition.ledger_edges(rows, corpora.LEDGER_STRESS).withColumn("w", F.lit(1.0)).drop("factor")
-    return partition.fiedler_distributed(edges, rounds=8).select("doc_id", "mention_id", F.round("x", 4).alias("x"))
+    return partition.fiedler_distributed(edges).select("doc_id", "mention_id", F.round("x", 4).alias("x"), "residual", "rounds")
 
 
 # baselines -----------------------------------------------------------------------------------------------

@@ -285,3 +285,15 @@ def test_lanczos_converges_on_chain():
         assert abs(value - exact) < 1e-10
         assert abs(spectral.best_cut(b, x).ncut - spectral.best_cut(b, y).ncut) < 1e-7
         assert np.allclose(x, y, atol=1e-4 * np.abs(y).max())
+
+
+def test_distributed_residual_of_each_document(spark):
+    """Every document's vector is the dense one, also where the next eigenvalue is close and documents differ in size."""
+    docs = {0: [([i, i + 1], 1.0 + (i % 3) / 7) for i in range(24)], 1: [([0, 1, 2], 1.0), ([2, 3], 0.2), ([3, 4], 1.0)]}
+    rows = [(d, "t", [v + 1 for v in m], w) for d, edges in docs.items() for m, w in edges]
+    edges = spark.createDataFrame(rows, "doc_id bigint, etype string, members array<bigint>, w double")
+    got = partition.fiedler_distributed(edges).collect()
+    assert all(r["residual"] <= 1e-6 and r["rounds"] < 500 for r in got)
+    for d, n in ((0, 25), (1, 5)):
+        x = np.array([r["x"] for r in sorted(got, key=lambda r: r["mention_id"]) if r["doc_id"] == d])
+        assert abs(abs(x @ spectral.fiedler(block(n, docs[d]))[1]) - 1) < 1e-6
