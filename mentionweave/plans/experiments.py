@@ -13,7 +13,7 @@ from . import corpora
 from .storage import written
 
 ALPHAS = [*(i / 100 for i in range(1, 11)), *(i / 10 for i in range(2, 10))]
-BETAS = [0.0, 0.05, 0.2]
+BETAS = [*(i / 100 for i in range(6)), *(i / 10 for i in range(1, 10))]
 GRID = 1 << 40
 
 

@@ -297,3 +297,8 @@ def test_distributed_residual_of_each_document(spark):
     for d, n in ((0, 25), (1, 5)):
         x = np.array([r["x"] for r in sorted(got, key=lambda r: r["mention_id"]) if r["doc_id"] == d])
         assert abs(abs(x @ spectral.fiedler(block(n, docs[d]))[1]) - 1) < 1e-6
+
+
+def test_whole_beta_grid():
+    """The grid of W9: every beta that the published table tunes can be chosen."""
+    assert {0.0, 0.01, 0.02, 0.03, 0.04, 0.05, 0.1, 0.2} <= set(experiments.BETAS) and max(experiments.BETAS) == max(experiments.ALPHAS)
