@@ -18,7 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import simhash
@@ -28,7 +28,7 @@ SHINGLE = 5
 #: Likeness from which texts are linked, as a fraction.
 NUM, DEN = 4, 5
 #: Documents, about, in which frequent shingles are counted, and the count above which one is put last.
-SAMPLE, FREQUENT = 100_000, 10
+SAMPLE, FREQUENT = 20_000, 4
 
 
 def shingle_set(text: str | None, shingle: int = SHINGLE) -> np.ndarray:
@@ -73,30 +73,36 @@ def _frequent(made: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _dealt(made: DataFrame, frequent: tuple[np.ndarray, np.ndarray]) -> DataFrame:
-    """(h, fp, n, pos): the shingles of each node that have to be looked at, with their place from 1."""
+    """(h, fp, n, pos): the shingles of each node that have to be looked at, with their place from 1; rows may repeat."""
     sent = made.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, place = sent.value
+        seen: set[int] = set()  # equal sets are dealt out once a task; others of them go further on
         for batch in batches:
-            hs, fps, ns, poss = [], [], [], []
-            for fp, s in zip(batch.column(0).to_numpy(zero_copy_only=False), batch.column(1), strict=True):
-                h = s.values.to_numpy(zero_copy_only=False)
-                n = len(h)
-                if not n:
-                    continue
-                if len(known):
-                    at = np.minimum(np.searchsorted(known, h), len(known) - 1)
-                    h = h[np.lexsort((h, np.where(known[at] == h, place[at], -1)))]
-                p = first_places(n)
-                hs.append(h[:p])
-                fps.append(np.full(p, fp))
-                ns.append(np.full(p, n))
-                poss.append(np.arange(1, p + 1))
-            if hs:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).astype(np.int64)) for x in (hs, fps, ns, poss)], names=["h", "fp", "n", "pos"])
-
-    return made.select("fp", "s").mapInArrow(run, "h bigint, fp bigint, n bigint, pos bigint").distinct()
+            for low in range(0, len(batch), 256):
+                part = batch.slice(low, 256)
+                hs, fps, ns, poss = [], [], [], []
+                for fp, s in zip(part.column(0).to_numpy(zero_copy_only=False).tolist(), part.column(1), strict=True):
+                    h = s.values.to_numpy(zero_copy_only=False)
+                    n = len(h)
+                    if not n or fp in seen:
+                        continue
+                    if len(seen) >= 100_000:
+                        seen.clear()
+                    seen.add(fp)
+                    if len(known):
+                        at = np.minimum(np.searchsorted(known, h), len(known) - 1)
+                        h = h[np.lexsort((h, np.where(known[at] == h, place[at], -1)))]
+                    p = first_places(n)
+                    hs.append(h[:p])
+                    fps.append(np.full(p, fp))
+                    ns.append(np.full(p, n))
+                    poss.append(np.arange(1, p + 1))
+                if hs:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).astype(np.int64)) for x in (hs, fps, ns, poss)], names=["h", "fp", "n", "pos"])
+
+    return made.select("fp", "s").mapInArrow(run, "h bigint, fp bigint, n bigint, pos bigint")
 
 
 def _may_reach(n: Column, pos: Column, m: Column, at: Column) -> Column:
@@ -109,7 +115,7 @@ def _alike(pairs: DataFrame, made: DataFrame) -> DataFrame:
     """Those (a, b) whose sets are alike enough."""
     pairs = written(pairs, "pairs")
     wanted = pairs.select(F.col("a").alias("fp")).union(pairs.select("b")).distinct()
-    held = written(made.join(wanted, "fp", "left_semi").groupBy("fp").agg(F.first("s").alias("s")), "sets")
+    held = made.join(wanted, "fp", "left_semi").groupBy("fp").agg(F.first("s").alias("s"))
     side = lambda c: held.select(F.col("fp").alias(c), F.col("s").alias(f"s_{c}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
     shared = F.size(F.array_intersect("s_a", "s_b"))
@@ -118,9 +124,9 @@ def _alike(pairs: DataFrame, made: DataFrame) -> DataFrame:
 
 def links(made: DataFrame, n: int) -> DataFrame:
     """(a, b): pairs of nodes that are alike and join all that are, transitively."""
-    dealt = written(_dealt(made, _frequent(made, n)), "dealt")
-    lead = dealt.groupBy("h").agg(F.min_by(F.struct("fp", "n", "pos"), F.xxhash64("fp", "h")).alias("lead"), F.count("*").alias("size")).where("size > 1").select("h", "lead")
-    met = written(dealt.join(lead, "h"), "met")
+    of = Window.partitionBy("h")
+    marked = _dealt(made, _frequent(made, n)).withColumns({"lead": F.min(F.struct("fp", "n", "pos")).over(of), "high": F.max("fp").over(of)})
+    met = written(marked.where("lead.fp < high").drop("high").distinct(), "met")
     near = _may_reach(F.col("n"), F.col("pos"), F.col("lead.n"), F.col("lead.pos"))
     star = met.where((F.col("fp") != F.col("lead.fp")) & near).select(F.least("fp", "lead.fp").alias("a"), F.greatest("fp", "lead.fp").alias("b")).distinct()
     first = written(_alike(star, made), "alike")
