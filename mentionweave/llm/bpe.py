@@ -5,8 +5,9 @@ A text is cut by the tokenizer's pattern.  The pieces that a worker hasn't met y
 merge table, contracts in every piece the leftmost pair of the least rank, and ends when no piece
 has a pair.  Decoding joins (row, position, id) with the vocabulary and aggregates in order.
 
-A piece of over ``LONG_PIECE`` bytes would take as many rounds as it has merges, each over
-all of its positions; such pieces are contracted with a heap, to the same result.
+The recursion keeps the rows of its rounds, so a query takes pieces whose bytes times bytes are within ``BUDGET``;
+a longer piece goes on in further queries of as many rounds as the budget has for it.  Work grows with the square of a
+piece, so a piece of over ``LONG_PIECE`` bytes is contracted with a heap, to the same result.
 """
 
 from __future__ import annotations
@@ -14,6 +15,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import heapq
+import itertools
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -22,13 +24,17 @@ from pyspark.sql import functions as F
 
 from .common import ship_package
 
-LONG_PIECE = 128
+LONG_PIECE = 2048
+#: Sum of squares of the bytes of a query's pieces: twice the rows that its rounds hold at most, 16 bytes each.
+BUDGET = 6_000_000
 #: Pieces that a worker keeps in each of two generations; the older one goes when the younger is full.
 MAX_KEPT = 300_000
 #: Pieces that one recursive query takes at most.
 QUERY_PIECES = 20_000
-#: Ids that one decoding query takes, but for a single longer text.
-DECODE_IDS = 400_000
+#: Ids that one decoding query takes; a text of more is decoded in slices.
+DECODE_IDS = 250_000
+#: Characters of texts that are cut together, and pieces of a longer text that are encoded at once.
+TEXT_CHARS, TEXT_PIECES = 4_000_000, 250_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -36,21 +42,21 @@ def load_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
 
 
-# A row's key is piece * 256 + position; a round keeps the pieces that still have a pair.
+# A row's key is piece * 65536 + position; a round keeps the pieces that still have a pair.
 _ENCODE = """
 WITH RECURSIVE walk(round, k, tok) AS (
     SELECT 0, k, tok FROM start
   UNION ALL
     (WITH pairs AS (
-        SELECT k, tok, lead(k) OVER line AS next_k, lead(tok) OVER line AS next_tok FROM walk WINDOW line AS (ORDER BY k)),
+        SELECT k, tok, lead(k) OVER line AS next_k, lead(tok) OVER line AS next_tok FROM walk WHERE round < $rounds WINDOW line AS (ORDER BY k)),
      hit AS (
-        SELECT p.k >> 8 AS piece, min(m.made::BIGINT * 65536 + (p.k & 255) * 256 + (p.next_k & 255)) AS h
+        SELECT p.k >> 16 AS piece, min((m.made::BIGINT << 32) + ((p.k & 65535) << 16) + (p.next_k & 65535)) AS h
         FROM pairs p JOIN merges m ON m.pair = p.tok::BIGINT * 65536 + p.next_tok
-        WHERE p.k >> 8 = p.next_k >> 8 GROUP BY ALL)
-     SELECT w.round + 1, w.k, CASE WHEN w.k & 255 = (h.h >> 8) & 255 THEN h.h >> 16 ELSE w.tok END
-     FROM walk w JOIN hit h ON h.piece = w.k >> 8 WHERE w.k & 255 <> h.h & 255)
-), ends AS (SELECT k >> 8 AS piece, max(round) AS last FROM walk GROUP BY ALL)
-SELECT piece, list(tok::INTEGER ORDER BY k) FROM walk JOIN ends ON piece = k >> 8 AND round = last GROUP BY piece
+        WHERE p.k >> 16 = p.next_k >> 16 GROUP BY ALL)
+     SELECT w.round + 1, w.k, CASE WHEN w.k & 65535 = (h.h >> 16) & 65535 THEN (h.h >> 32)::INTEGER ELSE w.tok END
+     FROM walk w JOIN hit h ON h.piece = w.k >> 16 WHERE w.k & 65535 <> h.h & 65535)
+), ends AS (SELECT k >> 16 AS piece, max(round) AS last FROM walk GROUP BY ALL)
+SELECT piece, list(tok::INTEGER ORDER BY k), list(k & 65535 ORDER BY k), max(last) FROM walk JOIN ends ON piece = k >> 16 AND round = last GROUP BY piece
 """
 
 
@@ -59,10 +65,11 @@ class Codec:
 
     def __init__(self, path: str, pattern: str, memory_mb: int = 256) -> None:
         import duckdb
+        import numpy as np
         import regex
 
         self.ranks = load_ranks(path)
-        self.cut = regex.compile(pattern).findall
+        self.cut = regex.compile(pattern)
         self.by_id = {i: b for b, i in self.ranks.items()}
         self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": f"{memory_mb}MB", "temp_directory": ""})
         pair, made = [], []
@@ -82,7 +89,7 @@ class Codec:
         self.db.unregister("vocab_rows")
         if max(self.ranks.values(), default=0) >= 65536 or any(bytes([i]) not in self.ranks for i in range(256)):
             raise ValueError("ids below 65536 and all single bytes are needed")
-        self.single = [self.ranks.get(bytes([i])) for i in range(256)]
+        self.single = np.array([self.ranks[bytes([i])] for i in range(256)], np.int32)
         self.kept: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
 
@@ -111,34 +118,39 @@ class Codec:
         """Encode pieces that aren't kept yet."""
         import numpy as np
 
-        short: list[tuple[str, bytes]] = []
-        for piece in pieces:
+        short: list[tuple[int, np.ndarray, np.ndarray]] = []  # number, tokens, their positions
+        for i, piece in enumerate(pieces):
             data = piece.encode("utf-8", "surrogatepass")
             if (whole := self.ranks.get(data)) is not None:
                 self.kept[piece] = whole.to_bytes(4, "little")
             elif len(data) > LONG_PIECE:
                 self.kept[piece] = np.array(self._heap(data), "<u4").tobytes()
             else:
-                short.append((piece, data))
-        short.sort(key=lambda x: len(x[1]))
-        for i in range(0, len(short), QUERY_PIECES):
-            some = short[i : i + QUERY_PIECES]
-            joined = np.frombuffer(b"".join(d for _, d in some), np.uint8)
-            lengths = np.array([len(d) for _, d in some])
-            first = np.repeat(np.cumsum(lengths) - lengths, lengths)
-            key = np.repeat(np.arange(len(some), dtype=np.int64), lengths) * 256 + np.arange(len(joined)) - first
-            self.db.register("start", pa.table({"k": key, "tok": np.array(self.single, np.int32)[joined]}))
-            got = self.db.sql(_ENCODE).to_arrow_table()
+                short.append((i, self.single[np.frombuffer(data, np.uint8)], np.arange(len(data))))
+        short.sort(key=lambda x: len(x[1]), reverse=True)
+        while short:
+            some, area = [], 0
+            while short and len(some) < QUERY_PIECES and (not some or area + len(short[-1][1]) ** 2 <= BUDGET):
+                some.append(short.pop())
+                area += len(some[-1][1]) ** 2
+            lengths = np.array([len(t) for _, t, _ in some])
+            rounds = max(BUDGET // int(lengths.sum()), 1)
+            key = np.repeat(np.arange(len(some), dtype=np.int64) << 16, lengths) + np.concatenate([at for _, _, at in some])
+            self.db.register("start", pa.table({"k": key, "tok": np.concatenate([t for _, t, _ in some])}))
+            got = self.db.sql(_ENCODE.replace("$rounds", str(rounds))).to_arrow_table()
             self.db.unregister("start")
-            lists = got.column(1).combine_chunks()
-            flat, cuts = lists.flatten().to_numpy().astype("<u4").tobytes(), lists.offsets.to_numpy()
-            cuts = (cuts - cuts[0]).tolist()
-            for k, number in enumerate(got.column(0).to_pylist()):
-                self.kept[some[number][0]] = flat[4 * cuts[k] : 4 * cuts[k + 1]]
-
-    def encode_bytes(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text as little-endian unsigned 32-bit integers."""
-        cut_texts = [self.cut(t) for t in texts]
+            numbers, done = got.column(0).to_pylist(), got.column(3).to_pylist()
+            toks, ats = (got.column(c).combine_chunks() for c in (1, 2))
+            flat, at, ends = toks.flatten().to_numpy(), ats.flatten().to_numpy(), toks.offsets.to_numpy()
+            ends = (ends - ends[0]).tolist()
+            for k, (number, last) in enumerate(zip(numbers, done, strict=True)):
+                own = slice(ends[k], ends[k + 1])
+                if last < rounds:
+                    self.kept[pieces[some[number][0]]] = flat[own].astype("<u4").tobytes()
+                else:
+                    short.append((some[number][0], flat[own], at[own]))
+
+    def _known(self, cut_texts: list[list[str]]) -> list[bytes]:
         met = {p for pieces in cut_texts for p in pieces}
         unknown = {p for p in met if p not in self.kept}
         if len(self.kept) + len(unknown) > MAX_KEPT:
@@ -151,28 +163,51 @@ class Codec:
         kept = self.kept.__getitem__
         return [b"".join(map(kept, pieces)) for pieces in cut_texts]
 
-    def decode_many(self, rows: list[bytes]) -> list[bytes]:
-        """Bytes of each row of ids."""
+    def encode_bytes(self, texts: list[str]) -> list[bytes]:
+        """Ids of each text as little-endian unsigned 32-bit integers."""
+        if len(texts) > 1 and sum(map(len, texts)) <= TEXT_CHARS:
+            return self._known([self.cut.findall(t) for t in texts])
+        out = []
+        for text in texts:
+            found, parts = self.cut.finditer(text), []
+            while some := [m[0] for m in itertools.islice(found, TEXT_PIECES)]:
+                parts += self._known([some])
+            out.append(b"".join(parts))
+        return out
+
+    def _decoded(self, rows: list[bytes]) -> list[bytes]:
         import numpy as np
 
         out: list[bytes] = [b""] * len(rows)
+        lengths = np.array([len(r) // 4 for r in rows])
+        ids = np.frombuffer(b"".join(rows), "<u4").astype(np.int32)
+        if len(ids):
+            self.db.register("toks", pa.table({"row": pa.array(np.repeat(np.arange(len(lengths), dtype=np.int32), lengths)), "pos": pa.array(np.arange(len(ids), dtype=np.int64)), "id": pa.array(ids)}))
+            got = self.db.execute("SELECT row, string_agg(hex, '' ORDER BY pos), count(*) FROM toks JOIN vocab USING (id) GROUP BY row").fetchall()
+            self.db.unregister("toks")
+            for row, text, n in got:
+                if n != lengths[row]:
+                    raise ValueError("an id is not in the vocabulary")
+                out[row] = bytes.fromhex(text)
+        if len(ids) and len(got) != np.count_nonzero(lengths):
+            raise ValueError("an id is not in the vocabulary")
+        return out
+
+    def decode_many(self, rows: list[bytes]) -> list[bytes]:
+        """Bytes of each row of ids."""
+        out: list[bytes] = []
         at = 0
         while at < len(rows):
             end, total = at, 0
-            while end < len(rows) and (end == at or total + len(rows[end]) // 4 <= DECODE_IDS):
+            while end < len(rows) and total + len(rows[end]) // 4 <= DECODE_IDS:
                 total += len(rows[end]) // 4
                 end += 1
-            lengths = np.array([len(r) // 4 for r in rows[at:end]])
-            ids = np.frombuffer(b"".join(rows[at:end]), "<u4").astype(np.int32)
-            if len(ids):
-                toks = pa.table({"row": pa.array(np.repeat(np.arange(len(lengths), dtype=np.int32), lengths)), "pos": pa.array(np.arange(len(ids), dtype=np.int64)), "id": pa.array(ids)})
-                self.db.register("toks", toks)
-                got = self.db.execute("SELECT row, string_agg(hex, ''), count(*) FROM (SELECT row, pos, hex FROM toks JOIN vocab USING (id) ORDER BY pos) GROUP BY row").fetchall()
-                self.db.unregister("toks")
-                for row, text, n in got:
-                    if n != lengths[row]:
-                        raise ValueError("an id is not in the vocabulary")
-                    out[at + row] = bytes.fromhex(text)
+            if end == at:  # one long text, in slices
+                step = 4 * DECODE_IDS
+                out.append(b"".join(self._decoded([rows[at][i : i + step]])[0] for i in range(0, len(rows[at]), step)))
+                at += 1
+                continue
+            out += self._decoded(rows[at:end])
             at = end
         return out
 
@@ -187,7 +222,7 @@ def codec(path: str, pattern: str) -> Codec:
     return _CODECS[path, pattern]
 
 
-def _groups(texts: list[str], most: int = 4_000_000) -> Iterator[list[str]]:
+def _groups(texts: list[str], most: int = TEXT_CHARS) -> Iterator[list[str]]:
     group, size = [], 0
     for t in texts:
         if group and size + len(t) > most:
