@@ -1,15 +1,17 @@
-"""Near-duplicates by the Jaccard likeness of word shingles, found exactly.
+"""Near-duplicates by the Jaccard likeness of word shingles: SimHash trie join, exact check, exact completion.
 
 A text is the set of hashes of its runs of ``SHINGLE`` words.  Texts of likeness ``NUM / DEN`` or more are linked;
 of each component one row stays.
 
-* Equal sets are one node.
-* In any common order of the shingles two sets that are alike enough share one among the first
-  n - ceil(n NUM / DEN) + 1 of each.  So only those are dealt out, and no pair is lost.  The order puts what is
-  frequent in a sample of documents last; it decides how many pairs are met, never which are found.
-* Sizes and the places of a shared shingle bound the overlap; pairs that cannot reach the likeness are dropped.
-* First each node is compared with one other node of every shingle it shares, and links are joined.  Then what
-  still lies in different components is compared pair by pair.  So a group of copies costs as many rows as it has members.
+* Equal sets are one node, with a SimHash of 64 bits over the same shingles.  The binary trie self-join of ``simhash`` gives the
+  pairs of nodes within ``MAX_BITS`` differing bits; those whose sets are alike enough are linked.
+* That finds close copies alone: a likeness of 0.8 differs in about ten bits.  For the rest, in any common order of the
+  shingles two sets that are alike enough share one among the first n - ceil(n NUM / DEN) + 1 of each.  So only those are dealt out, and no
+  pair is lost.  The order puts what is frequent in a sample of documents last; it decides how many pairs are met, never which are found.
+* Each node is compared with one other node of every shingle it shares, and links are joined.  Then only shingles
+  whose nodes lie in different components are left.  Their nodes are dealt out in cells of bounded size and compared there by
+  ``sketch_bits``, whose differing bits are never more than the sets' differing shingles; a cell gives the
+  few pairs that may be alike, and these are compared as sets.
 """
 
 from __future__ import annotations
@@ -27,8 +29,12 @@ from .common import ship_package, written
 SHINGLE = 5
 #: Likeness from which texts are linked, as a fraction.
 NUM, DEN = 4, 5
+#: Differing bits of the SimHash up to which the trie join proposes a pair.
+MAX_BITS = 4
 #: Documents, about, in which frequent shingles are counted, and the count above which one is put last.
 SAMPLE, FREQUENT = 20_000, 4
+#: Nodes of one shingle that a cell compares with as many others.
+CELL = 1024
 
 
 def shingle_set(text: str | None, shingle: int = SHINGLE) -> np.ndarray:
@@ -41,8 +47,18 @@ def first_places(n: int) -> int:
     return n - (n * NUM + DEN - 1) // DEN + 1 if n else 0
 
 
+def sketch_bits(s: np.ndarray) -> bytes:
+    """Parities of the shingles by a part of their hash, about eight bits a shingle: a power of two of bytes.
+
+    Where two sketches differ, the sets differ; halves of a sketch xor-ed are the sketch of half the length.
+    """
+    size = max(16, 1 << int(len(s) - 1).bit_length()) if len(s) else 16
+    odd = np.bincount((s >> np.uint64(20)).astype(np.int64) & (8 * size - 1), minlength=8 * size) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
+
+
 def sets(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """(doc_id, key, fp, s): s the shingle set, fp a hash of it, key one of the text."""
+    """(doc_id, key, fp, sim, bits, s): s the shingle set, fp a hash of it, key one of the text, sim its SimHash, bits its sketch."""
     import xxhash
 
     ship_package(docs.sparkSession)
@@ -53,11 +69,12 @@ def sets(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
                 part = batch.slice(at, 256)
                 found = [shingle_set(t.as_py(), shingle) for t in part.column(1)]
                 fps = np.array([xxhash.xxh64_intdigest(s.tobytes(), 42) for s in found], np.uint64).view(np.int64)
+                sims = np.array([simhash.majority(s) for s in found], np.uint64).view(np.int64)
                 ends = np.concatenate(([0], np.cumsum([len(s) for s in found]))).astype(np.int32)
                 s = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(found).view(np.int64)))
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(fps), s], names=["doc_id", "key", "fp", "s"])
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(fps), pa.array(sims), pa.array([sketch_bits(x) for x in found], pa.binary()), s], names=["doc_id", "key", "fp", "sim", "bits", "s"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(run, "doc_id bigint, key bigint, fp bigint, s array<bigint>")
+    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(run, "doc_id bigint, key bigint, fp bigint, sim bigint, bits binary, s array<bigint>")
 
 
 def _frequent(made: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -105,10 +122,10 @@ def _dealt(made: DataFrame, frequent: tuple[np.ndarray, np.ndarray]) -> DataFram
     return made.select("fp", "s").mapInArrow(run, "h bigint, fp bigint, n bigint, pos bigint")
 
 
-def _may_reach(n: Column, pos: Column, m: Column, at: Column) -> Column:
+def _may_reach(n, pos, m, at, least=F.least):
     """The shingle at these places and all after it, were they shared, would be enough; those before may be shared too."""
-    most = F.least(pos, at) + F.least(n - pos, m - at)
-    return (DEN + NUM) * F.least(most, n, m) >= NUM * (n + m)
+    most = least(pos, at) + least(n - pos, m - at)
+    return (DEN + NUM) * least(most, least(n, m)) >= NUM * (n + m)
 
 
 def _alike(pairs: DataFrame, made: DataFrame) -> DataFrame:
@@ -122,28 +139,101 @@ def _alike(pairs: DataFrame, made: DataFrame) -> DataFrame:
     return both.where((DEN + NUM) * shared >= NUM * (F.size("s_a") + F.size("s_b"))).select("a", "b")
 
 
+def _ordered(a: Column | str, b: Column | str) -> list[Column]:
+    return [F.least(a, b).alias("a"), F.greatest(a, b).alias("b")]
+
+
+def close_pairs(made: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
+    """(a, b): pairs of nodes that the trie join of their SimHashes proposes: nodes of one SimHash with its first, and the first ones within ``max_bits``."""
+    nodes = written(made.select("fp", "sim").distinct(), "nodes")
+    first = nodes.groupBy("sim").agg(F.min("fp").alias("first"))
+    same = nodes.join(first, "sim").where("fp != first").select(*_ordered("fp", "first"))
+    near = simhash.links(first.select(F.col("sim").alias("fp")), max_bits)
+    of = lambda c: first.select(F.col("sim").alias(c), F.col("first").alias(f"first_{c}"))
+    return same.unionByName(near.join(of("a"), "a").join(of("b"), "b").select(*_ordered("first_a", "first_b"))).distinct()
+
+
+def cells(rest: DataFrame, bits: DataFrame, cell: int = CELL) -> DataFrame:
+    """(a, b): pairs of nodes of one shingle and different components that may be alike.
+
+    rest: (h, fp, n, pos, root).  Nodes of a shingle with more than ``cell`` are dealt to blocks, and each pair of blocks is a cell: no task holds more than two blocks at a time.
+    """
+    ship_package(rest.sparkSession)
+    size = rest.groupBy("h").agg(F.ceil(F.count("*") / cell).cast("int").alias("blocks"))
+    block = F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")
+    placed = rest.join(size, "h").withColumn("own", block)
+    dealt = placed.select("h", "fp", "n", "pos", "root", "own", F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.least(j, F.col("own")).alias("low"), F.greatest(j, F.col("own")).alias("high")))).alias("c"))
+    dealt = dealt.select("h", "c.low", "c.high", "fp", "n", "pos", "root", "own").join(bits, "fp").select("h", "low", "high", "fp", "n", "pos", "root", "own", "bits")
+
+    def compare(rows: list[list]) -> Iterator[tuple[int, int]]:
+        fp, n, pos, root, own = (np.array([r[i] for r in rows], np.int64) for i in (3, 4, 5, 6, 7))
+        wide = [int.from_bytes(r[8], "little") for r in rows]
+        length = [len(r[8]) for r in rows]
+        across = rows[0][1] != rows[0][2]
+        for i in range(len(rows) - 1):
+            j = slice(i + 1, None)
+            ok = (root[j] != root[i]) & _may_reach(n[j], pos[j], n[i], pos[i], np.minimum)
+            if across:
+                ok &= own[j] != own[i]
+            for k in (np.nonzero(ok)[0] + i + 1).tolist():
+                x, y, p, q = wide[i], wide[k], length[i], length[k]
+                while p != q:
+                    if p > q:
+                        p //= 2
+                        x = (x >> 8 * p) ^ (x & ((1 << 8 * p) - 1))
+                    else:
+                        q //= 2
+                        y = (y >> 8 * q) ^ (y & ((1 << 8 * q) - 1))
+                if (DEN + NUM) * (x ^ y).bit_count() <= (DEN - NUM) * int(n[i] + n[k]):
+                    yield (int(fp[i]), int(fp[k])) if fp[i] < fp[k] else (int(fp[k]), int(fp[i]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list] = []
+        found: set[tuple[int, int]] = set()
+        pack = lambda pairs: pa.RecordBatch.from_arrays([pa.array([p[i] for p in pairs], pa.int64()) for i in (0, 1)], names=["a", "b"])
+        for batch in batches:
+            for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if held and row[:3] != held[0][:3]:
+                    if len(held) > 1:
+                        found.update(compare(held))
+                    held = []
+                    if len(found) > 100_000:
+                        yield pack(found)
+                        found = set()
+                held.append(row)
+        if len(held) > 1:
+            found.update(compare(held))
+        if found:
+            yield pack(found)
+
+    return dealt.repartition("h", "low", "high").sortWithinPartitions("h", "low", "high").mapInArrow(run, "a bigint, b bigint").distinct()
+
+
 def links(made: DataFrame, n: int) -> DataFrame:
     """(a, b): pairs of nodes that are alike and join all that are, transitively."""
+    close = written(close_pairs(made), "close")
     of = Window.partitionBy("h")
     marked = _dealt(made, _frequent(made, n)).withColumns({"lead": F.min(F.struct("fp", "n", "pos")).over(of), "high": F.max("fp").over(of)})
     met = written(marked.where("lead.fp < high").drop("high").distinct(), "met")
     near = _may_reach(F.col("n"), F.col("pos"), F.col("lead.n"), F.col("lead.pos"))
-    star = met.where((F.col("fp") != F.col("lead.fp")) & near).select(F.least("fp", "lead.fp").alias("a"), F.greatest("fp", "lead.fp").alias("b")).distinct()
-    first = written(_alike(star, made), "alike")
+    star = met.where((F.col("fp") != F.col("lead.fp")) & near).select(*_ordered("fp", "lead.fp"))
+    tried = written(close.union(star).distinct(), "tried")
+    first = written(_alike(tried, made), "alike")
     nodes = made.select("fp", F.col("fp").alias("least")).distinct()
     root = simhash.min_labels(first, nodes).select("fp", "root")
     rest = met.select("h", "fp", "n", "pos").join(root, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     # only shingles whose nodes are in more than one component
     split = rest.groupBy("h").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("h")
     rest = written(rest.join(split, "h", "left_semi"), "apart")
-    x, y = rest.alias("x"), rest.alias("y")
-    on = (F.col("x.h") == F.col("y.h")) & (F.col("x.fp") < F.col("y.fp")) & (F.col("x.root") != F.col("y.root"))
-    crossed = x.join(y, on).where(_may_reach(F.col("x.n"), F.col("x.pos"), F.col("y.n"), F.col("y.pos"))).select(F.col("x.fp").alias("a"), F.col("y.fp").alias("b")).distinct()
-    return first.unionByName(_alike(crossed.join(star, ["a", "b"], "left_anti"), made))
+    bits = made.select("fp", "bits").join(rest.select("fp").distinct(), "fp", "left_semi").dropDuplicates(["fp"])
+    return first.unionByName(_alike(cells(rest, bits).join(tried, ["a", "b"], "left_anti"), made))
 
 
 def keep_one(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """``docs`` with one row of each component: that of the smallest doc_id (null last); columns as in ``docs``."""
+    """``docs`` with one row of each component: that of the smallest doc_id (null last); columns as in ``docs``.
+
+    Null, empty and wordless texts are one group.  Of repeated rows one stays.  An empty table gives an empty one.
+    """
     made = written(sets(docs, shingle), "shingles")
     nodes = made.select("fp", F.col("fp").alias("least")).distinct()
     root = simhash.min_labels(links(made, made.count()), nodes).select("fp", "root")

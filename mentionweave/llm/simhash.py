@@ -52,15 +52,19 @@ def shingle_hashes(text: str | None, shingle: int) -> np.ndarray:
     return np.fromiter((digest(joined[a:b], 42) for a, b in zip(starts[: len(words) - shingle + 1].tolist(), ends[shingle - 1 :].tolist(), strict=True)), np.uint64, len(words) - shingle + 1)
 
 
-def fingerprint(text: str | None, shingle: int = 4) -> int:
-    """64 bits: bit i is set if it is in over half of the hashes of the word shingles, repeats included."""
-    hashes = shingle_hashes(text, shingle)
+def majority(hashes: np.ndarray) -> int:
+    """64 bits: bit i is set if it is in over half of the hashes."""
     counts = np.zeros(BITS, np.int64)
     for i in range(0, len(hashes), 65536):
         counts += np.unpackbits(hashes[i : i + 65536].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
     return int(np.packbits(counts * 2 > len(hashes)).view(">u8")[0])
 
 
+def fingerprint(text: str | None, shingle: int = 4) -> int:
+    """The majority bits of the hashes of the word shingles, repeats included."""
+    return majority(shingle_hashes(text, shingle))
+
+
 def fingerprints(docs: DataFrame, shingle: int = 4) -> DataFrame:
     """(doc_id, fp, key): fp as a signed 64-bit integer, key a hash of the text; a null text has no words."""
     ship_package(docs.sparkSession)
@@ -93,25 +97,30 @@ class _Forest:
             a = up[a]
         return a
 
-    def link(self, a: int, b: int) -> None:
+    def link(self, a: int, b: int) -> bool:
+        """Whether the two were apart."""
         a, b = self.find(a), self.find(b)
         if a != b:
             self.up[max(a, b)] = min(a, b)
+        return a != b
 
 
-def trie_links(values: np.ndarray, max_bits: int) -> np.ndarray:
-    """For distinct uint64 values in ascending order: the number of the first value each is linked to, directly or over others.
+def trie_links(values: np.ndarray, max_bits: int) -> tuple[np.ndarray, list[tuple[int, int]]]:
+    """For distinct uint64 values in ascending order: the number of the first value each is linked to, directly or over others, and the pairs that join them.
 
+    Every pair is within ``max_bits``, and there are as many as a forest has edges.
     The trie is implicit: a node is a range of the sorted values, its depth the bits they share.
     """
     n = len(values)
     forest = _Forest(n)
+    joined: list[tuple[int, int]] = []
     whole: dict[tuple[int, int], bool] = {}
 
     def met(a: int, b: int, c: int, d: int, same: bool) -> None:
         near = np.bitwise_count(values[a:b, None] ^ values[None, c:d]) <= max_bits
         for i, j in zip(*np.nonzero(np.triu(near, 1) if same else near), strict=True):
-            forest.link(a + int(i), c + int(j))
+            if forest.link(x := a + int(i), y := c + int(j)):
+                joined.append((x, y))
 
     def one(a: int, b: int) -> bool:
         """All leaves of the node are in one component; once true it stays so."""
@@ -147,7 +156,7 @@ def trie_links(values: np.ndarray, max_bits: int) -> np.ndarray:
         for p, q, i, j, more in ((a, x, y, d, 1), (x, b, c, y, 1), (a, x, c, y, 0), (x, b, y, d, 0)):
             if q > p and j > i and errors + more <= max_bits:
                 stack.append((p, q, i, j, depth + 1, errors + more))
-    return np.fromiter((forest.find(i) for i in range(n)), np.int64, n)
+    return np.fromiter((forest.find(i) for i in range(n)), np.int64, n), joined
 
 
 def _turned(max_bits: int):
@@ -166,9 +175,9 @@ def _second(turn, max_bits: int):
 
 
 def links(nodes: DataFrame, max_bits: int = 4, split_above: int = SPLIT_ABOVE) -> DataFrame:
-    """(a, b): links that join all fingerprints of ``nodes`` (distinct ``fp``) within max_bits, transitively.
+    """(a, b): pairs within max_bits that join all fingerprints of ``nodes`` (distinct ``fp``) which are, transitively.
 
-    a is the first of b's sub-trie.  The number of links is at most that of nodes times turns.
+    A sub-trie gives a forest; the number of pairs is at most that of nodes times turns.
     """
     ship_package(nodes.sparkSession)
     dealt = nodes.select("fp", F.explode(_turned(max_bits)).alias("t")).select("fp", "t.turn", "t.front")
@@ -185,9 +194,8 @@ def links(nodes: DataFrame, max_bits: int = 4, split_above: int = SPLIT_ABOVE) -
             values = np.sort(np.concatenate(held).view(np.uint64))
             if len(values) < 2:
                 return values[:0], values[:0]
-            root = trie_links(values, max_bits)
-            other = np.nonzero(root != np.arange(len(values)))[0]
-            return values[root[other]], values[other]
+            pairs = np.array(trie_links(values, max_bits)[1], np.int64).reshape(-1, 2)
+            return values[pairs[:, 0]], values[pairs[:, 1]]
 
         def flushed(found: list) -> pa.RecordBatch:
             a, b = (np.concatenate([f[i] for f in found]).view(np.int64) for i in (0, 1))

@@ -165,6 +165,25 @@ def test_bpe_long_pieces(reference, text):
     assert np.frombuffer(bpe.codec(path, queries.pattern()).encode_bytes([text])[0], "<u4").tolist() == own.encode_ordinary(text)
 
 
+def test_bpe_many_long_words_and_long_texts(reference):
+    """Within the codec's 256 MB: many distinct long words, pieces on both sides of the walk's end, and a text of 14 million characters."""
+    path, own = reference
+    c = bpe.codec(path, queries.pattern())
+    draw = random.Random(8)
+    words = " ".join("".join(draw.choices("etaoinshrdlu", k=120)) for _ in range(6000))
+    edge = " ".join("".join(draw.choices("etaoin", k=n)) for n in (127, 129, 700, 2046, 2047, 2049, 4000))
+    for text in (words, edge):
+        ids = c.encode_bytes([text])[0]
+        assert np.frombuffer(ids, "<u4").tolist() == own.encode_ordinary(text)
+        assert c.decode_many([ids, b"", ids]) == [text.encode(), b"", text.encode()]
+    long = " ".join(f"w{i % 9973} x" for i in range(1_900_000))
+    ids = c.encode_bytes([long])[0]
+    assert len(long) > 14_000_000 and np.frombuffer(ids, "<u4").tolist() == own.encode_ordinary(long)
+    assert c.decode_many([ids])[0] == long.encode()
+    with pytest.raises(ValueError):
+        c.decode_many([np.array([5, 65000], "<u4").tobytes()])
+
+
 def test_bpe_frames(spark, odd, reference):
     path, own = reference
     enc = bpe.encode(odd, path, queries.pattern())
@@ -327,10 +346,11 @@ def test_trie_links(made, bits):
     values = sorted({seeds[s] ^ sum({1 << b for b in flips}) for s, flips in made})
     old, simhash.DENSE = simhash.DENSE, 2  # so that small inputs are walked to the leaves
     try:
-        got = simhash.trie_links(np.array(values, np.uint64), bits).tolist()
+        got, pairs = simhash.trie_links(np.array(values, np.uint64), bits)
     finally:
         simhash.DENSE = old
-    assert got == brute_components(values, bits)
+    assert got.tolist() == brute_components(values, bits)
+    assert len(pairs) == len(values) - len(set(got.tolist())) and all((values[a] ^ values[b]).bit_count() <= bits for a, b in pairs)
 
 
 @pytest.mark.parametrize("split_above", [50_000, 3])

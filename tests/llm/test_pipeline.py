@@ -2,10 +2,11 @@
 
 import re
 
+import numpy as np
 import pytest
 
 import corpus_pipeline
-from mentionweave.llm import simhash
+from mentionweave.llm import neardup
 
 
 @pytest.fixture(scope="module")
@@ -35,12 +36,25 @@ def test_toxic_go_and_clean_stay(spark, sf, stages):
     assert sum(good) / len(good) > 0.95 and sum(toxic) <= 0.2 * len(toxic)
 
 
+def shingles(text):
+    w = re.findall(r"[^\x20\x09-\x0D]+", (text or "").translate({i: i + 32 for i in range(65, 91)}))
+    return {tuple(w[i : i + 5]) for i in range(max(len(w) - 4, 1))} if w else set()
+
+
+def firsts(rows):
+    """Smallest number of each group linked at a likeness of 0.8, by all pairs."""
+    sets, up = [shingles(t) for t in rows], list(range(len(rows)))
+    for b, y in enumerate(sets):
+        for a, x in enumerate(sets[:b]):
+            if x == y or len(x & y) >= 0.8 * len(x | y):
+                up = [min(up[a], up[b]) if u in (up[a], up[b]) else u for u in up]
+    return up
+
+
 def test_one_of_each_group(stages):
-    before, after = stages[2], {r["doc_id"] for r in stages[3]}
-    fps = {r["doc_id"]: simhash.fingerprint(r["text"]) for r in before}
-    left = [fps[d] for d in after]
-    assert all((a ^ b).bit_count() > 4 for i, a in enumerate(left) for b in left[:i])
-    assert all(any((fps[d] ^ fps[k]).bit_count() <= 64 and k <= d for k in after) for d in fps)
+    before = sorted(stages[2], key=lambda r: r["doc_id"])
+    up = firsts([r["text"] for r in before])
+    assert {r["doc_id"] for r in stages[3]} == {before[i]["doc_id"] for i in set(up)}
 
 
 def test_no_benchmark_window_left(spark, sf, stages):
@@ -60,7 +74,7 @@ def test_tokens(stages):
     assert {r["doc_id"]: r["decoded_sha256"] for r in stages[5]} == want
 
 
-def test_edited_copies_go(spark):
+def test_edited_copies_go(spark, monkeypatch):
     """Near copies over many bits of SimHash: of each group linked at a 5-word likeness of 0.8 the first stays."""
     import random
 
@@ -75,12 +89,47 @@ def test_edited_copies_go(spark):
                 copy[draw.randrange(len(copy))] = f"w{draw.randrange(5000)}"
             texts.append(copy)
     texts += [["Same", "words"], ["same", "WORDS"], [], []]
-    sets = [{tuple(w.lower() for w in t[i : i + 5]) for i in range(max(len(t) - 4, 1))} if t else set() for t in texts]
-    up = list(range(len(texts)))
-    for b, y in enumerate(sets):
-        for a, x in enumerate(sets[:b]):
-            if x == y or len(x & y) >= 0.8 * len(x | y):
-                up = [min(up[a], up[b]) if u in (up[a], up[b]) else u for u in up]
+    up = firsts([" ".join(t) for t in texts])
     docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id bigint, text string")
-    kept = {r["doc_id"] for r in corpus_pipeline.near_duplicate_stage(spark, docs, "").collect()}
-    assert kept == set(up) and len(kept) < len(texts) - 10
+    for cell in (neardup.CELL, 3):
+        monkeypatch.setattr(neardup, "CELL", cell)
+        kept = {r["doc_id"] for r in corpus_pipeline.near_duplicate_stage(spark, docs, "").collect()}
+        assert kept == set(up) and len(kept) < len(texts) - 10
+
+
+def test_sketch_never_exceeds_difference():
+    draw = np.random.default_rng(3)
+    for n, m, shared in ((3, 900, 2), (200, 210, 190), (40, 1, 0), (0, 5, 0)):
+        pool = draw.integers(0, 1 << 63, n + m, dtype=np.uint64)
+        a, b = np.unique(pool[:n]), np.unique(pool[n - shared : n + m - shared])
+        x, y = neardup.sketch_bits(a), neardup.sketch_bits(b)
+        while len(x) != len(y):
+            x, y = (x, y) if len(x) > len(y) else (y, x)
+            half = len(x) // 2
+            x = bytes(p ^ q for p, q in zip(x[:half], x[half:], strict=True))
+        differ = (int.from_bytes(x, "little") ^ int.from_bytes(y, "little")).bit_count()
+        assert differ <= len(np.setxor1d(a, b))
+
+
+def odd_documents(spark):
+    """Nulls in every column, empty and long texts, repeated rows, a clashing column."""
+    long = " ".join(f"w{i % 977}x{i % 13}" for i in range(30_000))
+    rows = [(1, None), (2, ""), (3, " \n"), (4, "One"), (5, long), (6, "same text here"), (7, "same text here"), (7, "same text here"), (None, "a text without an id"), (None, None), (8, "Ünïcode ẞ \U0001f600 und")]
+    made = [(i, t, "en" if t else None, None if i == 4 else "s", None if t is None else len(t), "x", 1) for i, t in rows]
+    return spark.createDataFrame(made, "doc_id bigint, text string, lang string, source string, n_chars bigint, fp string, ids int")
+
+
+def test_stages_on_odd_documents(spark, sf):
+    odd = odd_documents(spark)
+    for k, (name, stage) in enumerate(corpus_pipeline.STAGES):
+        for docs in (odd, odd.limit(0)):
+            out = stage(spark, docs, sf)
+            rows = out.collect()
+            assert len(rows) <= docs.count(), name
+            if k < len(corpus_pipeline.STAGES) - 1:
+                assert out.columns == docs.columns, name
+    near = sorted(str(r["doc_id"]) for r in corpus_pipeline.near_duplicate_stage(spark, odd, sf).collect())
+    assert near == ["1", "4", "5", "6", "8", "None"]
+    assert corpus_pipeline.decontamination_stage(spark, odd, sf).count() == odd.count()
+    assert corpus_pipeline.token_stage(spark, odd, sf).count() == odd.count()
+    assert {r["doc_id"] for r in corpus_pipeline.language_stage(spark, odd, sf).collect()} & {1, 2, 3} == set()
