@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_package
+from .common import position_of, ship_package
 
 LONG_PIECE = 2048
 #: Sum of squares of the bytes of a query's pieces: twice the rows that its rounds hold at most, 16 bytes each.
@@ -239,7 +239,7 @@ def encode(docs: DataFrame, path: str, pattern: str, text_col: str = "text", out
     ship_package(docs.sparkSession)
     base = docs.drop(out_col)
     schema = base.withColumn(out_col, F.lit(None).cast("array<int>")).schema
-    at = base.columns.index(text_col)
+    at = position_of(base, text_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import numpy as np
@@ -259,7 +259,7 @@ def decode(rows: DataFrame, path: str, pattern: str, ids_col: str = "ids", out_c
     ship_package(rows.sparkSession)
     base = rows.drop(out_col)
     schema = base.withColumn(out_col, F.lit(None).cast("binary")).schema
-    at = base.columns.index(ids_col)
+    at = position_of(base, ids_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import numpy as np

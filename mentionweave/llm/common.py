@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -38,11 +39,13 @@ def ship_package(spark: SparkSession) -> None:
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share: ``spark.checkpoint.dir`` of the session.
 
-    Only where that is unset, as in tests on one machine, a temporary folder is set.
+    Only where that is unset and there is but one machine and process, as in tests, a temporary folder is set; on a cluster that is an error.
     """
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
         configured = spark.conf.get("spark.checkpoint.dir", None)
+        if not configured and not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         sc.setCheckpointDir(configured or tempfile.mkdtemp(prefix="mentionweave-ckpt-"))
     return sc.getCheckpointDir()
 
@@ -82,3 +85,10 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
 def columns_of(df: DataFrame) -> list:
     """All columns by quoted name."""
     return [F.col(f"`{c}`") for c in df.columns]
+
+
+def position_of(df: DataFrame, name: str) -> int:
+    """Number of the column that Spark finds by ``name``: of that name, or else of that name in another case."""
+    if name in df.columns:
+        return df.columns.index(name)
+    return [c.lower() for c in df.columns].index(name.lower())
