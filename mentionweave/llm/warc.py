@@ -1,12 +1,14 @@
 """WARC archives: writing with payload revisits, and a sequential verifying reader.
 
 Each record is one gzip member, so that a reader can start at any of them.  The reader inflates a stream
-chunk by chunk, frames records by Content-Length and checks block and payload
-digests; it holds one record and one chunk.
+chunk by chunk, frames records by Content-Length and checks block and payload digests.
 
-Files go through Spark's own writers and readers, into any store that Spark reaches,
-and under its commit protocol: the text writer puts each record's bytes down as they are,
-and its separator between rows is an empty gzip member, which readers skip.
+Files are written by Spark's text writer, into any store that Spark reaches and under its commit protocol: a task gathers
+members up to ``FILE_BYTES`` and gives them as one row, which is one file.  The writer ends a row with its separator, which is an
+empty gzip member: one at the end of each file, as a mark that it is whole.
+
+Files of up to ``WHOLE_BYTES`` are read as Spark's binary files, a task holding the file it is at, and cut in chunks; larger ones, as foreign archives
+often are, are streamed by pyarrow's file systems, a task holding one chunk and one record.
 """
 
 from __future__ import annotations
@@ -24,8 +26,10 @@ from pyspark.sql import functions as F
 from .common import shared_dir, ship_package
 
 CHUNK = 1 << 16
-#: Records of one file at most.
-RECORDS_PER_FILE = 4000
+#: Bytes of a file from which a new one is begun.
+FILE_BYTES = 32 << 20
+#: Bytes of the largest file that is read in one piece.
+WHOLE_BYTES = 256 << 20
 #: An empty gzip member without a time.
 EMPTY_MEMBER = bytes.fromhex("1f8b08000000000000ff0300000000000000 0000")
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
@@ -132,12 +136,12 @@ def with_revisits(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
     """``pages`` (page_id, url, html) with refers_to.
 
     Of equal payloads of at least ``min_bytes`` bytes, the smallest page_id is the
-    response; rows of that id and payload are all responses.  Only ids and digests are
+    response; rows of that id and payload are all responses.  Payloads are equal if their SHA-256 is.  Only ids and digests are
     grouped; counts are summed before the shuffle, so a payload of a third of all rows
     is one row of each task.
     """
     base = pages.select(F.col("page_id").cast("bigint"), "url", F.coalesce("html", F.lit("")).alias("html"))
-    keyed = base.withColumn("sha", F.sha1("html"))
+    keyed = base.withColumn("sha", F.sha2("html", 256))
     keys = keyed.where(F.octet_length("html") >= min_bytes).select("page_id", "sha")
     first = keys.groupBy("sha").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("sha", "first")
     back = keys.join(first, "sha").where("page_id != first OR page_id IS NULL").select("page_id", "sha", F.col("first").alias("refers_to")).distinct()
@@ -145,52 +149,74 @@ def with_revisits(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
     return near.select("p.page_id", "p.url", "p.html", "b.refers_to")
 
 
-def write_archives(pages: DataFrame, path: str, min_bytes: int = 0, date: str = "2024-01-01T00:00:00Z") -> None:
-    """One record per row of ``pages``, in files under ``path``; null html is an empty payload."""
+def write_archives(pages: DataFrame, path: str, min_bytes: int = 0, date: str = "2024-01-01T00:00:00Z", file_bytes: int = FILE_BYTES) -> None:
+    """One record per row of ``pages``, in files of about ``file_bytes`` under ``path``; null html is an empty payload."""
     ship_package(pages.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out: list[bytes] = []
+        size = 0
+        file = lambda: pa.RecordBatch.from_arrays([pa.array([b"".join(out)], pa.binary())], names=["members"])
         for batch in batches:
-            out: list[bytes] = []
-            size = 0
             for page_id, url, html, refers_to in zip(*(batch.column(i) for i in range(4)), strict=True):
                 out.append(record(page_id.as_py(), url.as_py(), (html.as_py() or "").encode("utf-8", "surrogatepass"), refers_to.as_py(), date))
                 size += len(out[-1])
-                if size > 8_000_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["member"])
+                if size >= file_bytes:
+                    yield file()
                     out, size = [], 0
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["member"])
+        if out:
+            yield file()
+
+    files = with_revisits(pages, min_bytes).mapInArrow(run, "members binary")
+    files.select(F.col("members").cast("string").alias("value")).write.option("encoding", "ISO-8859-1").option("lineSep", EMPTY_MEMBER.decode("latin-1")).option("maxRecordsPerFile", 1).text(path)
+
 
-    members = with_revisits(pages, min_bytes).mapInArrow(run, "member binary")
-    members.select(F.col("member").cast("string").alias("value")).write.option("encoding", "ISO-8859-1").option("lineSep", EMPTY_MEMBER.decode("latin-1")).option("maxRecordsPerFile", RECORDS_PER_FILE).text(path)
+def streamed(uri: str, step: int = 1 << 20) -> Iterator[bytes]:
+    """A file in chunks, from any store that pyarrow reaches."""
+    from pyarrow import fs
 
+    store, path = fs.FileSystem.from_uri(uri.replace("file:///", "/", 1) if uri.startswith("file:///") else uri.removeprefix("file:"))
+    with store.open_input_stream(path, compression=None) as f:
+        while chunk := f.read(step):
+            yield chunk
 
-def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> DataFrame:
-    """All records under ``path`` with the columns of ``SCHEMA``; without ``payloads`` they are checked but not returned."""
+
+def read_archives(spark: SparkSession, path: str, payloads: bool = True, whole_bytes: int = WHOLE_BYTES) -> DataFrame:
+    """All records under ``path`` with the columns of ``SCHEMA``; without ``payloads`` they are checked but not returned.
+
+    An archive that ends inside a record or whose framing doesn't hold is an error; a record whose digests don't match has verified false.
+    """
     ship_package(spark)
     names = ["page_id", "url", "record_type", "refers_to", "payload_bytes", "payload_digest", "payload", "verified"]
     types = [pa.int64(), pa.string(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.binary(), pa.bool_()]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def packed(rows: list[tuple]) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(types)], names=names)
+    def rows_of(chunks: Iterable[bytes]) -> Iterator[pa.RecordBatch]:
+        packed = lambda: pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(types)], names=names)
+        rows, size = [], 0
+        for header, block in read_records(chunks):
+            row = parse(header, block)
+            rows.append(row if payloads else (*row[:6], None, row[7]))
+            size += len(block) if payloads else 64
+            if size > 8_000_000:
+                yield packed()
+                rows, size = [], 0
+        if rows:
+            yield packed()
 
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for file in batch.column(0):
                 view = memoryview(file.as_buffer())
-                rows, size = [], 0
-                for header, block in read_records(bytes(view[i : i + CHUNK]) for i in range(0, len(view), CHUNK)):
-                    row = parse(header, block)
-                    rows.append(row if payloads else (*row[:6], None, row[7]))
-                    size += len(block) if payloads else 64
-                    if size > 8_000_000:
-                        yield packed(rows)
-                        rows, size = [], 0
-                if rows:
-                    yield packed(rows)
-
-    return spark.read.format("binaryFile").load(path).select("content").mapInArrow(run, SCHEMA)
+                yield from rows_of(bytes(view[i : i + CHUNK]) for i in range(0, len(view), CHUNK))
+
+    def large(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for uri in batch.column(0).to_pylist():
+                yield from rows_of(streamed(uri))
+
+    files = spark.read.format("binaryFile").load(path)
+    small = files.where(F.col("length") <= whole_bytes).select("content").mapInArrow(whole, SCHEMA)
+    return small.unionByName(files.where(F.col("length") > whole_bytes).select("path").mapInArrow(large, SCHEMA))
 
 
 def archived(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
