@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_package
+from .common import position_of, ship_package
 
 POSITIONS = 1 << 20
 HASHES = 4
@@ -26,19 +26,27 @@ GRAMS = (3, 4)
 SAMPLE_DOCS = 3000
 #: An n-gram belongs to a language if this share of its sampled documents, and two of them, have it.
 MIN_SHARE = 0.004
-#: Languages at most (bits of a mask).
-MAX_LANGUAGES = 64
+#: Bits of a word of a mask; a filter has as many words a position as its languages take, 8 MB each.
+WORD = 64
+#: Languages from which a column of languages is taken for something else: an error.
+MAX_LANGUAGES = 4096
 UNKNOWN = "und"
-#: Words whose counts a worker keeps; then it starts anew.
-MAX_KEPT = 300_000
+#: Counts of words that a worker keeps, in numbers; then it starts anew.
+MAX_KEPT = 3_000_000
+#: Letters, and with them signs for numbers such as one half; ``words_of`` cuts those out.
 LETTERS = re.compile(r"[^\W\d_]+")
 
 
+def words_of(runs: list[str]) -> list[list[str]]:
+    """The words of letters alone in each run."""
+    return [[r] if r.isalpha() else "".join(c if c.isalpha() else " " for c in r).split() for r in runs]
+
+
 def gram_hashes(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all n-grams of the lower-cased words with a mark at both ends, and how many each word has."""
     marked = [f"\x02{w}\x03" for w in words]
     points = np.frombuffer("".join(marked).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
-    lengths = np.array([len(m) for m in marked])
+    lengths = np.array([len(m) for m in marked], np.int64)
     number = np.repeat(np.arange(len(words)), lengths)
     left = np.repeat(np.cumsum(lengths), lengths) - np.arange(len(points))
     found, of = [], []
@@ -70,24 +78,28 @@ def positions(h: np.ndarray) -> np.ndarray:
 class LanguageFilter:
     languages: list[str]
     masks: np.ndarray
+    """A row of ``POSITIONS`` words for each 64 languages."""
 
     def __post_init__(self) -> None:
-        bits = np.array([((self.masks >> np.uint64(i)) & np.uint64(1)).mean() for i in range(len(self.languages))])
+        bits = np.array([((self.masks[i // WORD] >> np.uint64(i % WORD)) & np.uint64(1)).mean() for i in range(len(self.languages))])
         self.false_rate = bits**HASHES
 
     def containing(self, h: np.ndarray) -> np.ndarray:
-        """Mask of the languages of each n-gram."""
-        return np.bitwise_and.reduce(self.masks[positions(h)], axis=0)
-
-    def word_counts(self, words: list[str]) -> np.ndarray:
-        """Per word: its number of n-grams, then of those each language contains."""
-        h, n = gram_hashes(words)
-        found = self.containing(h) if len(h) else np.zeros(0, np.uint64)
-        of = np.repeat(np.arange(len(words)), n)
-        out = np.zeros((len(words), 1 + len(self.languages)), np.int32)
+        """Masks of the languages of each n-gram, a row for each 64 languages."""
+        at = positions(h)
+        return np.stack([np.bitwise_and.reduce(word[at], axis=0) for word in self.masks])
+
+    def word_counts(self, runs: list[str]) -> np.ndarray:
+        """Per run of letters: its number of n-grams, then of those each language contains."""
+        each = words_of(runs)
+        h, n = gram_hashes([w for words in each for w in words])
+        n = np.bincount(np.repeat(np.arange(len(runs)), [len(words) for words in each]), weights=n, minlength=len(runs)).astype(np.int64)
+        found = self.containing(h) if len(h) else np.zeros((len(self.masks), 0), np.uint64)
+        of = np.repeat(np.arange(len(runs)), n)
+        out = np.zeros((len(runs), 1 + len(self.languages)), np.int32)
         out[:, 0] = n
         for i in range(len(self.languages)):
-            out[:, 1 + i] = np.bincount(of, weights=((found >> np.uint64(i)) & np.uint64(1)).astype(float), minlength=len(words))
+            out[:, 1 + i] = np.bincount(of, weights=((found[i // WORD] >> np.uint64(i % WORD)) & np.uint64(1)).astype(float), minlength=len(runs))
         return out
 
     def decide(self, sums: np.ndarray) -> tuple[str, float]:
@@ -111,7 +123,7 @@ def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS) -> LanguageFilter:
     """Learn from rows with text and lang whose crc32(doc_id) mod 4 is not 2.
 
     The sample has about ``sample_docs`` documents a language.  To the driver come one row per
-    language and at most ``POSITIONS`` masks.
+    language and at most ``POSITIONS`` masks for each 64 languages.  More than ``MAX_LANGUAGES`` languages are an error.
     """
     spark = docs.sparkSession
     ship_package(spark)
@@ -120,7 +132,7 @@ def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS) -> LanguageFilter:
     if len(counted) > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} languages")
     if not counted:
-        return LanguageFilter([], np.zeros(POSITIONS, np.uint64))
+        return LanguageFilter([], np.zeros((1, POSITIONS), np.uint64))
     languages = [name for name, _ in counted]
     number = spark.createDataFrame([(name, i, min(1.0, sample_docs / n), min(n, sample_docs)) for i, (name, n) in enumerate(counted)], "lang string, number int, share double, docs long")
     draw = F.pmod(F.xxhash64("doc_id", F.lit(17)), F.lit(1 << 30)) / float(1 << 30)
@@ -130,7 +142,7 @@ def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS) -> LanguageFilter:
         for batch in batches:
             sums: dict[int, list[np.ndarray]] = {}
             for number_, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                words = list({w for w in LETTERS.findall(text.as_py().lower())})
+                words = list({w for part in words_of(LETTERS.findall(text.as_py().lower())) for w in part})
                 sums.setdefault(number_, []).append(np.unique(gram_hashes(words)[0]) if words else np.zeros(0, np.uint64))
             for number_, each in sums.items():
                 h, n = np.unique(np.concatenate(each), return_counts=True)
@@ -143,13 +155,14 @@ def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS) -> LanguageFilter:
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at = positions(batch.column(0).to_numpy().view(np.uint64))
-            masks = np.tile(np.uint64(1) << batch.column(1).to_numpy().astype(np.uint64), HASHES)
+            number_ = batch.column(1).to_numpy()
+            at = positions(batch.column(0).to_numpy().view(np.uint64)) + POSITIONS * (number_ // WORD)
+            masks = np.tile(np.uint64(1) << (number_ % WORD).astype(np.uint64), HASHES)
             yield pa.RecordBatch.from_arrays([pa.array(at.reshape(-1)), pa.array(masks.view(np.int64))], names=["at", "mask"])
 
     slices = kept.select("h", "number").mapInArrow(spread, "at bigint, mask bigint").groupBy("at").agg(F.bit_or("mask").alias("mask")).toPandas()
-    masks = np.zeros(POSITIONS, np.uint64)
-    masks[slices["at"].to_numpy(np.int64)] = slices["mask"].to_numpy(np.int64).view(np.uint64)
+    masks = np.zeros((-(-len(languages) // WORD), POSITIONS), np.uint64)
+    masks.reshape(-1)[slices["at"].to_numpy(np.int64)] = slices["mask"].to_numpy(np.int64).view(np.uint64)
     return LanguageFilter(languages, masks)
 
 
@@ -164,7 +177,7 @@ class _Words(dict):
         if not words:
             return np.zeros(self.table.shape[1], np.int64)
         if new := [w for w in set(words) if w not in self]:
-            if len(self) + len(new) > MAX_KEPT:
+            if (len(self) + len(new)) * self.table.shape[1] > MAX_KEPT:
                 self.clear()
                 new = list(set(words))
             low = len(self)
@@ -206,7 +219,7 @@ def keep_identified(docs: DataFrame, min_score: float = 0.5, sample_docs: int =
     model = fit(docs, sample_docs)
     ship_package(spark)
     shared = spark.sparkContext.broadcast((model.languages, model.masks))
-    at = docs.columns.index("text")
+    at = position_of(docs, "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = LanguageFilter(*shared.value)
