@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_package
+from .common import position_of, ship_package, written
 
 #: Hashed features: runs of characters in the lower part, shapes in the upper.
 DIMS = 1 << 18
@@ -37,6 +37,8 @@ EXTRA = 24
 MAX_RATED = 8_000
 #: Features seen in fewer rated documents than this keep the weight zero.
 MIN_DOCS = 4
+#: Features of rated documents, in all, that are learned from at most, about; beyond, a share of the documents is taken.
+MAX_CELLS = 12_000_000
 ROUNDS = 150
 RIDGE = 1e-3
 MAX_KEPT = 300_000
@@ -160,9 +162,10 @@ def rated(labels: DataFrame) -> DataFrame:
 
 
 def fit(docs: DataFrame, labels: DataFrame, max_rated: int = MAX_RATED) -> OrdinalModel | None:
-    """Learn from about ``max_rated`` rated documents; None without ratings of two grades.
+    """Learn from about ``max_rated`` rated documents of ``MAX_CELLS`` features together; None without ratings of two grades.
 
-    The sample's hashed features come to the driver; the sample, and so its broadcast ids, is bounded.
+    The sample's features are written and counted where they are; those of ``MIN_DOCS`` documents or more come to the driver.  So
+    the sample, its broadcast ids and what the driver holds are bounded in rows and bytes, however long the texts are.
     """
     spark = docs.sparkSession
     ship_package(spark)
@@ -180,19 +183,35 @@ def fit(docs: DataFrame, labels: DataFrame, max_rated: int = MAX_RATED) -> Ordin
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x[0] for x in made], pa.list_(pa.int32())), pa.array([x[1] for x in made], pa.list_(pa.float32()))], names=["grade", "cols", "vals"])
 
     pairs = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("grade", "text")
-    data = pairs.mapInArrow(run, "grade int, cols array<int>, vals array<float>").toArrow()
-    if data.num_rows == 0:
+    made = written(pairs.mapInArrow(run, "grade int, cols array<int>, vals array<float>"), "features")
+    held = made.agg(F.count("*").alias("n"), F.count_distinct("grade").alias("grades"), F.sum(F.size("cols")).alias("cells")).first()
+    if held["grades"] < 2:
         return None
+    if held["cells"] > MAX_CELLS:
+        made = written(made.where(F.pmod(F.xxhash64("grade", "cols"), F.lit(1 << 30)) < int((1 << 30) * MAX_CELLS / held["cells"])), "features")
+    least = MIN_DOCS if held["n"] >= 200 else 1
+    common = made.select(F.explode("cols").alias("c")).groupBy("c").agg(F.count("*").alias("n")).where(F.col("n") >= least).select("c").toArrow().column("c").to_numpy()  # at most one row a feature
+    mask = np.zeros(DIMS + SHAPES + EXTRA, bool)
+    mask[common] = True
+    shared = spark.sparkContext.broadcast(np.packbits(mask))
+
+    def thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keep_ = np.unpackbits(shared.value).astype(bool)
+        for batch in batches:
+            cols, vals = (batch.column(i).flatten().to_numpy() for i in (1, 2))
+            keep = keep_[cols]
+            ends = np.concatenate(([0], np.cumsum(keep)))[batch.column(1).offsets.to_numpy() - batch.column(1).offsets[0].as_py()].astype(np.int32)
+            lists = [pa.ListArray.from_arrays(pa.array(ends), pa.array(x[keep])) for x in (cols, vals)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *lists], names=["grade", "cols", "vals"])
+
+    data = made.mapInArrow(thin, "grade int, cols array<int>, vals array<float>").toArrow()
     grades = data.column(0).to_numpy().astype(np.int64)
     if len(np.unique(grades)) < 2:
         return None
     lists = data.column(1).combine_chunks()
     cols, values = lists.flatten().to_numpy(), data.column(2).combine_chunks().flatten().to_numpy()
     rows = np.repeat(np.arange(len(grades), dtype=np.int32), np.diff(lists.offsets.to_numpy()))
-    common = np.bincount(cols, minlength=DIMS + SHAPES + EXTRA) >= (MIN_DOCS if len(grades) >= 200 else 1)
-    keep = common[cols]
-    rows, cols, values = rows[keep], cols[keep], values[keep]
-    del data, lists, keep
+    del data, lists
     return fit_arrays(rows, cols, values, grades, GRADES)
 
 
@@ -241,7 +260,7 @@ def select_good(docs: DataFrame, model: OrdinalModel | None, min_tail: float = M
     spark = docs.sparkSession
     ship_package(spark)
     shared = spark.sparkContext.broadcast((model.weights, model.thresholds))
-    at = docs.columns.index("text")
+    at = position_of(docs, "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         score = _scorer(OrdinalModel(*shared.value))
