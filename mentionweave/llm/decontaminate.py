@@ -18,8 +18,10 @@ from .common import ascii_lower, columns_of, fresh
 
 #: Words before lower-casing A-Z: all but ASCII characters other than digits and letters.
 WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
-#: Windows that are broadcast at most (of about 100 bytes each); with more, both joins are shuffled.
-MAX_BROADCAST_WINDOWS = 1_000_000
+#: Bytes of windows with their items, and of their blocks, that are broadcast at most; a larger side is joined by a shuffle.
+MAX_BROADCAST = 200_000_000
+#: Bytes of a row of a broadcast table besides its text.
+ROW = 64
 
 
 def words_of(text: Column) -> Column:
@@ -68,11 +70,14 @@ def window_hits(docs: DataFrame, benchmark: DataFrame, n: int = 10, id_col: str
     """
     windows = benchmark_windows(benchmark, n).cache()
     try:
-        counted = windows.groupBy("width").count().collect()  # at most n rows
+        sizes = F.sum(F.octet_length("window") + 16 * F.size("items") + ROW)
+        counted = windows.groupBy("width").agg(F.count("*").alias("n"), sizes.alias("bytes")).collect()  # at most n rows
     finally:
         windows.unpersist()
-    total, widths = sum(r["count"] for r in counted), sorted(r["width"] for r in counted)
-    hint = F.broadcast if total <= MAX_BROADCAST_WINDOWS else lambda x: x
+    widths = sorted(r["width"] for r in counted)
+    within = lambda size: F.broadcast if size <= MAX_BROADCAST else lambda x: x
+    hint = within(sum(r["bytes"] for r in counted))
+    block_hint = within(sum(r["n"] * (r["width"] + 1 - _block(r["width"])[0]) * ROW for r in counted))
     sentinel = F.struct(F.lit(0).alias("width"), F.lit(0).alias("at"), F.lit(None).cast("bigint").alias("key"))
     parts, blocks = [F.array(sentinel)], None
     for width in widths:
@@ -89,7 +94,7 @@ def window_hits(docs: DataFrame, benchmark: DataFrame, n: int = 10, id_col: str
     if blocks is None:
         return texts.groupBy("__id", "__h").agg(F.max("n_words").alias("n_words"), F.count("*").alias("copies")).withColumns({"hits": F.array().cast("array<struct<start:int,width:int>>"), "items": F.array().cast("array<bigint>")})
     looked = texts.withColumn("x", F.explode(F.concat(*parts)))
-    found = looked.join(hint(blocks.distinct()), (F.col("x.width") == F.col("b_width")) & (F.col("x.key") == F.col("b_key")), "left").where("x.width = 0 OR b_key IS NOT NULL")
+    found = looked.join(block_hint(blocks.distinct()), (F.col("x.width") == F.col("b_width")) & (F.col("x.key") == F.col("b_key")), "left").where("x.width = 0 OR b_key IS NOT NULL")
     # of a found block: the windows whose first block it is, within the text
     around, first = [], F.col("x.at")
     for width in widths:
