@@ -12,6 +12,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window, WindowSpec
 from pyspark.sql import functions as F
 
+from .common import columns_of, fresh
+
 K = 4
 SIZE = None
 
@@ -131,16 +133,19 @@ def dealt_with_next(docs: DataFrame, columns: list[str], order: str = "doc_id")
     none = F.array().cast("array<struct<range:int,late:int>>")
     place = lambda r, late: F.array(F.struct(r.cast("int").alias("range"), F.lit(late).alias("late")))
     starts = F.col(order).isin(ends) if ends else F.lit(False)
-    dealt = docs.withColumn("__r", number).withColumn(
-        "__p",
+    r, p = fresh(docs, "__r", "__p")
+    if clash := {"__range", "__late", "__tie"} & {c.lower() for c in docs.columns}:
+        raise ValueError(f"columns {sorted(clash)} are made here")
+    dealt = docs.withColumn(r, number).withColumn(
+        p,
         F.explode(F.concat(
-            place(F.col("__r"), 0),
-            F.when(starts & (F.col("__r") > 0), place(F.col("__r") - 1, 1)).otherwise(none),
+            place(F.col(r), 0),
+            F.when(starts & (F.col(r) > 0), place(F.col(r) - 1, 1)).otherwise(none),
             F.when(F.col(order).eqNullSafe(F.lit(first)), place(F.lit(max(len(ends) - 1, 0)), 2)).otherwise(none),
         )),
     )
     tie = F.xxhash64(*[F.col(f"`{c}`") for c in columns])
-    dealt = dealt.select(*[F.col(f"`{c}`") for c in docs.columns], F.col("__p.range").alias("__range"), F.col("__p.late").alias("__late"), tie.alias("__tie"))
+    dealt = dealt.select(*columns_of(docs), F.col(f"{p}.range").alias("__range"), F.col(f"{p}.late").alias("__late"), tie.alias("__tie"))
     return dealt, Window.partitionBy("__range").orderBy("__late", F.col(order).asc_nulls_first(), "__tie"), n
 
 
