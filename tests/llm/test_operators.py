@@ -78,6 +78,15 @@ def test_contamination_empty(spark, odd):
     assert decontaminate.contamination(odd.limit(0), spark.createDataFrame([(1, "a b")], "item_id bigint, text string")).count() == 0
 
 
+def test_contamination_shuffled(spark, monkeypatch):
+    """Both ways round of the broadcast bound give the same."""
+    docs = docs_of(spark, [(i, " ".join(f"w{(i * j) % 7}" for j in range(30))) for i in range(40)])
+    bench = spark.createDataFrame([(i, " ".join(f"w{(i * j) % 7}" for j in range(12))) for i in range(3, 9)], "item_id bigint, text string")
+    first = sorted(map(tuple, decontaminate.contamination(docs, bench).collect()))
+    monkeypatch.setattr(decontaminate, "MAX_BROADCAST", 0)
+    assert sorted(map(tuple, decontaminate.contamination(docs, bench).collect())) == first and any(r[5] for r in first)
+
+
 def test_decontaminate_modes(spark, odd):
     passage = "p1 p2 p3 p4 p5 p6 p7 p8 p9 p10 p11"
     docs = docs_of(spark, [(1, f"Before, {passage.upper()}! after."), (2, "clean. text"), (3, None), (2, "clean. text")])
@@ -115,6 +124,23 @@ def test_warc_limit_and_payloads(spark, tmp_path):
     assert [rows[i]["record_type"] for i in (1, 2, 3, 4)] == ["response", "response", "response", "revisit"]
     assert bytes(rows[3]["payload"]) == b"abc" and rows[4]["payload"] is None and all(r["verified"] for r in rows.values()) and rows[2]["url"] == "w"
     files = [p for p in (tmp_path / "w").iterdir() if p.name.startswith("part")]
+    members = []
+    for p in files:
+        data = p.read_bytes()
+        while data:
+            unpack = zlib.decompressobj(31)
+            members.append(unpack.decompress(data))
+            data = unpack.unused_data
+            assert unpack.eof
+    full = [m for m in members if m]
+    assert len(full) == 4 and all(m.startswith(b"WARC/1.1\r\n") and m.count(b"WARC/1.1\r\n") == 1 for m in full) and len(members) - len(full) <= len(files)
+    # a bound of bytes on files, and files streamed instead of read whole
+    many = spark.range(300).select(F.col("id").alias("page_id"), F.lit("u").alias("url"), F.sha2(F.col("id").cast("string"), 512).alias("html")).coalesce(1)
+    warc.write_archives(many, str(tmp_path / "m"), file_bytes=20_000)
+    sizes = [p.stat().st_size for p in (tmp_path / "m").iterdir() if p.name.startswith("part")]
+    assert len(sizes) > 3 and max(sizes) < 22_000
+    as_read = [sorted(map(tuple, warc.read_archives(spark, str(tmp_path / "m"), whole_bytes=n).collect())) for n in (warc.WHOLE_BYTES, 15_000, 0)]
+    assert len(as_read[0]) == 300 and as_read[0] == as_read[1] == as_read[2] and all(r[7] for r in as_read[0])
     plain = b"".join(zlib.decompressobj(31).decompress(p.read_bytes()) for p in files if p.stat().st_size)
     assert plain.startswith(b"WARC/1.1\r\n")
 
@@ -244,14 +270,28 @@ def test_language_odd(spark, odd):
 def test_language_masks():
     h, n = langid.gram_hashes(["abc", "", "zz"])
     assert n.tolist() == [3 + 2, 0, 2 + 1]
-    masks = np.zeros(langid.POSITIONS, np.uint64)
-    masks[langid.positions(h[:5])] |= np.uint64(1)
-    masks[langid.positions(h[5:])] |= np.uint64(2)
+    masks = np.zeros((1, langid.POSITIONS), np.uint64)
+    masks[0, langid.positions(h[:5])] |= np.uint64(1)
+    masks[0, langid.positions(h[5:])] |= np.uint64(2)
     f = langid.LanguageFilter(["p", "q"], masks)
-    assert f.containing(h).tolist()[:5] == [1] * 5 and f.word_counts(["abc"]).tolist() == [[5, 5, 0]]
+    assert f.containing(h)[0].tolist()[:5] == [1] * 5 and f.word_counts(["abc"]).tolist() == [[5, 5, 0]]
     assert f.decide(f.word_counts(["abc"]).sum(axis=0))[0] == "p"
 
 
+def test_language_number_signs_and_many_languages(spark):
+    f = langid.LanguageFilter(["p", "q"], np.zeros((1, langid.POSITIONS), np.uint64))
+    words = langid._Words(f)
+    assert f.decide(words.sums("½ 2 ② Ⅷ³ _"))[0] == "und" and f.decide(words.sums("½a"))[0] == "p"
+    assert words.sums("½ab② ab").tolist() == (2 * words.sums("ab")).tolist()
+    # 70 languages, each of words of its own: two words of mask a position
+    rows = [(100 * k + i, " ".join(f"{chr(0x4E00 + 50 * k + j)}{chr(0x4E00 + 50 * k + (j + i) % 20)}z" for j in range(20)), f"l{k:02d}") for k in range(70) for i in range(14)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    model = langid.fit(docs)
+    assert model.masks.shape == (2, langid.POSITIONS) and len(model.languages) == 70
+    got = {r["doc_id"]: r["lang_pred"] for r in langid.predict(docs, model).collect()}
+    assert sum(got[i] == lang for i, _, lang in rows) == len(rows)
+
+
 # 6 ---------------------------------------------------------------------------------------------
 
 
@@ -506,6 +546,20 @@ def test_quality_held_out(spark):
     assert sum(good) / len(good) > 0.97 and sum(bad) / len(bad) < 0.25
 
 
+def test_quality_sample_is_bounded(spark, sf, monkeypatch):
+    """Beyond the bound of features a share of the rated documents is learned from; the name of the text column may be in another case."""
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    seen = []
+    real = quality.fit_arrays
+    monkeypatch.setattr(quality, "fit_arrays", lambda rows, *a: seen.append(len(rows)) or real(rows, *a))
+    quality.fit(docs, labels)
+    monkeypatch.setattr(quality, "MAX_CELLS", seen[0] // 2)
+    model = quality.fit(docs, labels)
+    assert 0 < seen[1] < 0.75 * seen[0]
+    upper = docs.withColumnRenamed("text", "Text")
+    assert quality.select_good(upper, model).columns == upper.columns and langid.keep_identified(upper).columns == upper.columns
+
+
 def test_quality_odd(spark, odd):
     labels = spark.createDataFrame([(4, 1, 0), (5, 0, 0), (5, 1, 0), (6, None, 0), (7, 1, 1), (None, 1, 1), (99, 1, 0)], "doc_id bigint, quality int, toxic int")
     assert {(r["doc_id"], r["grade"]) for r in quality.rated(labels).collect()} == {(4, 2), (5, 1), (7, 0), (99, 2)}
