@@ -39,6 +39,8 @@ MAX_RATED = 8_000
 MIN_DOCS = 4
 #: Features of rated documents, in all, that are learned from at most, about; beyond, a share of the documents is taken.
 MAX_CELLS = 12_000_000
+#: Features that one step of the learner takes at once.
+PART = 1 << 20
 ROUNDS = 150
 RIDGE = 1e-3
 MAX_KEPT = 300_000
@@ -127,20 +129,25 @@ def fit_arrays(rows: np.ndarray, cols: np.ndarray, values: np.ndarray, grades: n
     theta = np.concatenate([np.zeros(dims), cut[:1], steps])
     m, v = np.zeros_like(theta), np.zeros_like(theta)
     picked = np.arange(n)
+    parts = [slice(low, low + PART) for low in range(0, len(rows), PART)]  # what a step makes besides the data is of this size
 
     def thresholds(x: np.ndarray) -> np.ndarray:
         return np.cumsum(np.concatenate([x[dims : dims + 1], np.exp(x[dims + 1 :])]))
 
     for step in range(1, rounds + 1):
         t = thresholds(theta)
-        score = np.bincount(rows, weights=values * theta[:dims].astype(values.dtype)[cols], minlength=n)
+        w = theta[:dims].astype(values.dtype)
+        score = sum((np.bincount(rows[at], weights=values[at] * w[cols[at]], minlength=n) for at in parts), np.zeros(n))
         above = np.concatenate([np.ones((n, 1)), _sigmoid(score[:, None] - t[None]), np.zeros((n, 1))], axis=1)
         hi, lo = above[picked, grades], above[picked, grades + 1]
         p = np.maximum(hi - lo, 1e-9)
         d_hi, d_lo = hi * (1 - hi) / p, lo * (1 - lo) / p
         d_score = (d_hi - d_lo) / n
         grad = np.zeros_like(theta)
-        grad[:dims] = np.bincount(cols, weights=values * d_score.astype(values.dtype)[rows], minlength=dims) - ridge * theta[:dims]
+        back_to = d_score.astype(values.dtype)
+        for at in parts:
+            grad[:dims] += np.bincount(cols[at], weights=values[at] * back_to[rows[at]], minlength=dims)
+        grad[:dims] -= ridge * theta[:dims]
         d_t = np.array([(-d_hi[grades == k].sum() + d_lo[grades == k - 1].sum()) / n for k in range(1, n_grades)])
         back = np.cumsum(d_t[::-1])[::-1]
         grad[dims] = back[0]
