@@ -48,11 +48,11 @@ def first_places(n: int) -> int:
 
 
 def sketch_bits(s: np.ndarray) -> bytes:
-    """Parities of the shingles by a part of their hash, about eight bits a shingle: a power of two of bytes.
+    """Parities of the shingles by a part of their hash, two to four bits a shingle: a power of two of bytes.
 
     Where two sketches differ, the sets differ; halves of a sketch xor-ed are the sketch of half the length.
     """
-    size = max(16, 1 << int(len(s) - 1).bit_length()) if len(s) else 16
+    size = max(16, 1 << (len(s) // 4).bit_length())
     odd = np.bincount((s >> np.uint64(20)).astype(np.int64) & (8 * size - 1), minlength=8 * size) & 1
     return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
 
@@ -131,14 +131,20 @@ def _may_reach(n, pos, m, at, least=F.least):
 def _alike(pairs: DataFrame, made: DataFrame) -> DataFrame:
     """Those (a, b) whose sets are alike enough."""
     pairs = written(pairs, "pairs")
-    wanted = pairs.select(F.col("a").alias("fp")).union(pairs.select("b")).distinct()
-    held = made.join(wanted, "fp", "left_semi").groupBy("fp").agg(F.first("s").alias("s"))
+    held = written(_held(made.select("fp", "s"), pairs.select(F.col("a").alias("fp")).union(pairs.select("b")).distinct()), "held")
     side = lambda c: held.select(F.col("fp").alias(c), F.col("s").alias(f"s_{c}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
     shared = F.size(F.array_intersect("s_a", "s_b"))
     return both.where((DEN + NUM) * shared >= NUM * (F.size("s_a") + F.size("s_b"))).select("a", "b")
 
 
+def _held(made: DataFrame, wanted: DataFrame) -> DataFrame:
+    """A row of ``made`` for each ``fp`` of ``wanted``: only their rows are shuffled while no more than ``SENT`` are wanted, which are broadcast."""
+    wanted = written(wanted, "wanted")
+    hint = F.broadcast if wanted.count() <= simhash.SENT else lambda x: x
+    return made.join(hint(wanted), "fp", "left_semi").dropDuplicates(["fp"])
+
+
 def _ordered(a: Column | str, b: Column | str) -> list[Column]:
     return [F.least(a, b).alias("a"), F.greatest(a, b).alias("b")]
 
@@ -225,7 +231,7 @@ def links(made: DataFrame, n: int) -> DataFrame:
     # only shingles whose nodes are in more than one component
     split = rest.groupBy("h").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("h")
     rest = written(rest.join(split, "h", "left_semi"), "apart")
-    bits = made.select("fp", "bits").join(rest.select("fp").distinct(), "fp", "left_semi").dropDuplicates(["fp"])
+    bits = _held(made.select("fp", "bits"), rest.select("fp").distinct())
     return first.unionByName(_alike(cells(rest, bits).join(tried, ["a", "b"], "left_anti"), made))
 
 

@@ -30,6 +30,8 @@ from .common import fresh, ship_package, written
 BITS = 64
 #: Nodes of a sub-trie above which it is dealt out again.
 SPLIT_ABOVE = 50_000
+#: Rows of 16 bytes that are broadcast at most, 32 MB; with more, a join is shuffled.
+SENT = 2_000_000
 #: Leaf pairs compared at once instead of walking further.
 DENSE = 4096
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
@@ -285,16 +287,22 @@ def keep_one(docs: DataFrame, max_bits: int = 4, shingle: int = 4, split_above:
 
 def first_rows(docs: DataFrame, grouped: DataFrame) -> DataFrame:
     """The rows of ``docs`` that stand first in their group; ``grouped``: doc_id, key (hash of the text) and root of each row."""
-    first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("first")
-    rows = grouped.groupBy("root", "doc_id", "key").agg(F.count("*").alias("n"))
+    place = F.struct(F.col("doc_id").isNull(), "doc_id", "key")
     # counts per row first, then the first row of each component: both combine before their shuffles
-    own_id, own_key, text_key, own_n = fresh(docs, "__id", "__key", "__text", "__n")
-    best = rows.groupBy("root").agg(first, F.min_by("n", F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("n"))
-    best = written(best.select(F.col("first.doc_id").alias(own_id), F.col("first.key").alias(own_key), F.col("n").alias(own_n)), "kept")
+    rows = written(grouped.groupBy("root", "doc_id", "key").agg(F.count("*").alias("n")), "rows")
+    own_id, own_key, text_key = fresh(docs, "__id", "__key", "__text")
+    best = rows.groupBy("root").agg(F.min(place).alias("first"), F.min_by("n", place).alias("n"))
+    best = best.select("root", F.col("first.doc_id").alias("first_id"), F.col("first.key").alias("first_key"), "n")
+    stays = F.col("doc_id").eqNullSafe(F.col("first_id")) & F.col("key").eqNullSafe(F.col("first_key"))
+    named = [F.col("doc_id").alias(own_id), F.col("key").alias(own_key)]
+    judged = written(rows.drop("n").join(best, "root").select(*named, stays.alias("stays"), F.col("n") > 1), "judged").toDF(own_id, own_key, "stays", "many")
     on = F.col("doc_id").eqNullSafe(F.col(own_id)) & F.col(text_key).eqNullSafe(F.col(own_key))
     keyed = docs.withColumn(text_key, F.xxhash64("text"))
-    single = keyed.join(best.where(F.col(own_n) == 1), on, "left_semi")
-    if best.where(F.col(own_n) > 1).isEmpty():
-        return single.drop(text_key)
-    repeated = keyed.join(best.where(F.col(own_n) > 1), on, "left_semi").dropDuplicates(["doc_id", text_key])
-    return single.unionByName(repeated).drop(text_key)
+    sent = lambda df: (F.broadcast if df.count() <= SENT else lambda x: x)(df.select(own_id, own_key))
+    kept = keyed.join(sent(judged.where("NOT stays")), on, "left_anti")
+    repeated = judged.where("stays AND many")
+    if repeated.isEmpty():
+        return kept.drop(text_key)
+    repeated = sent(repeated)
+    once = kept.join(repeated, on, "left_semi").dropDuplicates(["doc_id", text_key])
+    return kept.join(repeated, on, "left_anti").unionByName(once).drop(text_key)
