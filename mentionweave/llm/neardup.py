@@ -9,9 +9,9 @@ of each component one row stays.
   shingles two sets that are alike enough share one among the first n - ceil(n NUM / DEN) + 1 of each.  So only those are dealt out, and no
   pair is lost.  The order puts what is frequent in a sample of documents last; it decides how many pairs are met, never which are found.
 * Each node is compared with one other node of every shingle it shares, and links are joined.  Then only shingles
-  whose nodes lie in different components are left.  Their nodes are dealt out in cells of bounded size and compared there by
-  ``sketch_bits``, whose differing bits are never more than the sets' differing shingles; a cell gives the
-  few pairs that may be alike, and these are compared as sets.
+  whose nodes lie in different components are left.  Their pairs are compared by ``sketch_bits``, whose differing bits are never more than
+  the sets' differing shingles, and the few pairs that may be alike as sets.  A shingle of many nodes never gives all its pairs as rows:
+  the nodes are dealt out in cells of bounded size and compared there.
 """
 
 from __future__ import annotations
@@ -33,8 +33,8 @@ NUM, DEN = 4, 5
 MAX_BITS = 4
 #: Documents, about, in which frequent shingles are counted, and the count above which one is put last.
 SAMPLE, FREQUENT = 20_000, 4
-#: Nodes of one shingle that a cell compares with as many others.
-CELL = 1024
+#: Nodes of one shingle up to which its pairs are put down, and nodes of a more frequent one that a cell compares with as many others.
+FEW, CELL = 8, 1024
 
 
 def shingle_set(text: str | None, shingle: int = SHINGLE) -> np.ndarray:
@@ -48,40 +48,53 @@ def first_places(n: int) -> int:
 
 
 def sketch_bits(s: np.ndarray) -> bytes:
-    """Parities of the shingles by a part of their hash, two to four bits a shingle: a power of two of bytes.
+    """Parities of the shingles by a part of their hash, one to two bits a shingle: a power of two of bytes.
 
     Where two sketches differ, the sets differ; halves of a sketch xor-ed are the sketch of half the length.
     """
-    size = max(16, 1 << (len(s) // 4).bit_length())
+    size = max(16, 1 << (len(s) // 8).bit_length())
     odd = np.bincount((s >> np.uint64(20)).astype(np.int64) & (8 * size - 1), minlength=8 * size) & 1
     return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
 
 
-def sets(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """(doc_id, key, fp, sim, bits, s): s the shingle set, fp a hash of it, key one of the text, sim its SimHash, bits its sketch."""
+def _number(s: np.ndarray) -> int:
+    """A signed 64-bit hash of a shingle set."""
     import xxhash
 
+    value = xxhash.xxh64_intdigest(s.tobytes(), 42)
+    return value - (1 << 64) if value >> 63 else value
+
+
+def nodes_of(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
+    """(doc_id, key, fp, sim, bits): fp a hash of the shingle set, key one of the text, sim the set's SimHash, bits its sketch.
+
+    The sets themselves are never written: they are made anew from the texts where they are needed.
+    """
     ship_package(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, len(batch), 256):
-                part = batch.slice(at, 256)
-                found = [shingle_set(t.as_py(), shingle) for t in part.column(1)]
-                fps = np.array([xxhash.xxh64_intdigest(s.tobytes(), 42) for s in found], np.uint64).view(np.int64)
-                sims = np.array([simhash.majority(s) for s in found], np.uint64).view(np.int64)
-                ends = np.concatenate(([0], np.cumsum([len(s) for s in found]))).astype(np.int32)
-                s = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(found).view(np.int64)))
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(fps), pa.array(sims), pa.array([sketch_bits(x) for x in found], pa.binary()), s], names=["doc_id", "key", "fp", "sim", "bits", "s"])
+            made = []
+            for t in batch.column(1):
+                s = shingle_set(t.as_py(), shingle)
+                made.append((_number(s), simhash.majority(s), sketch_bits(s)))
+            sims = np.array([m[1] for m in made], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array([m[0] for m in made], pa.int64()), pa.array(sims), pa.array([m[2] for m in made], pa.binary())], names=["doc_id", "key", "fp", "sim", "bits"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(run, "doc_id bigint, key bigint, fp bigint, sim bigint, bits binary, s array<bigint>")
+    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(run, "doc_id bigint, key bigint, fp bigint, sim bigint, bits binary")
 
 
-def _frequent(made: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray]:
+def _frequent(docs: DataFrame, n: int, shingle: int) -> tuple[np.ndarray, np.ndarray]:
     """Frequent shingles, ascending, and the place of each in the order of counts.  At most SAMPLE / FREQUENT times a text's shingles."""
     part = max(-(-n // SAMPLE), 1)
-    some = made.where(F.pmod(F.xxhash64("doc_id", "key"), F.lit(part)) == 0).select(F.explode("s").alias("h"))
-    rows = some.groupBy("h").agg(F.count("*").alias("n")).where(F.col("n") > FREQUENT).toArrow()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            h, count = np.unique(np.concatenate([shingle_set(t.as_py(), shingle) for t in batch.column(0)] or [np.zeros(0, np.uint64)]), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(count.astype(np.int64))], names=["h", "n"])
+
+    some = docs.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(part)) == 0).select("text").mapInArrow(run, "h bigint, n bigint")
+    rows = some.groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") > FREQUENT).toArrow()
     h, count = rows.column("h").to_numpy(), rows.column("n").to_numpy()
     place = np.empty(len(h), np.int64)
     place[np.lexsort((h, count))] = np.arange(len(h))
@@ -89,37 +102,39 @@ def _frequent(made: DataFrame, n: int) -> tuple[np.ndarray, np.ndarray]:
     return h[by], place[by]
 
 
-def _dealt(made: DataFrame, frequent: tuple[np.ndarray, np.ndarray]) -> DataFrame:
-    """(h, fp, n, pos): the shingles of each node that have to be looked at, with their place from 1; rows may repeat."""
-    sent = made.sparkSession.sparkContext.broadcast(frequent)
+def _dealt(docs: DataFrame, frequent: tuple[np.ndarray, np.ndarray], shingle: int) -> DataFrame:
+    """(h, fp, at): the shingles of each node that have to be looked at, as 32 bits of their hash, with their place from 1 and the set's size; rows may repeat.
+
+    Shingles of the same 32 bits are looked at together, which adds pairs but never loses one.
+    """
+    sent = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, place = sent.value
         seen: set[int] = set()  # equal sets are dealt out once a task; others of them go further on
         for batch in batches:
             for low in range(0, len(batch), 256):
-                part = batch.slice(low, 256)
-                hs, fps, ns, poss = [], [], [], []
-                for fp, s in zip(part.column(0).to_numpy(zero_copy_only=False).tolist(), part.column(1), strict=True):
-                    h = s.values.to_numpy(zero_copy_only=False)
-                    n = len(h)
+                hs, fps, ats = [], [], []
+                for t in batch.column(0).slice(low, 256):
+                    s = shingle_set(t.as_py(), shingle)
+                    n, fp = len(s), _number(s)
                     if not n or fp in seen:
                         continue
                     if len(seen) >= 100_000:
                         seen.clear()
                     seen.add(fp)
+                    h = s.view(np.int64)
                     if len(known):
                         at = np.minimum(np.searchsorted(known, h), len(known) - 1)
                         h = h[np.lexsort((h, np.where(known[at] == h, place[at], -1)))]
                     p = first_places(n)
-                    hs.append(h[:p])
+                    hs.append((h[:p] >> 32).astype(np.int32))
                     fps.append(np.full(p, fp))
-                    ns.append(np.full(p, n))
-                    poss.append(np.arange(1, p + 1))
+                    ats.append((n << 32) + np.arange(1, p + 1, dtype=np.int64))
                 if hs:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).astype(np.int64)) for x in (hs, fps, ns, poss)], names=["h", "fp", "n", "pos"])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(hs)), pa.array(np.concatenate(fps).astype(np.int64)), pa.array(np.concatenate(ats))], names=["h", "fp", "at"])
 
-    return made.select("fp", "s").mapInArrow(run, "h bigint, fp bigint, n bigint, pos bigint")
+    return docs.select("text").mapInArrow(run, "h int, fp bigint, at bigint")
 
 
 def _may_reach(n, pos, m, at, least=F.least):
@@ -128,23 +143,37 @@ def _may_reach(n, pos, m, at, least=F.least):
     return (DEN + NUM) * least(most, least(n, m)) >= NUM * (n + m)
 
 
-def _alike(pairs: DataFrame, made: DataFrame) -> DataFrame:
-    """Those (a, b) whose sets are alike enough."""
+def _sent(df: DataFrame) -> DataFrame:
+    """``df``, broadcast while it is of no more than ``SENT`` rows."""
+    return F.broadcast(df) if df.count() <= simhash.SENT else df
+
+
+def _alike(pairs: DataFrame, made: DataFrame, docs: DataFrame, shingle: int) -> DataFrame:
+    """Those (a, b) whose sets are alike enough.  Only the texts of nodes that stand in a pair are read into sets."""
     pairs = written(pairs, "pairs")
-    held = written(_held(made.select("fp", "s"), pairs.select(F.col("a").alias("fp")).union(pairs.select("b")).distinct()), "held")
+    fps = written(pairs.select(F.col("a").alias("fp")).union(pairs.select("b")).distinct(), "wanted")
+    keys = written(made.join(_sent(fps), "fp", "left_semi").groupBy("fp").agg(F.min("key").alias("key")), "keys")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[int] = set()
+        for batch in batches:
+            for low in range(0, len(batch), 256):
+                found = []
+                for t in batch.column(0).slice(low, 256):
+                    s = shingle_set(t.as_py(), shingle)
+                    if (fp := _number(s)) not in seen:
+                        seen.add(fp)
+                        found.append((fp, s.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.list_(pa.int64()))], names=["fp", "s"])
+
+    texts = docs.select("text", F.xxhash64("text").alias("key")).join(_sent(keys.select("key")), "key", "left_semi").select("text")
+    held = written(texts.mapInArrow(run, "fp bigint, s array<bigint>").dropDuplicates(["fp"]), "held")
     side = lambda c: held.select(F.col("fp").alias(c), F.col("s").alias(f"s_{c}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
     shared = F.size(F.array_intersect("s_a", "s_b"))
     return both.where((DEN + NUM) * shared >= NUM * (F.size("s_a") + F.size("s_b"))).select("a", "b")
 
 
-def _held(made: DataFrame, wanted: DataFrame) -> DataFrame:
-    """A row of ``made`` for each ``fp`` of ``wanted``: only their rows are shuffled while no more than ``SENT`` are wanted, which are broadcast."""
-    wanted = written(wanted, "wanted")
-    hint = F.broadcast if wanted.count() <= simhash.SENT else lambda x: x
-    return made.join(hint(wanted), "fp", "left_semi").dropDuplicates(["fp"])
-
-
 def _ordered(a: Column | str, b: Column | str) -> list[Column]:
     return [F.least(a, b).alias("a"), F.greatest(a, b).alias("b")]
 
@@ -159,22 +188,68 @@ def close_pairs(made: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     return same.unionByName(near.join(of("a"), "a").join(of("b"), "b").select(*_ordered("first_a", "first_b"))).distinct()
 
 
-def cells(rest: DataFrame, bits: DataFrame, cell: int = CELL) -> DataFrame:
-    """(a, b): pairs of nodes of one shingle and different components that may be alike.
+def _differ(x: bytes, y: bytes) -> int:
+    """Bits in which two sketches differ, the longer one folded to the length of the other."""
+    p, q = len(x), len(y)
+    a, b = int.from_bytes(x, "little"), int.from_bytes(y, "little")
+    while p > q:
+        p //= 2
+        a = (a >> 8 * p) ^ (a & ((1 << 8 * p) - 1))
+    while q > p:
+        q //= 2
+        b = (b >> 8 * q) ^ (b & ((1 << 8 * q) - 1))
+    return (a ^ b).bit_count()
+
+
+def _few(rest: DataFrame) -> DataFrame:
+    """(a, b, n): pairs of different components that meet in a shingle of at most ``FEW`` nodes, n the sizes of both together."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last: list[np.ndarray] = []
+        for batch in batches:
+            rows = [c.to_numpy(zero_copy_only=False).astype(np.int64) for c in batch.columns]
+            rows = [np.concatenate(x) for x in zip(last, rows, strict=True)] if last else rows
+            h, fp, n, pos, root = rows
+            new = np.concatenate(([True], np.diff(h) != 0)).cumsum()
+            a, b, size = [], [], []
+            for k in range(1, FEW):
+                ok = (new[k:] == new[:-k]) & (root[k:] != root[:-k])
+                ok &= _may_reach(n[k:], pos[k:], n[:-k], pos[:-k], np.minimum)
+                i = np.nonzero(ok)[0]
+                a.append(fp[i])
+                b.append(fp[i + k])
+                size.append(n[i] + n[i + k])
+            x, y = np.concatenate(a), np.concatenate(b)
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, y)), pa.array(np.maximum(x, y)), pa.array(np.concatenate(size))], names=["a", "b", "n"])
+            last = [c[-FEW:] for c in rows]  # a shingle may go on in the next batch; pairs may repeat
+
+    return rest.select("h", "fp", "n", "pos", "root").repartition("h").sortWithinPartitions("h").mapInArrow(run, "a bigint, b bigint, n bigint").distinct()
+
+
+def _by_sketch(pairs: DataFrame, bits: DataFrame) -> DataFrame:
+    """Those (a, b) whose sketches don't rule them out."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n, x, y = (batch.column(i).to_pylist() for i in (2, 3, 4))
+            keep = [(DEN + NUM) * _differ(p, q) <= (DEN - NUM) * m for m, p, q in zip(n, x, y, strict=True)]
+            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    side = lambda c: bits.select(F.col("fp").alias(c), F.col("bits").alias(f"bits_{c}"))
+    return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "n", "bits_a", "bits_b").mapInArrow(run, "a bigint, b bigint")
+
+
+def _cells(rest: DataFrame, bits: DataFrame) -> DataFrame:
+    """(a, b): pairs of different components that meet in a shingle of more nodes and whose sketches don't rule them out.
 
-    rest: (h, fp, n, pos, root).  Nodes of a shingle with more than ``cell`` are dealt to blocks, and each pair of blocks is a cell: no task holds more than two blocks at a time.
+    A shingle's nodes are dealt to blocks of about ``CELL``, and each pair of blocks is a cell: no task holds more than two blocks at a time.
     """
-    ship_package(rest.sparkSession)
-    size = rest.groupBy("h").agg(F.ceil(F.count("*") / cell).cast("int").alias("blocks"))
-    block = F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")
-    placed = rest.join(size, "h").withColumn("own", block)
-    dealt = placed.select("h", "fp", "n", "pos", "root", "own", F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.least(j, F.col("own")).alias("low"), F.greatest(j, F.col("own")).alias("high")))).alias("c"))
+    sized = rest.withColumn("blocks", F.ceil(F.col("g") / CELL).cast("int")).withColumn("own", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
+    dealt = sized.select("h", "fp", "n", "pos", "root", "own", F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.least(j, F.col("own")).alias("low"), F.greatest(j, F.col("own")).alias("high")))).alias("c"))
     dealt = dealt.select("h", "c.low", "c.high", "fp", "n", "pos", "root", "own").join(bits, "fp").select("h", "low", "high", "fp", "n", "pos", "root", "own", "bits")
 
-    def compare(rows: list[list]) -> Iterator[tuple[int, int]]:
+    def compare(rows: list[tuple]) -> Iterator[tuple[int, int]]:
         fp, n, pos, root, own = (np.array([r[i] for r in rows], np.int64) for i in (3, 4, 5, 6, 7))
-        wide = [int.from_bytes(r[8], "little") for r in rows]
-        length = [len(r[8]) for r in rows]
         across = rows[0][1] != rows[0][2]
         for i in range(len(rows) - 1):
             j = slice(i + 1, None)
@@ -182,32 +257,23 @@ def cells(rest: DataFrame, bits: DataFrame, cell: int = CELL) -> DataFrame:
             if across:
                 ok &= own[j] != own[i]
             for k in (np.nonzero(ok)[0] + i + 1).tolist():
-                x, y, p, q = wide[i], wide[k], length[i], length[k]
-                while p != q:
-                    if p > q:
-                        p //= 2
-                        x = (x >> 8 * p) ^ (x & ((1 << 8 * p) - 1))
-                    else:
-                        q //= 2
-                        y = (y >> 8 * q) ^ (y & ((1 << 8 * q) - 1))
-                if (DEN + NUM) * (x ^ y).bit_count() <= (DEN - NUM) * int(n[i] + n[k]):
+                if (DEN + NUM) * _differ(rows[i][8], rows[k][8]) <= (DEN - NUM) * int(n[i] + n[k]):
                     yield (int(fp[i]), int(fp[k])) if fp[i] < fp[k] else (int(fp[k]), int(fp[i]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[list] = []
+        held: list[tuple] = []
         found: set[tuple[int, int]] = set()
         pack = lambda pairs: pa.RecordBatch.from_arrays([pa.array([p[i] for p in pairs], pa.int64()) for i in (0, 1)], names=["a", "b"])
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if held and row[:3] != held[0][:3]:
-                    if len(held) > 1:
-                        found.update(compare(held))
+                    found.update(compare(held))
                     held = []
                     if len(found) > 100_000:
                         yield pack(found)
                         found = set()
                 held.append(row)
-        if len(held) > 1:
+        if held:
             found.update(compare(held))
         if found:
             yield pack(found)
@@ -215,33 +281,39 @@ def cells(rest: DataFrame, bits: DataFrame, cell: int = CELL) -> DataFrame:
     return dealt.repartition("h", "low", "high").sortWithinPartitions("h", "low", "high").mapInArrow(run, "a bigint, b bigint").distinct()
 
 
-def links(made: DataFrame, n: int) -> DataFrame:
+def links(made: DataFrame, docs: DataFrame, n: int, shingle: int = SHINGLE) -> DataFrame:
     """(a, b): pairs of nodes that are alike and join all that are, transitively."""
     close = written(close_pairs(made), "close")
     of = Window.partitionBy("h")
-    marked = _dealt(made, _frequent(made, n)).withColumns({"lead": F.min(F.struct("fp", "n", "pos")).over(of), "high": F.max("fp").over(of)})
-    met = written(marked.where("lead.fp < high").drop("high").distinct(), "met")
-    near = _may_reach(F.col("n"), F.col("pos"), F.col("lead.n"), F.col("lead.pos"))
-    star = met.where((F.col("fp") != F.col("lead.fp")) & near).select(*_ordered("fp", "lead.fp"))
+    marked = _dealt(docs, _frequent(docs, n, shingle), shingle).withColumns({"lead": F.min(F.struct("fp", "at")).over(of), "high": F.max("fp").over(of)})
+    size, place = lambda at: F.shiftright(at, 32), lambda at: F.col(at).bitwiseAND(F.lit((1 << 32) - 1))
+    met = written(marked.where("lead.fp < high").select("h", "fp", "at", F.col("lead.fp").alias("lead"), F.col("lead.at").alias("lead_at")).distinct(), "met")
+    near = _may_reach(size("at"), place("at"), size("lead_at"), place("lead_at"))
+    star = met.where((F.col("fp") != F.col("lead")) & near).select(*_ordered("fp", "lead"))
     tried = written(close.union(star).distinct(), "tried")
-    first = written(_alike(tried, made), "alike")
+    first = written(_alike(tried, made, docs, shingle), "alike")
     nodes = made.select("fp", F.col("fp").alias("least")).distinct()
     root = simhash.min_labels(first, nodes).select("fp", "root")
-    rest = met.select("h", "fp", "n", "pos").join(root, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    rest = met.select("h", "fp", size("at").alias("n"), place("at").alias("pos")).join(root, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     # only shingles whose nodes are in more than one component
-    split = rest.groupBy("h").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("h")
-    rest = written(rest.join(split, "h", "left_semi"), "apart")
-    bits = _held(made.select("fp", "bits"), rest.select("fp").distinct())
-    return first.unionByName(_alike(cells(rest, bits).join(tried, ["a", "b"], "left_anti"), made))
+    rest = rest.withColumns({"low": F.min("root").over(of), "high": F.max("root").over(of), "g": F.count("*").over(of)}).where("low < high")
+    rest = written(rest.drop("low", "high"), "apart")
+    few = written(_few(rest.where(F.col("g") <= FEW)), "few")
+    many = rest.where(F.col("g") > FEW)
+    wanted = written(few.select(F.col("a").alias("fp")).union(few.select("b")).union(many.select("fp")).distinct(), "wanted")
+    bits = written(made.select("fp", "bits").join(_sent(wanted), "fp", "left_semi").dropDuplicates(["fp"]), "bits")
+    left = _by_sketch(few, bits).unionByName(_cells(many, bits)).distinct()
+    return first.unionByName(_alike(left.join(tried, ["a", "b"], "left_anti"), made, docs, shingle))
 
 
 def keep_one(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     """``docs`` with one row of each component: that of the smallest doc_id (null last); columns as in ``docs``.
 
     Null, empty and wordless texts are one group.  Of repeated rows one stays.  An empty table gives an empty one.
+    ``docs`` is read several times, so it should be a table rather than a long plan.
     """
-    made = written(sets(docs, shingle), "shingles")
+    made = written(nodes_of(docs, shingle), "shingles")
     nodes = made.select("fp", F.col("fp").alias("least")).distinct()
-    root = simhash.min_labels(links(made, made.count()), nodes).select("fp", "root")
+    root = simhash.min_labels(links(made, docs, made.count(), shingle), nodes).select("fp", "root")
     rows = made.select("doc_id", "fp", "key").join(root, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     return simhash.first_rows(docs, rows)

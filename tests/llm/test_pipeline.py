@@ -91,7 +91,8 @@ def test_edited_copies_go(spark, monkeypatch):
     texts += [["Same", "words"], ["same", "WORDS"], [], []]
     up = firsts([" ".join(t) for t in texts])
     docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id bigint, text string")
-    for cell in (neardup.CELL, 3):
+    for few, cell in ((neardup.FEW, neardup.CELL), (1, 3)):
+        monkeypatch.setattr(neardup, "FEW", few)
         monkeypatch.setattr(neardup, "CELL", cell)
         kept = {r["doc_id"] for r in corpus_pipeline.near_duplicate_stage(spark, docs, "").collect()}
         assert kept == set(up) and len(kept) < len(texts) - 10
