@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import position_of, ship_package
+from .common import lean, position_of, ship_package
 
 LONG_PIECE = 2048
 #: Sum of squares of the bytes of a query's pieces: twice the rows that its rounds hold at most, 16 bytes each.
@@ -251,7 +251,7 @@ def encode(docs: DataFrame, path: str, pattern: str, text_col: str = "text", out
             cuts = np.concatenate(([0], np.cumsum([len(r) // 4 for r in rows]))).astype(np.int32)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.ListArray.from_arrays(pa.array(cuts), pa.array(values))], names=[*batch.schema.names, out_col])
 
-    return base.mapInArrow(run, schema)
+    return base.mapInArrow(lean(run), schema)
 
 
 def decode(rows: DataFrame, path: str, pattern: str, ids_col: str = "ids", out_col: str = "decoded") -> DataFrame:
@@ -269,7 +269,7 @@ def decode(rows: DataFrame, path: str, pattern: str, ids_col: str = "ids", out_c
             data = [np.array(x or [], "<u4").tobytes() for x in batch.column(at).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(own.decode_many(data), pa.binary())], names=[*batch.schema.names, out_col])
 
-    return base.mapInArrow(run, schema)
+    return base.mapInArrow(lean(run), schema)
 
 
 def digests(docs: DataFrame, path: str, pattern: str) -> DataFrame:
@@ -291,4 +291,4 @@ def digests(docs: DataFrame, path: str, pattern: str) -> DataFrame:
                     text_hash.append(hashlib.sha256(b).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(ids_hash, pa.string()), pa.array(text_hash, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(lean(run), "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")

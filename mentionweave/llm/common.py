@@ -7,7 +7,9 @@ import re
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -50,6 +52,20 @@ def shared_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
+#: Rows that a Python function sees at once, of the larger batches Spark sends.
+SLICE = 1024
+
+
+def lean(run):
+    """``run`` over slices of the batches, so that what it makes of a batch stays small, with buffers that go back to the system when they are freed."""
+
+    def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pa.set_memory_pool(pa.system_memory_pool())
+        yield from run(batch.slice(low, SLICE) for batch in batches for low in range(0, len(batch), SLICE))
+
+    return sliced
+
+
 def written(df: DataFrame, name: str, partitions: int | None = None) -> DataFrame:
     """Write ``df`` as a Parquet table in the shared folder and read it again.
 

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import position_of, ship_package
+from .common import lean, position_of, ship_package
 
 POSITIONS = 1 << 20
 HASHES = 4
@@ -205,7 +205,7 @@ def predict(docs: DataFrame, model: LanguageFilter) -> DataFrame:
             found = [own.decide(words.sums(t.as_py() or "")) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64())], names=["doc_id", "lang_pred", "score"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, "doc_id bigint, lang_pred string, score double")
+    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(lean(run), "doc_id bigint, lang_pred string, score double")
 
 
 def identify(docs: DataFrame, sample_docs: int = SAMPLE_DOCS) -> DataFrame:
@@ -231,4 +231,4 @@ def keep_identified(docs: DataFrame, min_score: float = 0.5, sample_docs: int =
                 keep.append(name != UNKNOWN and score >= min_score)
             yield batch.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import simhash
-from .common import ship_package, written
+from .common import lean, ship_package, written
 
 SHINGLE = 5
 #: Likeness from which texts are linked, as a fraction.
@@ -81,7 +81,7 @@ def nodes_of(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
             sims = np.array([m[1] for m in made], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array([m[0] for m in made], pa.int64()), pa.array(sims), pa.array([m[2] for m in made], pa.binary())], names=["doc_id", "key", "fp", "sim", "bits"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(run, "doc_id bigint, key bigint, fp bigint, sim bigint, bits binary")
+    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(lean(run), "doc_id bigint, key bigint, fp bigint, sim bigint, bits binary")
 
 
 def _frequent(docs: DataFrame, n: int, shingle: int) -> tuple[np.ndarray, np.ndarray]:
@@ -93,7 +93,7 @@ def _frequent(docs: DataFrame, n: int, shingle: int) -> tuple[np.ndarray, np.nda
             h, count = np.unique(np.concatenate([shingle_set(t.as_py(), shingle) for t in batch.column(0)] or [np.zeros(0, np.uint64)]), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(count.astype(np.int64))], names=["h", "n"])
 
-    some = docs.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(part)) == 0).select("text").mapInArrow(run, "h bigint, n bigint")
+    some = docs.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(part)) == 0).select("text").mapInArrow(lean(run), "h bigint, n bigint")
     rows = some.groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") > FREQUENT).toArrow()
     h, count = rows.column("h").to_numpy(), rows.column("n").to_numpy()
     place = np.empty(len(h), np.int64)
@@ -134,7 +134,7 @@ def _dealt(docs: DataFrame, frequent: tuple[np.ndarray, np.ndarray], shingle: in
                 if hs:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(hs)), pa.array(np.concatenate(fps).astype(np.int64)), pa.array(np.concatenate(ats))], names=["h", "fp", "at"])
 
-    return docs.select("text").mapInArrow(run, "h int, fp bigint, at bigint")
+    return docs.select("text").mapInArrow(lean(run), "h int, fp bigint, at bigint")
 
 
 def _may_reach(n, pos, m, at, least=F.least):
@@ -167,7 +167,7 @@ def _alike(pairs: DataFrame, made: DataFrame, docs: DataFrame, shingle: int) ->
                 yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.list_(pa.int64()))], names=["fp", "s"])
 
     texts = docs.select("text", F.xxhash64("text").alias("key")).join(_sent(keys.select("key")), "key", "left_semi").select("text")
-    held = written(texts.mapInArrow(run, "fp bigint, s array<bigint>").dropDuplicates(["fp"]), "held")
+    held = written(texts.mapInArrow(lean(run), "fp bigint, s array<bigint>").dropDuplicates(["fp"]), "held")
     side = lambda c: held.select(F.col("fp").alias(c), F.col("s").alias(f"s_{c}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
     shared = F.size(F.array_intersect("s_a", "s_b"))

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import position_of, ship_package, written
+from .common import lean, position_of, ship_package, written
 
 #: Hashed features: runs of characters in the lower part, shapes in the upper.
 DIMS = 1 << 18
@@ -190,7 +190,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_rated: int = MAX_RATED) -> Ordin
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x[0] for x in made], pa.list_(pa.int32())), pa.array([x[1] for x in made], pa.list_(pa.float32()))], names=["grade", "cols", "vals"])
 
     pairs = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("grade", "text")
-    made = written(pairs.mapInArrow(run, "grade int, cols array<int>, vals array<float>"), "features")
+    made = written(pairs.mapInArrow(lean(run), "grade int, cols array<int>, vals array<float>"), "features")
     held = made.agg(F.count("*").alias("n"), F.count_distinct("grade").alias("grades"), F.sum(F.size("cols")).alias("cells")).first()
     if held["grades"] < 2:
         return None
@@ -257,7 +257,7 @@ def grade(docs: DataFrame, model: OrdinalModel | None) -> DataFrame:
             p = score(batch.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(p.sum(axis=1)), pa.array(p[:, 0]), pa.array(p[:, -1])], names=["doc_id", "expected_grade", "p_not_toxic", "p_good"])
 
-    return base.mapInArrow(run, "doc_id bigint, expected_grade double, p_not_toxic double, p_good double")
+    return base.mapInArrow(lean(run), "doc_id bigint, expected_grade double, p_not_toxic double, p_good double")
 
 
 def select_good(docs: DataFrame, model: OrdinalModel | None, min_tail: float = MIN_TAIL) -> DataFrame:
@@ -274,4 +274,4 @@ def select_good(docs: DataFrame, model: OrdinalModel | None, min_tail: float = M
         for batch in batches:
             yield batch.filter(pa.array(score(batch.column(at).to_pylist())[:, -1] >= min_tail, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

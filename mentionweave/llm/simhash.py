@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh, ship_package, written
+from .common import fresh, lean, ship_package, written
 
 BITS = 64
 #: Nodes of a sub-trie above which it is dealt out again.
@@ -76,7 +76,7 @@ def fingerprints(docs: DataFrame, shingle: int = 4) -> DataFrame:
             fps = np.array([fingerprint(t.as_py(), shingle) for t in batch.column(1)], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps), batch.column(2)], names=["doc_id", "fp", "key"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(run, "doc_id bigint, fp bigint, key bigint")
+    return docs.select(F.col("doc_id").cast("bigint"), "text", F.xxhash64("text").alias("key")).mapInArrow(lean(run), "doc_id bigint, fp bigint, key bigint")
 
 
 def _blocks(max_bits: int, bits: int = BITS) -> list[tuple[int, int]]:
