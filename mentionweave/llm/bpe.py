@@ -34,7 +34,7 @@ QUERY_PIECES = 20_000
 #: Ids that one decoding query takes; a text of more is decoded in slices.
 DECODE_IDS = 250_000
 #: Characters of texts that are cut together, and pieces of a longer text that are encoded at once.
-TEXT_CHARS, TEXT_PIECES = 4_000_000, 250_000
+TEXT_CHARS, TEXT_PIECES = 1_200_000, 250_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -71,7 +71,7 @@ class Codec:
         self.ranks = load_ranks(path)
         self.cut = regex.compile(pattern)
         self.by_id = {i: b for b, i in self.ranks.items()}
-        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": f"{memory_mb}MB", "temp_directory": ""})
+        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": f"{memory_mb}MB", "temp_directory": "", "allocator_flush_threshold": "1MB", "allocator_bulk_deallocation_flush_threshold": "1MB"})
         pair, made = [], []
         for token, rank in self.ranks.items():
             for i in range(1, len(token)):
