@@ -11,7 +11,8 @@ of each component one row stays.
 * Each node is compared with one other node of every shingle it shares, and links are joined.  Then only shingles
   whose nodes lie in different components are left.  Their pairs are compared by ``sketch_bits``, whose differing bits are never more than
   the sets' differing shingles, and the few pairs that may be alike as sets.  A shingle of many nodes never gives all its pairs as rows:
-  the nodes are dealt out in cells of bounded size and compared there.
+  the nodes are dealt out in cells of bounded size and compared there, first to the closest one each where there would be too many pairs, and,
+  once those are joined, to all of other components.
 """
 
 from __future__ import annotations
@@ -239,46 +240,68 @@ def _by_sketch(pairs: DataFrame, bits: DataFrame) -> DataFrame:
     return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "n", "bits_a", "bits_b").mapInArrow(run, "a bigint, b bigint")
 
 
-def _cells(rest: DataFrame, bits: DataFrame) -> DataFrame:
-    """(a, b): pairs of different components that meet in a shingle of more nodes and whose sketches don't rule them out.
+def _cells(rest: DataFrame, bits: DataFrame, whole: bool) -> DataFrame:
+    """(a, b, cut): pairs of different components that meet in a shingle of more nodes and whose sketches don't rule them out.
 
     A shingle's nodes are dealt to blocks of about ``CELL``, and each pair of blocks is a cell: no task holds more than two blocks at a time.
+    Unless ``whole``, a cell of more pairs than twice its nodes gives for each node the closest other alone, and a row of nulls with its shingle as ``cut``.
     """
     sized = rest.withColumn("blocks", F.ceil(F.col("g") / CELL).cast("int")).withColumn("own", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
     dealt = sized.select("h", "fp", "n", "pos", "root", "own", F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.least(j, F.col("own")).alias("low"), F.greatest(j, F.col("own")).alias("high")))).alias("c"))
     dealt = dealt.select("h", "c.low", "c.high", "fp", "n", "pos", "root", "own").join(bits, "fp").select("h", "low", "high", "fp", "n", "pos", "root", "own", "bits")
 
-    def compare(rows: list[tuple]) -> Iterator[tuple[int, int]]:
+    def compare(rows: list[tuple]) -> Iterator[tuple]:
         fp, n, pos, root, own = (np.array([r[i] for r in rows], np.int64) for i in (3, 4, 5, 6, 7))
         across = rows[0][1] != rows[0][2]
+        near: dict[int, tuple[int, int]] = {}
+        met: list[tuple[int, int]] = []
+        short = False
         for i in range(len(rows) - 1):
             j = slice(i + 1, None)
             ok = (root[j] != root[i]) & _may_reach(n[j], pos[j], n[i], pos[i], np.minimum)
             if across:
                 ok &= own[j] != own[i]
             for k in (np.nonzero(ok)[0] + i + 1).tolist():
-                if (DEN + NUM) * _differ(rows[i][8], rows[k][8]) <= (DEN - NUM) * int(n[i] + n[k]):
-                    yield (int(fp[i]), int(fp[k])) if fp[i] < fp[k] else (int(fp[k]), int(fp[i]))
+                over = (DEN + NUM) * _differ(rows[i][8], rows[k][8]) - (DEN - NUM) * int(n[i] + n[k])
+                if over > 0:
+                    continue
+                if not whole:
+                    near[i] = min(near.get(i, (over, k)), (over, k))
+                    near[k] = min(near.get(k, (over, i)), (over, i))
+                    short = short or len(met) >= 2 * len(rows)
+                if not short:
+                    met.append((i, k))
+            if whole and len(met) > 10_000:
+                yield from ((min(fp[x], fp[y]), max(fp[x], fp[y]), None) for x, y in met)
+                met = []
+        if short:
+            met = [(x, y) for x, (_, y) in near.items()]
+            yield None, None, rows[0][0]
+        yield from ((min(fp[x], fp[y]), max(fp[x], fp[y]), None) for x, y in met)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
-        found: set[tuple[int, int]] = set()
-        pack = lambda pairs: pa.RecordBatch.from_arrays([pa.array([p[i] for p in pairs], pa.int64()) for i in (0, 1)], names=["a", "b"])
+        found: set[tuple] = set()
+        pack = lambda rows: pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.int32()))], names=["a", "b", "cut"])
+
+        def add(last: bool) -> Iterator[pa.RecordBatch]:
+            for row in compare(held) if held else ():
+                found.add(row)
+                if len(found) > 100_000:
+                    yield pack(found)
+                    found.clear()
+            if last and found:
+                yield pack(found)
+
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if held and row[:3] != held[0][:3]:
-                    found.update(compare(held))
+                    yield from add(False)
                     held = []
-                    if len(found) > 100_000:
-                        yield pack(found)
-                        found = set()
                 held.append(row)
-        if held:
-            found.update(compare(held))
-        if found:
-            yield pack(found)
+        yield from add(True)
 
-    return dealt.repartition("h", "low", "high").sortWithinPartitions("h", "low", "high").mapInArrow(run, "a bigint, b bigint").distinct()
+    return dealt.repartition("h", "low", "high").sortWithinPartitions("h", "low", "high").mapInArrow(run, "a bigint, b bigint, cut int").distinct()
 
 
 def links(made: DataFrame, docs: DataFrame, n: int, shingle: int = SHINGLE) -> DataFrame:
@@ -293,17 +316,31 @@ def links(made: DataFrame, docs: DataFrame, n: int, shingle: int = SHINGLE) -> D
     tried = written(close.union(star).distinct(), "tried")
     first = written(_alike(tried, made, docs, shingle), "alike")
     nodes = made.select("fp", F.col("fp").alias("least")).distinct()
-    root = simhash.min_labels(first, nodes).select("fp", "root")
-    rest = met.select("h", "fp", size("at").alias("n"), place("at").alias("pos")).join(root, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    # only shingles whose nodes are in more than one component
-    rest = rest.withColumns({"low": F.min("root").over(of), "high": F.max("root").over(of), "g": F.count("*").over(of)}).where("low < high")
-    rest = written(rest.drop("low", "high"), "apart")
+    rest = met.select("h", "fp", size("at").alias("n"), place("at").alias("pos"))
+    rest = _apart(rest, first, nodes)
     few = written(_few(rest.where(F.col("g") <= FEW)), "few")
     many = rest.where(F.col("g") > FEW)
     wanted = written(few.select(F.col("a").alias("fp")).union(few.select("b")).union(many.select("fp")).distinct(), "wanted")
     bits = written(made.select("fp", "bits").join(_sent(wanted), "fp", "left_semi").dropDuplicates(["fp"]), "bits")
-    left = _by_sketch(few, bits).unionByName(_cells(many, bits)).distinct()
-    return first.unionByName(_alike(left.join(tried, ["a", "b"], "left_anti"), made, docs, shingle))
+    found = written(_cells(many, bits, False), "cells")
+    left = _by_sketch(few, bits).unionByName(found.where("cut IS NULL").select("a", "b")).distinct().join(tried, ["a", "b"], "left_anti")
+    joined = written(first.unionByName(_alike(left, made, docs, shingle)), "joined")
+    cut = found.where("cut IS NOT NULL").select(F.col("cut").alias("h")).distinct()
+    if cut.isEmpty():
+        return joined
+    # shingles of more pairs than could be put down: most of their nodes are now in one component, and all pairs of the others are
+    rest = _apart(many.select("h", "fp", "n", "pos").join(cut, "h", "left_semi"), joined, nodes)
+    left = _cells(rest, bits, True).select("a", "b").join(tried, ["a", "b"], "left_anti")
+    return joined.unionByName(_alike(left, made, docs, shingle))
+
+
+def _apart(rest: DataFrame, joined: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Rows (h, fp, n, pos) whose shingle has nodes of more than one component of the links ``joined``, with root and the shingle's number of nodes g."""
+    of = Window.partitionBy("h")
+    root = simhash.min_labels(joined, nodes).select("fp", "root")
+    rows = rest.join(root, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    rows = rows.withColumns({"low": F.min("root").over(of), "high": F.max("root").over(of), "g": F.count("*").over(of)}).where("low < high")
+    return written(rows.drop("low", "high"), "apart")
 
 
 def keep_one(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:

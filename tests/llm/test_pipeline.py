@@ -98,6 +98,28 @@ def test_edited_copies_go(spark, monkeypatch):
         assert kept == set(up) and len(kept) < len(texts) - 10
 
 
+def test_large_group_of_near_copies(spark, monkeypatch):
+    """Copies with a few words changed, hundreds of them in a shingle: cells give the closest first, then all pairs that are left."""
+    import random
+
+    draw = random.Random(9)
+    base = [f"w{i}" for i in range(90)]
+    texts = []
+    for _ in range(150):
+        copy = list(base)
+        for _ in range(draw.randrange(1, 6)):
+            copy[draw.randrange(len(copy))] = f"v{draw.randrange(10**6)}"
+        texts.append(" ".join(copy))
+    up = firsts(texts)
+    whole = []
+    real = neardup._cells
+    monkeypatch.setattr(neardup, "_cells", lambda rest, bits, all_: whole.append(all_) or real(rest, bits, all_))
+    monkeypatch.setattr(neardup, "CELL", 40)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    assert {r["doc_id"] for r in neardup.keep_one(docs).collect()} == set(up)
+    assert whole == [False, True] and 1 < len(set(up)) < 140
+
+
 def test_sketch_never_exceeds_difference():
     draw = np.random.default_rng(3)
     for n, m, shared in ((3, 900, 2), (200, 210, 190), (40, 1, 0), (0, 5, 0)):
