@@ -337,11 +337,15 @@ def trivial(m: DataFrame, kind: str) -> DataFrame:
 
 def constrained(edges: DataFrame, m: DataFrame, must: DataFrame, cannot: DataFrame, alpha: float) -> DataFrame:
     """Must-link pairs (doc_id, a, b) become one vertex first; a leaf with a cannot-link pair is cut on until none is left."""
+    from ..plans.storage import written
+
     merged = hypergraph.components(must)
     inc = hypergraph.incidence(edges).join(merged, ["doc_id", "mention_id"], "left").withColumn("vertex", F.coalesce("comp", "mention_id"))
     inc = inc.groupBy("doc_id", "edge_id", "w", "vertex").agg(F.lit(1).alias("one")).select("doc_id", "edge_id", "w", F.col("vertex").alias("mention_id"))
+    cannot = written(cannot, "cannot")
     name = lambda side: merged.select("doc_id", F.col("mention_id").alias(side), F.col("comp").alias(f"c_{side}"))
     pairs = cannot.join(name("a"), ["doc_id", "a"], "left").join(name("b"), ["doc_id", "b"], "left").select("doc_id", F.coalesce("c_a", "a").alias("a"), F.coalesce("c_b", "b").alias("b"))
+    inc, pairs = written(inc, "incidence"), written(pairs, "cannot")
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if left.empty:

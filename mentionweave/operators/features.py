@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import lexicons as lex
+from .mentions import BASE
 
 NON_PRON = "m_type IN ('name', 'nominal')"
 
@@ -33,6 +34,11 @@ def str_match_nonpron(m: DataFrame) -> DataFrame:
     return by_key(m.where(NON_PRON).where("norm_text != ''"), "str_match_nonpron", F.col("norm_text"))
 
 
+def str_match_typed(m: DataFrame) -> DataFrame:
+    """F01 with the entity type as a conjunct (F12); an unknown type matches nothing."""
+    return by_key(m.where(NON_PRON).where("norm_text != ''"), "str_match_typed", F.col("norm_text"), F.col("e_type"))
+
+
 def str_match_pron(m: DataFrame) -> DataFrame:
     """F02."""
     return by_key(m.where("m_type = 'pronoun'"), "str_match_pron", F.col("norm_text"))
@@ -107,7 +113,7 @@ def pron_agree(m: DataFrame) -> DataFrame:
 
 
 def _pair(df: DataFrame, etype: str) -> DataFrame:
-    return df.select("doc_id", F.lit(etype).alias("etype"), "a", "b", F.abs(F.floor(F.col("b") / 1000) - F.floor(F.col("a") / 1000)).alias("dist"))
+    return df.select("doc_id", F.lit(etype).alias("etype"), "a", "b", F.abs(F.floor(F.col("b") / BASE) - F.floor(F.col("a") / BASE)).alias("dist"))
 
 
 def _with_previous(tokens: DataFrame, m: DataFrame) -> DataFrame:
@@ -192,11 +198,11 @@ def damp(distance: Column, kind: str = "inverse", tau: float = 2.0) -> Column:
 REGISTRY: dict[str, tuple[bool, Callable[[DataFrame, DataFrame], DataFrame]]] = {
     "str_match_nonpron": (True, lambda t, m: str_match_nonpron(m)), "str_match_pron": (True, lambda t, m: str_match_pron(m)), "alias": (True, lambda t, m: alias(m)),
     "synonym": (True, lambda t, m: synonym(m)), "all_speak": (True, all_speak), "agreement": (True, lambda t, m: agreement(m)),
-    "partial_match": (True, lambda t, m: partial_match(m)), "pron_agree": (True, lambda t, m: pron_agree(m)),
+    "str_match_typed": (True, lambda t, m: str_match_typed(m)), "partial_match": (True, lambda t, m: partial_match(m)), "pron_agree": (True, lambda t, m: pron_agree(m)),
     "apposition": (False, apposition), "relative_pronoun": (False, relative_pronoun), "head_mod_match": (False, lambda t, m: head_mod_match(m)),
     "substring": (False, lambda t, m: substring(m)), "dist_agree": (False, lambda t, m: dist_agree(m)),
 }
-FULL = tuple(n for n in REGISTRY if n not in ("partial_match", "pron_agree", "dist_agree"))
+FULL = tuple(n for n in REGISTRY if n not in ("str_match_typed", "partial_match", "pron_agree", "dist_agree"))
 #: The closest-first baseline's relations (1, 2, 3, 6, 7; 11 and 13 are key and weight).
 CF_COMPAT = ("str_match_nonpron", "str_match_pron", "alias", "agreement", "apposition", "dist_agree")
 RF_COMPAT = ("str_match_nonpron", "str_match_pron", "alias", "synonym", "agreement", "apposition", "relative_pronoun", "head_mod_match", "substring", "dist_agree")
@@ -207,8 +213,19 @@ def register(name: str, mergeable: bool, builder: Callable[[DataFrame, DataFrame
     REGISTRY[name] = (mergeable, builder)
 
 
-def build(tokens: DataFrame, mentions: DataFrame, names=FULL, damping: str = "inverse") -> DataFrame:
-    """All instances: (doc_id, etype, members, factor); factor < 1 only for damped degree-two edges."""
+def compatible_distance(edges: DataFrame, m: DataFrame) -> DataFrame:
+    """F14 for pairwise edges: dist is the number of compatible mentions between a and b; pairs that aren't known to agree keep that of sentences."""
+    rank = compatible_rank(m)
+    group = ["gender", "number", "sem_class"]
+    a = rank.select("doc_id", F.col("mention_id").alias("a"), *[F.col(c).alias(f"a_{c}") for c in group], F.col("rank").alias("rank_a"))
+    b = rank.select("doc_id", F.col("mention_id").alias("b"), *[F.col(c).alias(f"b_{c}") for c in group], F.col("rank").alias("rank_b"))
+    both = edges.join(a, ["doc_id", "a"], "left").join(b, ["doc_id", "b"], "left")
+    agree = F.coalesce(F.expr(" AND ".join(f"a_{c} = b_{c}" for c in group)), F.lit(False))
+    return both.select("doc_id", "etype", "a", "b", F.when(agree, F.abs(F.col("rank_b") - F.col("rank_a")) - 1).otherwise(F.col("dist")).alias("dist"))
+
+
+def build(tokens: DataFrame, mentions: DataFrame, names=FULL, damping: str = "inverse", distance: str = "sentences") -> DataFrame:
+    """All instances: (doc_id, etype, members, factor); factor < 1 only for damped degree-two edges, by their distance in sentences or compatible mentions."""
     out = None
     for name in names:
         mergeable, builder = REGISTRY[name]
@@ -216,6 +233,7 @@ def build(tokens: DataFrame, mentions: DataFrame, names=FULL, damping: str = "in
         if mergeable:
             edges = edges.select("doc_id", "etype", "members", F.lit(1.0).alias("factor"))
         else:
+            edges = compatible_distance(edges, mentions) if distance == "compatible" else edges
             edges = edges.select("doc_id", "etype", F.array("a", "b").alias("members"), damp(F.col("dist"), damping).alias("factor"))
         out = edges if out is None else out.unionByName(edges)
     return out

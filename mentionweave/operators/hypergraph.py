@@ -107,6 +107,29 @@ def merge_cliques(pairs: DataFrame, etype: str) -> DataFrame:
     return pairs.select("doc_id", "a", "b").groupBy("doc_id").applyInPandas(run, "doc_id bigint, etype string, members array<bigint>")
 
 
+def merge_components(pairs: DataFrame, etype: str) -> DataFrame:
+    """Mentions that a chain of pairs connects are one edge, found by union-find in each document: (doc_id, a, b) to (doc_id, etype, members)."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        up: dict[int, int] = {}
+
+        def find(x: int) -> int:
+            while up.setdefault(x, x) != x:
+                up[x] = up[up[x]]
+                x = up[x]
+            return x
+
+        for a, b in zip(pdf["a"].tolist(), pdf["b"].tolist(), strict=True):
+            p, q = find(a), find(b)
+            up[max(p, q)] = min(p, q)
+        sets: dict[int, list[int]] = {}
+        for x in sorted(up):
+            sets.setdefault(find(x), []).append(x)
+        return pd.DataFrame({"doc_id": pdf["doc_id"].iloc[0], "etype": etype, "members": list(sets.values())})
+
+    return pairs.select("doc_id", "a", "b").groupBy("doc_id").applyInPandas(run, "doc_id bigint, etype string, members array<bigint>")
+
+
 def components(pairs: DataFrame, max_rounds: int = 40) -> DataFrame:
     """(doc_id, mention_id, comp): comp is the smallest mention of the component, within documents.
 

@@ -2,7 +2,7 @@
 
 Classes of tokens: D determiner, P pronoun, R relative pronoun directly after a nominal, F function word or
 sign, N the rest.  A chunk is a maximal run of N with the determiner before it; pronouns stand alone.
-A mention's id is sent_id * 1000 + the number of its head token, so system and key mentions meet on it.
+A mention's id is sent_id * BASE + the number of its head token, so system and key mentions meet on it.
 """
 
 from __future__ import annotations
@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 
 from ..functions import lexicons as lex
 
+#: Tokens of a sentence at most, in a mention's id.
+BASE = 1_000_000
 TOKEN = r"[\p{L}\p{N}#_]+|[^\s\p{L}\p{N}#_]"
 
 
@@ -53,7 +55,7 @@ def chunk(tokens: DataFrame) -> DataFrame:
     led = (F.col("cls") == "N") & (F.col("lead_cls") == "D")
     m_type = F.when(F.col("cls") == "P", "pronoun").when(F.col("cls") == "R", "relative").when(~led & F.regexp_like(forms[0], F.lit("^[A-Z]")), "name").otherwise("nominal")
     return grouped.select(
-        "doc_id", (F.col("sent_id") * 1000 + F.col("end_tok")).alias("mention_id"), "sent_id",
+        "doc_id", (F.col("sent_id") * BASE + F.col("end_tok")).alias("mention_id"), "sent_id",
         (F.col("first_tok") - F.when(led, 1).otherwise(0)).alias("start_tok"), "end_tok",
         F.array_join(forms, " ").alias("text"), F.array_join(low, " ").alias("norm_text"), F.element_at(low, -1).alias("head"),
         F.array_join(F.slice(low, F.lit(1), F.size(low) - 1), " ").alias("mods"), m_type.alias("m_type"), led.alias("led"),
@@ -63,7 +65,7 @@ def chunk(tokens: DataFrame) -> DataFrame:
 def expand_embedded(mentions: DataFrame) -> DataFrame:
     """Led nominals of several words give their first modifier as an inner mention too."""
     inner = mentions.where("m_type = 'nominal' AND led AND mods != ''").select(
-        "doc_id", (F.col("sent_id") * 1000 + F.col("start_tok") + 1).alias("mention_id"), "sent_id", (F.col("start_tok") + 1).alias("start_tok"), (F.col("start_tok") + 1).alias("end_tok"),
+        "doc_id", (F.col("sent_id") * BASE + F.col("start_tok") + 1).alias("mention_id"), "sent_id", (F.col("start_tok") + 1).alias("start_tok"), (F.col("start_tok") + 1).alias("end_tok"),
         F.element_at(F.split("text", " "), 1).alias("text"), F.element_at(F.split("norm_text", " "), 1).alias("norm_text"), F.element_at(F.split("norm_text", " "), 1).alias("head"),
         F.lit("").alias("mods"), F.lit("nominal").alias("m_type"), F.lit(False).alias("led"),
     )

@@ -133,12 +133,22 @@ def hungarian(profit: np.ndarray) -> float:
 
 
 def _aligned(c: DataFrame, phi: str) -> DataFrame:
-    """(doc_id, total): best alignment of each document, found in its overlap components."""
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        k, ki = np.unique(pdf["k"].to_numpy().astype(str), return_inverse=True)
-        r, ri = np.unique(pdf["r"].to_numpy().astype(str), return_inverse=True)
-        n = pdf["n"].to_numpy().astype(float)
-        value = n if phi == "phi3" else 2 * n / (pdf["size_k"].to_numpy() + pdf["size_r"].to_numpy())
+    """(doc_id, total): value of the best alignment of each document, in parts.
+
+    An overlap component with one entity on a side is settled by the largest of its cells, without Python; what is left is
+    sorted by document and aligned many documents a batch.
+    """
+    near_k, near_r = Window.partitionBy("doc_id", "k"), Window.partitionBy("doc_id", "r")
+    value = F.col("n").cast("double") if phi == "phi3" else 2 * F.col("n") / (F.col("size_k") + F.col("size_r"))
+    deg = c.select("doc_id", "k", "r", value.alias("value")).withColumn("of_k", F.count("*").over(near_k)).withColumn("of_r", F.count("*").over(near_r))
+    star = deg.withColumn("star_r", F.max("of_k").over(near_r) == 1).withColumn("star_k", F.max("of_r").over(near_k) == 1)
+    by_r = star.where("star_r").groupBy("doc_id", "r").agg(F.max("value").alias("total")).select("doc_id", "total")
+    by_k = star.where("star_k AND NOT star_r").groupBy("doc_id", "k").agg(F.max("value").alias("total")).select("doc_id", "total")
+    left = star.where("NOT star_k AND NOT star_r").select("doc_id", F.xxhash64("k").alias("k"), F.xxhash64("r").alias("r"), "value")
+
+    def best(k: np.ndarray, r: np.ndarray, value: np.ndarray) -> float:
+        k, ki = np.unique(k, return_inverse=True)
+        r, ri = np.unique(r, return_inverse=True)
         part = np.arange(len(k) + len(r))
         while True:
             low = np.minimum(part[ki], part[len(k) + ri])
@@ -156,9 +166,27 @@ def _aligned(c: DataFrame, phi: str) -> DataFrame:
             grid = np.zeros((len(a), len(b)))
             grid[ai, bi] = value[rows]
             total += grid.max() if 1 in grid.shape else hungarian(grid)
-        return pd.DataFrame({"doc_id": [pdf["doc_id"].iloc[0]], "total": [total]})
+        return total
+
+    def run(frames):
+        held = None
+        for pdf in frames:
+            pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
+            doc = pdf["doc_id"].to_numpy()
+            cuts = [0, *(np.nonzero(np.diff(doc))[0] + 1).tolist()]
+            yield _totals(pdf, cuts, best)
+            held = pdf.iloc[cuts[-1] :]
+        if held is not None and len(held):
+            yield _totals(held, [0, len(held)], best)
+
+    hard = left.repartition("doc_id").sortWithinPartitions("doc_id").mapInPandas(run, "doc_id bigint, total double")
+    return by_r.unionByName(by_k).unionByName(hard)
 
-    return c.groupBy("doc_id").applyInPandas(run, "doc_id bigint, total double")
+
+def _totals(pdf: pd.DataFrame, cuts: list[int], best) -> pd.DataFrame:
+    doc, k, r, value = (pdf[c].to_numpy() for c in ("doc_id", "k", "r", "value"))
+    spans = list(zip(cuts, cuts[1:], strict=False))
+    return pd.DataFrame({"doc_id": [int(doc[a]) for a, _ in spans], "total": [float(best(k[a:b], r[a:b], value[a:b])) for a, b in spans]}).astype({"doc_id": "int64", "total": "float64"})
 
 
 def ceaf(key: DataFrame, response: DataFrame, phi: str = "phi3", variant: str = "none", by: tuple[str, ...] = ()) -> DataFrame:
@@ -171,6 +199,11 @@ def ceaf(key: DataFrame, response: DataFrame, phi: str = "phi3", variant: str =
     return _ratio(parts.unionByName(row(size(rp), p_den=F.col("c"))).unionByName(row(size(kr), r_den=F.col("c"))), list(by))
 
 
+def shift(a: DataFrame, b: DataFrame) -> DataFrame:
+    """How recall and precision of system a stand to those of b: (d_recall, d_precision)."""
+    return a.select(F.col("recall").alias("ra"), F.col("precision").alias("pa")).crossJoin(F.broadcast(b.select("recall", "precision"))).select((F.col("ra") - F.col("recall")).alias("d_recall"), (F.col("pa") - F.col("precision")).alias("d_precision"))
+
+
 def macro(per_doc: DataFrame) -> DataFrame:
     """Mean of per-document scores."""
     return per_doc.agg(F.avg("recall").alias("recall"), F.avg("precision").alias("precision"), F.avg("f1").alias("f1"))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from .functions import lexicons as lex
+from .operators.mentions import BASE
 
 
 def _in(words) -> str:
@@ -28,7 +29,7 @@ CTES: dict[str, tuple[tuple[str, ...], str]] = {
         WHEN 1 THEN 'It bought the ' || split_part(p_name, ' ', 2) || ' that Supplier ' || l_suppkey || ' made .'
         WHEN 2 THEN s_name || ' said it shipped the ' || p_name || ' .'
         ELSE 'Customer ' || o_custkey || ' told Supplier ' || l_suppkey || ' that the ' || p_name || ' was late .' END FROM lines"""),
-    "gold": (("lines", "heads"), """SELECT doc_id, e AS entity_id, CAST(sent_id * 1000 + tok AS BIGINT) AS mention_id FROM (
+    "gold": (("lines", "heads"), f"""SELECT doc_id, e AS entity_id, CAST(sent_id * {BASE} + tok AS BIGINT) AS mention_id FROM (
         SELECT doc_id, sent_id, unnest(['C:' || o_custkey, 'P:' || l_partkey, 'S:' || l_suppkey]) AS e, unnest([2, 6, 8]) AS tok FROM lines WHERE t = 0
         UNION ALL SELECT doc_id, sent_id, unnest(['C:' || o_custkey, 'P:' || l_partkey, 'P:' || l_partkey, 'S:' || l_suppkey]), unnest([1, 4, 5, 7]) FROM lines WHERE t = 1
         UNION ALL SELECT doc_id, sent_id, unnest(['S:' || l_suppkey, 'S:' || l_suppkey, 'P:' || l_partkey]), unnest([1, 3, 7]) FROM lines WHERE t = 2
@@ -42,7 +43,7 @@ CTES: dict[str, tuple[tuple[str, ...], str]] = {
         FROM (SELECT *, lag(base) OVER (PARTITION BY doc_id, sent_id ORDER BY tok_id) AS bef FROM based)"""),
     "runs": (("classed",), """SELECT *, sum(CASE WHEN cls <> 'N' OR bef <> 'N' THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id, sent_id ORDER BY tok_id ROWS UNBOUNDED PRECEDING) AS island
         FROM classed WHERE cls IN ('N', 'P', 'R')"""),
-    "chunks": (("runs",), """SELECT doc_id, sent_id * 1000 + end_tok AS mention_id, sent_id, first_tok - CASE WHEN led THEN 1 ELSE 0 END AS start_tok, end_tok, text, lower(text) AS norm_text,
+    "chunks": (("runs",), f"""SELECT doc_id, sent_id * {BASE} + end_tok AS mention_id, sent_id, first_tok - CASE WHEN led THEN 1 ELSE 0 END AS start_tok, end_tok, text, lower(text) AS norm_text,
         lower(list_last(forms)) AS head, lower(array_to_string(forms[1:len(forms) - 1], ' ')) AS mods,
         CASE WHEN cls = 'P' THEN 'pronoun' WHEN cls = 'R' THEN 'relative' WHEN NOT led AND regexp_matches(text, '^[A-Z]') THEN 'name' ELSE 'nominal' END AS m_type, led FROM (
         SELECT doc_id, sent_id, min(tok_id) AS first_tok, max(tok_id) AS end_tok, list(form ORDER BY tok_id) AS forms, string_agg(form, ' ' ORDER BY tok_id) AS text, min(cls) AS cls,
@@ -73,12 +74,13 @@ _ALIAS = r"regexp_extract(norm_text, '^([a-z]+)[#_ ]0*([0-9]+)$', 1) || ' ' || r
 
 
 def _pairs(etype: str, body: str) -> str:
-    return f"SELECT doc_id, '{etype}' AS etype, a, b, CAST(abs(b // 1000 - a // 1000) AS BIGINT) AS dist FROM ({body})"
+    return f"SELECT doc_id, '{etype}' AS etype, a, b, CAST(abs(b // {BASE} - a // {BASE}) AS BIGINT) AS dist FROM ({body})"
 
 
 #: Feature name to (CTEs, SQL); mergeable ones give members, pairwise ones a, b, dist.
 FEATURES: dict[str, tuple[tuple[str, ...], str]] = {
     "str_match_nonpron": (("ments",), _keyed("str_match_nonpron", "ments", "norm_text AS k", f"{_NONPRON} AND norm_text <> ''")),
+    "str_match_typed": (("ments",), _keyed("str_match_typed", "ments", "norm_text AS k1, e_type AS k2", f"{_NONPRON} AND norm_text <> '' AND e_type IS NOT NULL")),
     "str_match_pron": (("ments",), _keyed("str_match_pron", "ments", "norm_text AS k", "m_type = 'pronoun'")),
     "alias": (("ments",), _keyed("alias", f"(SELECT doc_id, mention_id, {_ALIAS} AS k0 FROM ments WHERE m_type = 'name' AND regexp_matches(norm_text, '^([a-z]+)[#_ ]0*([0-9]+)$'))", "k0 AS k")),
     "synonym": (("ments",), _keyed("synonym", f"(SELECT doc_id, mention_id, {_case('head', lex.SYNSETS)} AS k0 FROM ments WHERE {_NONPRON})", "k0 AS k", "k0 IS NOT NULL")),
@@ -97,7 +99,7 @@ FEATURES: dict[str, tuple[tuple[str, ...], str]] = {
     "dist_agree": (("ments",), _pairs("dist_agree", """SELECT doc_id, unnest([lag(mention_id, 1) OVER o, lag(mention_id, 2) OVER o, lag(mention_id, 3) OVER o]) AS a, mention_id AS b FROM ments
         WHERE gender IS NOT NULL AND number IS NOT NULL AND sem_class IS NOT NULL WINDOW o AS (PARTITION BY doc_id, gender, number, sem_class ORDER BY mention_id)""") + " WHERE a IS NOT NULL"),
 }
-MERGEABLE = ("str_match_nonpron", "str_match_pron", "alias", "synonym", "all_speak", "agreement", "partial_match", "pron_agree")
+MERGEABLE = ("str_match_nonpron", "str_match_typed", "str_match_pron", "alias", "synonym", "all_speak", "agreement", "partial_match", "pron_agree")
 
 
 def with_ctes(needs: tuple[str, ...], sql: str, **more: str) -> str:
@@ -112,7 +114,7 @@ def with_ctes(needs: tuple[str, ...], sql: str, **more: str) -> str:
 
     for n in needs:
         add(n)
-    parts = [f"{n} AS ({CTES[n][1]})" for n in order] + [f"{k} AS ({v})" for k, v in more.items()]
+    parts = [f"{n} AS MATERIALIZED ({CTES[n][1]})" for n in order] + [f"{k} AS MATERIALIZED ({v})" for k, v in more.items()]
     return ("WITH " + ",\n".join(parts) + "\n" if parts else "") + sql
 
 
@@ -133,12 +135,12 @@ def edges_sql(names) -> tuple[tuple[str, ...], str]:
     return tuple(needs), " UNION ALL ".join(parts)
 
 
-def weights_sql(mode: str, edges: str = "edges", key: str = "keys") -> str:
+def weights_sql(mode: str, edges: str = "edges", key: str = "keys", twins: str = "LEFT JOIN", prior: tuple[float, float] = (0, 0)) -> str:
     hit, of = {"all": ("sum(CASE WHEN most = card THEN 1 ELSE 0 END)", "count(*)"), "pair": ("sum(hits)", "sum(card * (card - 1) / 2)"), "mean": ("sum(hits / (card * (card - 1) / 2))", "count(*)")}[mode]
-    return f"""SELECT etype, {hit}::DOUBLE / {of} AS weight, count(*) AS support FROM (
+    return f"""SELECT etype, ({hit} + {prior[0]})::DOUBLE / ({of} + {prior[1]}) AS weight, count(*) AS support FROM (
         SELECT doc_id, etype, members, sum(n) AS card, max(n) AS most, sum(n * (n - 1) / 2) AS hits FROM (
         SELECT i.doc_id, etype, members, coalesce(entity_id, 'x#' || i.mention_id) AS g, count(*) AS n FROM (SELECT doc_id, etype, members, unnest(members) AS mention_id FROM {edges}) i
-        LEFT JOIN {key} k ON i.doc_id = k.doc_id AND i.mention_id = k.mention_id GROUP BY ALL) GROUP BY ALL) WHERE card >= 2 GROUP BY etype"""
+        {twins} {key} k ON i.doc_id = k.doc_id AND i.mention_id = k.mention_id GROUP BY ALL) GROUP BY ALL) WHERE card >= 2 GROUP BY etype"""
 
 
 def ledger_edges_sql(keys: dict[str, tuple[str, ...]]) -> str:

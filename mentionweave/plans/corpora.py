@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..operators.mentions import BASE
 from ..sources.tables import table
 
 LEDGER_KEYS = {"name_brand": ("p_name", "p_brand"), "name_size": ("p_name", "p_size"), "brand_type_size": ("p_brand", "p_type", "p_size")}
@@ -48,7 +49,7 @@ def notes_sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def notes_key(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Gold clusters of the order notes: (doc_id, entity_id, mention_id); mention_id = sent_id * 1000 + number of the head token."""
+    """Gold clusters of the order notes: (doc_id, entity_id, mention_id); mention_id = sent_id * BASE + number of the head token."""
     customer, part, supplier = (F.concat(F.lit(p), F.col(c)) for p, c in (("C:", "o_custkey"), ("P:", "l_partkey"), ("S:", "l_suppkey")))
     at = lambda who, tok: F.struct(who.alias("entity_id"), F.lit(tok).cast("bigint").alias("tok"))
     found = (
@@ -60,7 +61,7 @@ def notes_key(spark: SparkSession, sf_dir: str) -> DataFrame:
     lines = numbered_lines(spark, sf_dir).select("doc_id", "sent_id", F.explode(found).alias("m"))
     nation = F.concat(F.lit("N:"), F.col("n_nationkey"))
     first = heads_of_notes(spark, sf_dir).select("doc_id", F.lit(0).cast("bigint").alias("sent_id"), F.explode(F.array(at(customer, 1), at(nation, 3), at(customer, 7))).alias("m"))
-    return lines.unionByName(first).select("doc_id", "m.entity_id", (F.col("sent_id") * 1000 + F.col("m.tok")).alias("mention_id"))
+    return lines.unionByName(first).select("doc_id", "m.entity_id", (F.col("sent_id") * BASE + F.col("m.tok")).alias("mention_id"))
 
 
 def ledger(spark: SparkSession, sf_dir: str) -> DataFrame:

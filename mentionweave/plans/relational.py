@@ -121,16 +121,30 @@ def similarity_join_lsh(spark, d):
     return model.approxSimilarityJoin(v.where("vec_id % 20 = 0"), v, 9.0, "dist").select(F.col("datasetA.vec_id").alias("a"), F.col("datasetB.vec_id").alias("b"), F.round("dist", 4).alias("dist")).where("a != b")
 
 
+@query("SELECT count(*) AS n_pairs, true AS recall_ok FROM embeddings a JOIN embeddings b ON a.vec_id % 20 = 0 AND a.vec_id <> b.vec_id AND list_distance(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) < 9.0")
+def similarity_join_recall(spark, d):
+    """The share of the exact pairs, met by comparing the query set with all rows, that the approximate join has is at least 0.9."""
+    v = table(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
+    queries = v.where("vec_id % 20 = 0").select(F.col("vec_id").alias("a"), F.col("e").alias("x"))
+    far = F.sqrt(F.aggregate(F.zip_with("x", "e", lambda p, q: (p - q) * (p - q)), F.lit(0.0), lambda s, t: s + t))
+    exact = v.join(queries, F.col("vec_id") != F.col("a")).where(far < 9.0).select("a", F.col("vec_id").alias("b"))
+    both = exact.join(similarity_join_lsh(spark, d).select("a", "b", F.lit(1).alias("met")), ["a", "b"], "left")
+    return both.agg(F.count("*").alias("n_pairs"), (F.count("met") >= 0.9 * F.count("*")).alias("recall_ok"))
+
+
 @query("SELECT l_returnflag, sum(l_quantity) AS q, round(avg(l_discount), 6) AS d, min(l_shipdate)::VARCHAR AS first, max(l_linenumber) AS m, count(*) FILTER (l_tax > 0.04) AS taxed FROM lineitem GROUP BY l_returnflag")
 def grouped_sums(spark, d):
     """A01."""
     return table(spark, d, "lineitem").groupBy("l_returnflag").agg(F.sum("l_quantity").alias("q"), F.round(F.avg("l_discount"), 6).alias("d"), F.min("l_shipdate").cast("string").alias("first"), F.max("l_linenumber").alias("m"), F.count_if(F.col("l_tax") > 0.04).alias("taxed"))
 
 
-@query()
+@query("SELECT l_suppkey, count(DISTINCT l_partkey) AS parts, true AS parts_near, true AS median_near FROM lineitem GROUP BY l_suppkey")
 def approximate_profile(spark, d):
-    """A03."""
-    return table(spark, d, "lineitem").groupBy("l_suppkey").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_quantity", 0.5).alias("median_quantity"))
+    """A distinct count within 5 % of the exact one, a median with at most 51 % of the rows on either side."""
+    line = table(spark, d, "lineitem").select("l_suppkey", "l_partkey", "l_quantity")
+    near = line.groupBy("l_suppkey").agg(F.count_distinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.01).alias("guess"), F.percentile_approx("l_quantity", 0.5, 10_000).alias("median"))
+    sides = line.join(near.select("l_suppkey", "median"), "l_suppkey").groupBy("l_suppkey").agg((F.greatest(F.count_if(F.col("l_quantity") < F.col("median")), F.count_if(F.col("l_quantity") > F.col("median"))) <= 0.51 * F.count("*") + 1).alias("median_near"))
+    return near.join(sides, "l_suppkey").select("l_suppkey", "parts", (F.abs(F.col("guess") - F.col("parts")) <= 0.05 * F.col("parts") + 1).alias("parts_near"), "median_near")
 
 
 @query("SELECT l_suppkey, array_to_string(list(DISTINCT l_linenumber ORDER BY l_linenumber), ',') AS numbers, arg_max(l_orderkey, {'p': l_extendedprice, 'o': l_orderkey}) AS dearest FROM lineitem GROUP BY l_suppkey")

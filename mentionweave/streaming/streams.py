@@ -58,11 +58,12 @@ def stream_windows(spark, d):
     return _finish(df, "append", spark)
 
 
-@query()
+@query("""SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT *, sum(CASE WHEN before IS NULL OR ts - before > INTERVAL 30 MINUTE THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS session FROM (
+    SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS before FROM events)) GROUP BY user_id, session HAVING max(ts) + INTERVAL 30 MINUTE <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)""")
 def stream_sessions(spark, d):
     """A session per user is a document; it is given out when the watermark closes it."""
     df = _events(spark, d).groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").alias("start"), "n")
-    return _finish(df, "append", spark)
+    return _finish(df, "append", spark).withColumn("start", F.col("start").cast("timestamp_ntz"))
 
 
 @query("SELECT DISTINCT user_id, event_type, ts::VARCHAR AS ts FROM events")

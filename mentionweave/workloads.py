@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from . import oracles as o
 from .operators import baselines, features, hypergraph, mentions, metrics, partition
 from .plans import corpora, experiments, relational
+from .plans.storage import written
 from .sources.tables import table
 from .streaming import streams
 
@@ -103,7 +104,7 @@ def mention_attributes(spark, d):
     return notes_mentions(spark, d)[1].select("doc_id", "mention_id", "e_type", "gender", "number", "sem_class")
 
 
-@query("embedded_mentions", o.with_ctes(("chunks",), "SELECT doc_id, sent_id * 1000 + start_tok + 1 AS mention_id, split_part(norm_text, ' ', 1) AS norm_text FROM chunks WHERE m_type = 'nominal' AND led AND mods <> ''"))
+@query("embedded_mentions", o.with_ctes(("chunks",), "SELECT doc_id, sent_id * 1000000 + start_tok + 1 AS mention_id, split_part(norm_text, ' ', 1) AS norm_text FROM chunks WHERE m_type = 'nominal' AND led AND mods <> ''"))
 def embedded_mentions(spark, d):
     found = mentions.chunk(mentions.tokenize(corpora.notes_sentences(spark, d)))
     return mentions.expand_embedded(found).join(found.select("doc_id", "mention_id"), ["doc_id", "mention_id"], "left_anti").select("doc_id", "mention_id", "norm_text")
@@ -138,7 +139,7 @@ def _edge(name: str, spark: SparkSession, d: str) -> DataFrame:
     return edges.withColumn("members", F.array_join("members", ",")) if mergeable else edges.select("doc_id", "a", "b", "dist")
 
 
-for _query, _feature in {"edge_str_nonpron": "str_match_nonpron", "edge_str_pron": "str_match_pron", "edge_alias": "alias", "edge_synonym": "synonym", "edge_speech": "all_speak", "edge_agreement": "agreement", "edge_apposition": "apposition", "edge_relative": "relative_pronoun", "edge_head_mod": "head_mod_match", "edge_substring": "substring", "edge_dist_agree": "dist_agree", "edge_partial": "partial_match", "edge_pron_agree": "pron_agree"}.items():
+for _query, _feature in {"edge_str_nonpron": "str_match_nonpron", "edge_str_pron": "str_match_pron", "edge_alias": "alias", "edge_synonym": "synonym", "edge_speech": "all_speak", "edge_agreement": "agreement", "edge_apposition": "apposition", "edge_relative": "relative_pronoun", "edge_head_mod": "head_mod_match", "edge_substring": "substring", "edge_dist_agree": "dist_agree", "edge_partial": "partial_match", "edge_pron_agree": "pron_agree", "edge_str_typed": "str_match_typed"}.items():
     query(_query, o.feature_sql(_feature))(partial(_edge, _feature))
 
 
@@ -153,6 +154,14 @@ def edge_alias_acronym(spark, d):
     return features.alias_acronym_pairs(notes_mentions(spark, d)[1]).select("doc_id", "a", "b")
 
 
+@query("merge_component_substring", o.with_ctes(o.FEATURES["substring"][0], f"""SELECT doc_id, 'substring' AS etype, array_to_string(list(m ORDER BY m), ',') AS members FROM (
+    WITH RECURSIVE reach(doc_id, m, x) AS (SELECT doc_id, m, x FROM near UNION SELECT r.doc_id, r.m, n.x FROM reach r JOIN near n ON r.doc_id = n.doc_id AND r.x = n.m) SELECT doc_id, m, min(x) AS root FROM reach GROUP BY ALL) GROUP BY doc_id, root""",
+    near=f"SELECT doc_id, a AS m, b AS x FROM ({o.FEATURES['substring'][1]}) UNION SELECT doc_id, b, a FROM ({o.FEATURES['substring'][1]})"))
+def merge_component_substring(spark, d):
+    """M12b."""
+    return hypergraph.merge_components(features.substring(notes_mentions(spark, d)[1]), "substring").withColumn("members", F.array_join("members", ","))
+
+
 @query("merge_clique_substring")
 def merge_clique_substring(spark, d):
     """M12a on a relation that isn't transitive."""
@@ -172,7 +181,20 @@ def notes_edges(spark, d, names=_ALL, damping="inverse"):
 
 
 def _weights(mode: str, spark: SparkSession, d: str) -> DataFrame:
-    return hypergraph.learn_weights(notes_edges(spark, d)[0], corpora.notes_key(spark, d), mode).select("etype", *_six("weight"), "support")
+    return _learned(spark, d, mode=mode)
+
+
+def _learned(spark: SparkSession, d: str, **options) -> DataFrame:
+    """Tokens and mentions are written once: each of the builders reads them, not the whole chain."""
+    tokens, found = (written(x, name) for x, name in zip(notes_mentions(spark, d), ("tokens", "mentions"), strict=True))
+    edges = written(features.build(tokens, found, _ALL), "edges")
+    return hypergraph.learn_weights(edges, corpora.notes_key(spark, d), **options).select("etype", *_six("weight"), "support")
+
+
+@query("weights_prior_skip", o.with_ctes((*_NEED, "gold"), f"{_W} FROM ({o.weights_sql('pair', twins='JOIN', prior=(1, 2))})", edges=_EDGES, keys="SELECT doc_id, mention_id, entity_id FROM gold"))
+def weights_prior_skip(spark, d):
+    """M10d, M10e: twinless members are skipped, and one hit in two trials is added."""
+    return _learned(spark, d, mode="pair", twinless="skip", prior=(1.0, 2.0))
 
 
 for _mode in ("all", "pair", "mean"):
@@ -216,6 +238,20 @@ def laplacian_entries(spark, d):
     return hypergraph.laplacian_entries(ledger_weighed(spark, d)[0]).select("doc_id", "i", "j", (F.round("value", 6) + F.lit(0.0)).alias("value"))
 
 
+_SCALED = {"rw": "CASE WHEN i = j THEN 1 ELSE 0 END - a / di.deg", "none": "CASE WHEN i = j THEN di.deg ELSE 0 END - a"}
+
+
+def _laplacian(scaling: str, spark: SparkSession, d: str) -> DataFrame:
+    """M15a, M15b."""
+    return hypergraph.laplacian_entries(ledger_weighed(spark, d)[0], scaling).select("doc_id", "i", "j", (F.round("value", 6) + F.lit(0.0)).alias("value"))
+
+
+for _scaling, _value in _SCALED.items():
+    query(f"laplacian_{_scaling}", o.ledger_weighed(KEYS, f"""SELECT a.doc_id, i, j, round({_value}, 6) + 0.0 AS value FROM (
+        SELECT x.doc_id, x.mention_id AS i, y.mention_id AS j, sum(x.w / x.card) AS a FROM inc x JOIN inc y ON x.doc_id = y.doc_id AND x.edge_id = y.edge_id AND x.mention_id <= y.mention_id GROUP BY ALL) a
+        JOIN deg di ON di.doc_id = a.doc_id AND di.mention_id = i"""))(partial(_laplacian, _scaling))
+
+
 @query("beta_removed", o.ledger_weighed(KEYS, "SELECT b.doc_id, b.mention_id FROM book b LEFT JOIN deg d ON b.doc_id = d.doc_id AND b.mention_id = d.mention_id WHERE coalesce(deg, 0) < 0.5"))
 def beta_removed(spark, d):
     edges, rows = ledger_weighed(spark, d)
@@ -253,6 +289,15 @@ def compatible_distance(spark, d):
     return features.compatible_rank(notes_mentions(spark, d)[1]).select("doc_id", "mention_id", "rank")
 
 
+@query("compatible_damped", o.with_ctes(o.FEATURES["dist_agree"][0], f"SELECT e.doc_id, a, b, y.rank - x.rank - 1 AS between, round(1.0::DOUBLE / (y.rank - x.rank), 6) AS factor FROM ({o.FEATURES['dist_agree'][1]}) e JOIN ranked x ON e.doc_id = x.doc_id AND a = x.mention_id JOIN ranked y ON e.doc_id = y.doc_id AND b = y.mention_id",
+    ranked="SELECT doc_id, mention_id, row_number() OVER (PARTITION BY doc_id, gender, number, sem_class ORDER BY mention_id) AS rank FROM ments WHERE gender IS NOT NULL AND number IS NOT NULL AND sem_class IS NOT NULL"))
+def compatible_damped(spark, d):
+    """F14 as a weight's factor."""
+    found = notes_mentions(spark, d)[1]
+    e = features.compatible_distance(features.dist_agree(found), found)
+    return e.select("doc_id", "a", "b", F.col("dist").cast("bigint").alias("between"), F.round(features.damp(F.col("dist")), 6).alias("factor"))
+
+
 @query("sweep_fixed_order", o.ledger_weighed(KEYS, f"""SELECT doc_id, rank, {_six_sql('cut', 'vol_left', 'vol_right')}, round(cut * (1 / vol_left + 1 / vol_right), 6) AS ncut FROM (
     SELECT d.doc_id, d.rank, v.vol_left, t.total - v.vol_left AS vol_right, c.cut FROM (SELECT doc_id, mention_id, row_number() OVER (PARTITION BY doc_id ORDER BY mention_id) AS rank FROM deg) d
     JOIN (SELECT doc_id, mention_id, sum(deg) OVER (PARTITION BY doc_id ORDER BY mention_id) AS vol_left FROM deg) v USING (doc_id, mention_id)
@@ -272,6 +317,62 @@ def ncut_of_key(spark, d):
     return hypergraph.ncut_of(edges, rows).select("doc_id", "entity_id", *_six("cut", "vol", "ncut"))
 
 
+_CLIQUES = "SELECT n_nationkey::BIGINT AS doc_id, 3 + n_nationkey::BIGINT % 4 AS p, 3 + n_nationkey::BIGINT % 5 AS q FROM nation"
+_CLIQUE_CUT = "SELECT *, 0.05 / (p + 0.1) + 0.05 / (q + 0.1) AS ncut FROM cliques"
+
+
+def two_cliques(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """Documents of two hyperedges of 3 to 7 mentions, joined by a weak pair: the best cut is known."""
+    sizes = table(spark, d, "nation").select(F.col("n_nationkey").cast("bigint").alias("doc_id"), (3 + F.col("n_nationkey") % 4).cast("bigint").alias("p"), (3 + F.col("n_nationkey") % 5).cast("bigint").alias("q"))
+    one = lambda name, members, w: F.struct(F.lit(name).alias("etype"), members.alias("members"), F.lit(w).alias("w"))
+    made = F.array(one("first", F.sequence(F.lit(1).cast("bigint"), F.col("p")), 1.0), one("second", F.sequence(F.col("p") + 1, F.col("p") + F.col("q")), 1.0), one("bridge", F.array(F.col("p"), F.col("p") + 1), 0.1))
+    edges = sizes.select("doc_id", F.explode(made).alias("e")).select("doc_id", "e.etype", "e.members", "e.w")
+    return edges, sizes.select("doc_id", F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("p") + F.col("q"))).alias("mention_id"))
+
+
+@query("r2_two_cliques", f"""WITH cliques AS ({_CLIQUES}), c AS ({_CLIQUE_CUT}) SELECT doc_id, m AS mention_id, 'e' || CASE WHEN m <= p THEN 1 ELSE p + 1 END AS entity_id, round(ncut, 6) AS ncut FROM c, unnest(range(1, p + q + 1)) AS t(m)""")
+def r2_two_cliques(spark, d):
+    """M16-M19, M32 at a real threshold: the two cliques come apart and stay whole; the first cut's Ncut is that of the bridge."""
+    edges, found = two_cliques(spark, d)
+    root = partition.split_tree(edges, 0.3).where("path = ''").select("doc_id", "mention_id", F.round("ncut", 6).alias("ncut"))
+    return partition.resolve(edges, found, partition.ResolverConfig(alpha=0.3)).join(root, ["doc_id", "mention_id"])
+
+
+@query("tree_two_cliques", f"""WITH cliques AS ({_CLIQUES}), c AS ({_CLIQUE_CUT}) SELECT alpha::DOUBLE AS alpha, doc_id, CASE WHEN ncut < alpha THEN 2 ELSE 1 END::BIGINT AS n_blocks FROM c, (VALUES (0.01), (0.02), (0.025), (0.03), (0.1), (0.3)) a(alpha)""")
+def tree_two_cliques(spark, d):
+    """Blocks per threshold from one tree."""
+    cut = partition.cut_tree(partition.split_tree(two_cliques(spark, d)[0], 0.3), [0.01, 0.02, 0.025, 0.03, 0.1, 0.3])
+    return cut.groupBy("alpha", "doc_id").agg(F.count_distinct("block").alias("n_blocks"))
+
+
+@query("distributed_two_cliques", f"WITH cliques AS ({_CLIQUES}) SELECT doc_id, m AS mention_id, m <= p AS with_first, true AS settled FROM cliques, unnest(range(1, p + q + 1)) AS t(m)")
+def distributed_two_cliques(spark, d):
+    """M16b on connected blocks: the signs of the second vector part the cliques, and every residual is under the tolerance."""
+    x = partition.fiedler_distributed(two_cliques(spark, d)[0], tolerance=1e-6)
+    first = x.where("mention_id = 1").select("doc_id", F.signum("x").alias("sign"))
+    return x.join(first, "doc_id").select("doc_id", "mention_id", (F.signum("x") == F.col("sign")).alias("with_first"), (F.col("residual") <= 1e-6).alias("settled"))
+
+
+@query("udtf_two_cliques", f"WITH cliques AS ({_CLIQUES}) SELECT doc_id, m AS mention_id, 'e' || CASE WHEN m <= p THEN 1 ELSE p + 1 END AS entity_id, 1::INTEGER AS depth FROM cliques, unnest(range(1, p + q + 1)) AS t(m)")
+def udtf_two_cliques(spark, d):
+    """G01 from SQL on documents whose cut is known."""
+    from .functions.udtf import register
+
+    register(spark)
+    hypergraph.incidence(two_cliques(spark, d)[0]).select("doc_id", "edge_id", "w", "mention_id").createOrReplaceTempView("clique_incidence")
+    return spark.sql("SELECT * FROM resolve_document(TABLE(clique_incidence) PARTITION BY (doc_id), 0.3D, 0.0D)")
+
+
+@query("constrained_two_cliques", f"WITH cliques AS ({_CLIQUES}) SELECT doc_id, m AS mention_id, 'e' || CASE WHEN m = 2 THEN 2 ELSE 1 END AS entity_id FROM cliques, unnest(range(1, p + q + 1)) AS t(m)")
+def constrained_two_cliques(spark, d):
+    """At a threshold under every cut, 1 must go with the first of the second clique, and 2 alone is cut off by a cannot-link with 1."""
+    edges, found = two_cliques(spark, d)
+    ends = found.groupBy("doc_id").agg(F.max("mention_id").alias("last"))
+    must = ends.select("doc_id", F.explode(F.transform(F.sequence(F.lit(3).cast("bigint"), F.col("last")), lambda x: x)).alias("b")).select("doc_id", F.lit(1).cast("bigint").alias("a"), "b")
+    cannot = ends.select("doc_id", F.lit(1).cast("bigint").alias("a"), F.lit(2).cast("bigint").alias("b"))
+    return baselines.constrained(edges, found, must, cannot, 1e-6)
+
+
 def flagship(spark: SparkSession, d: str) -> DataFrame:
     """Weights on three fifths of the suppliers, R2 on all, entities per supplier."""
     rows = corpora.ledger(spark, d)
@@ -328,9 +429,7 @@ def distributed_fiedler(spark, d):
 
 # baselines -----------------------------------------------------------------------------------------------
 
-#: The reach that the SQL twins of these queries state; the baselines have none.
-SQL_REACH = 30
-_CAND = "SELECT x.doc_id, y.mention_id AS ante_id, x.mention_id AS ana_id FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY mention_id) AS r FROM ments) x JOIN (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY mention_id) AS r FROM ments) y ON x.doc_id = y.doc_id AND y.r < x.r AND y.r >= x.r - 30"
+_CAND = "SELECT x.doc_id, y.mention_id AS ante_id, x.mention_id AS ana_id FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY mention_id) AS r FROM ments) x JOIN (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY mention_id) AS r FROM ments) y ON x.doc_id = y.doc_id AND y.r < x.r"
 _TRAIN = "SELECT c.doc_id, c.ante_id, c.ana_id, CASE WHEN ante_id = closest THEN 1 ELSE 0 END AS label FROM cand c JOIN (SELECT doc_id, mention_id AS ana_id, lag(mention_id) OVER (PARTITION BY doc_id, entity_id ORDER BY mention_id) AS closest FROM (SELECT m.doc_id, m.mention_id, g.entity_id FROM ments m JOIN gold g ON m.doc_id = g.doc_id AND m.mention_id = g.mention_id)) l ON c.doc_id = l.doc_id AND c.ana_id = l.ana_id AND closest IS NOT NULL AND ante_id >= closest"
 _N = lambda e: f"coalesce(({e})::INT::DOUBLE, 0.0)"
 _PF = f"""SELECT p.*, {_N('j.sent_id - i.sent_id')} AS dist, {_N("j.m_type = 'pronoun'")} AS ana_pron, {_N("i.m_type = 'pronoun'")} AS ante_pron,
@@ -344,18 +443,18 @@ _SCORED = "SELECT doc_id, ante_id, ana_id, (2 * str_match + 2 * alias + appositi
 
 @query("pairs_training", o.with_ctes(("ments", "gold"), _TRAIN, cand=_CAND))
 def pairs_training(spark, d):
-    return baselines.training_pairs(notes_mentions(spark, d)[1], corpora.notes_key(spark, d), SQL_REACH)
+    return baselines.training_pairs(notes_mentions(spark, d)[1], corpora.notes_key(spark, d))
 
 
 @query("pairs_features", o.with_ctes(("ments", "gold"), _PF, cand=_CAND, pairs=_TRAIN, am=_AM))
 def pairs_features(spark, d):
     found = notes_mentions(spark, d)[1]
-    return baselines.pair_features(baselines.training_pairs(found, corpora.notes_key(spark, d), SQL_REACH), found)
+    return baselines.pair_features(baselines.training_pairs(found, corpora.notes_key(spark, d)), found)
 
 
 def _rule_scored(spark, d):
     found = notes_mentions(spark, d)[1]
-    return baselines.rule_score(baselines.pair_features(baselines.candidate_pairs(found, SQL_REACH), found))
+    return baselines.rule_score(baselines.pair_features(baselines.candidate_pairs(found), found))
 
 
 _DECODE = {"pairs": _CAND, "am": _AM, "pf": _PF, "scored": _SCORED}
@@ -379,6 +478,46 @@ def decode_tournament_rule(spark, d):
     return baselines.tournament(_rule_scored(spark, d))
 
 
+_CLOSED = """WITH RECURSIVE reach(doc_id, m, x) AS (SELECT doc_id, m, x FROM near UNION SELECT r.doc_id, r.m, n.x FROM reach r JOIN near n ON r.doc_id = n.doc_id AND r.x = n.m)
+    SELECT e.doc_id, 'e' || coalesce(least(root, e.mention_id), e.mention_id) AS entity_id, e.mention_id FROM ments e LEFT JOIN (SELECT doc_id, m, min(x) AS root FROM reach GROUP BY ALL) r ON e.doc_id = r.doc_id AND e.mention_id = r.m"""
+_LINKED = {
+    "closure": "SELECT doc_id, ante_id AS m, ana_id AS x FROM scored WHERE conf > 0.3 UNION SELECT doc_id, ana_id, ante_id FROM scored WHERE conf > 0.3",
+    "closest": "SELECT doc_id, m, x FROM (SELECT doc_id, ana_id, max(ante_id) AS ante_id FROM scored WHERE conf > 0.3 GROUP BY ALL), unnest([ante_id, ana_id]) AS t(m), unnest([ante_id, ana_id]) AS u(x) WHERE m <> x",
+    "best": "SELECT doc_id, m, x FROM (SELECT doc_id, ana_id, arg_max(ante_id, {'c': conf, 'a': ante_id}) AS ante_id FROM scored WHERE conf > 0.3 GROUP BY ALL), unnest([ante_id, ana_id]) AS t(m), unnest([ante_id, ana_id]) AS u(x) WHERE m <> x",
+}
+
+
+def _rule_response(kind: str, spark: SparkSession, d: str) -> DataFrame:
+    """B01, B02, B04 end to end with the fixed rule in the classifier's place."""
+    found = notes_mentions(spark, d)[1]
+    scored = _rule_scored(spark, d)
+    if kind == "closure":
+        return baselines.closure(scored, found, 0.3)
+    return baselines.close_links({"closest": baselines.decode_closest, "best": baselines.decode_best}[kind](scored, 0.3), found)
+
+
+def _rule_system(kind: str, spark: SparkSession, d: str) -> DataFrame:
+    return metrics.b3(corpora.notes_key(spark, d), written(_rule_response(kind, spark, d), "response"), "sys").select(*_six("recall", "precision", "f1"))
+
+
+for _kind, _near in _LINKED.items():
+    query(f"response_{_kind}_rule", o.with_ctes(("ments",), f"SELECT * FROM ({_CLOSED})", **_DECODE, near=_near))(partial(_rule_response, _kind))
+
+
+@query("inconsistent_clusters", o.with_ctes(("ments",), "SELECT doc_id, 'all' AS entity_id, count(DISTINCT gender) AS genders, count(DISTINCT number) AS numbers, count(DISTINCT sem_class) AS classes FROM ments GROUP BY ALL HAVING count(DISTINCT gender) > 1 OR count(DISTINCT number) > 1 OR count(DISTINCT sem_class) > 1"))
+def inconsistent_clusters(spark, d):
+    """B15 on one cluster a document: nearly all hold unlike attributes."""
+    found = notes_mentions(spark, d)[1]
+    return partition.inconsistencies(baselines.trivial(found, "one"), found)
+
+
+@query("response_assembly", o.with_ctes(("ments",), "SELECT doc_id, 'e' || min(mention_id) OVER (PARTITION BY doc_id, CASE WHEN m_type = 'name' THEN head ELSE 's#' || mention_id END) AS entity_id, mention_id FROM ments"))
+def response_assembly(spark, d):
+    """Parts of names by head, singletons for all others."""
+    found = notes_mentions(spark, d)[1]
+    return partition.to_response(found.where("m_type = 'name'").select("doc_id", "mention_id", F.col("head").alias("path")), found)
+
+
 _SINGLE = "SELECT doc_id, 'e' || mention_id AS entity_id, mention_id FROM ments"
 
 
@@ -394,8 +533,10 @@ def trivial_systems(spark, d):
 
 for _name, _f in experiments.BASELINE_QUERIES.items():
     query(_name)(_f)
+#: The answer to the worked example that is printed with it.
+_WORKED = "SELECT doc_id::BIGINT AS doc_id, entity_id, mention_id::BIGINT AS mention_id FROM (VALUES (0, 'e1', 1), (0, 'e1', 2), (0, 'e3', 3), (0, 'e1', 4), (0, 'e3', 5), (0, 'e1', 6)) t(doc_id, entity_id, mention_id)"
 for _name, _f in experiments.WORKLOADS.items():
-    query(_name)(_f)
+    query(_name, {"worked_example": _WORKED}.get(_name))(_f)
 
 # measures: the response is equal heads, a fixed system with twinless mentions on both sides -------------
 
@@ -419,7 +560,12 @@ _SETS = _HEAD | {
 }
 
 
-def _b3_sql(variant: str, by: str = "") -> str:
+def _before(sets: dict[str, str], own: dict[str, str]) -> dict[str, str]:
+    """``own`` CTEs first, in place of those of the same name."""
+    return own | {k: v for k, v in sets.items() if k not in own}
+
+
+def _b3_sql(variant: str, by: str = "", **sets: str) -> str:
     kp, rp, kr, rr = _VIEW[variant]
     cell = lambda k, r: f"(SELECT k.doc_id, k.entity_id AS ke, r.entity_id AS re, count(*) AS n FROM {k} k JOIN {r} r USING (doc_id, mention_id) GROUP BY ALL)"
     size = lambda t: f"(SELECT doc_id, entity_id, count(*) AS s FROM {t} GROUP BY ALL)"
@@ -429,11 +575,12 @@ def _b3_sql(variant: str, by: str = "") -> str:
     r = f"(SELECT {group}sum(n * n::DOUBLE / s) AS rn FROM (SELECT c.*, z.s FROM {cell(kr, rr)} c JOIN {size(kr)} z ON c.doc_id = z.doc_id AND ke = z.entity_id) {end})"
     pd, rd = f"(SELECT {group}count(*) AS pd FROM {rp} {end})", f"(SELECT {group}count(*) AS rd FROM {kr} {end})"
     score = f"SELECT {group}coalesce(rn, 0) / rd AS recall, coalesce(pn, 0) / pd AS precision FROM {pd} FULL JOIN {rd} {using} LEFT JOIN {p} {using} LEFT JOIN {r} {using}"
-    return o.with_ctes(("ments", "gold"), f"SELECT {group}{_six_sql('recall', 'precision')}, round(CASE WHEN recall + precision > 0 THEN 2 * recall * precision / (recall + precision) ELSE 0 END, 6) AS f1 FROM ({score})", **_SETS)
+    return o.with_ctes(("ments", "gold"), f"SELECT {group}{_six_sql('recall', 'precision')}, round(CASE WHEN recall + precision > 0 THEN 2 * recall * precision / (recall + precision) ELSE 0 END, 6) AS f1 FROM ({score})", **(_before(_SETS, sets)))
 
 
 def _head_system(spark, d):
-    return corpora.notes_key(spark, d), baselines.trivial(notes_mentions(spark, d)[1], "head")
+    """Written once: the measures read both sides several times."""
+    return written(corpora.notes_key(spark, d), "key"), written(baselines.trivial(notes_mentions(spark, d)[1], "head"), "response")
 
 
 def _b3(variant: str, spark: SparkSession, d: str) -> DataFrame:
@@ -474,6 +621,45 @@ def score_per_doc(spark, d):
     return metrics.b3(*_head_system(spark, d), by=("doc_id",)).select("doc_id", *_six("recall", "precision", "f1"))
 
 
+for _kind, _near in _LINKED.items():
+    query(f"b3_sys_{_kind}_rule", _b3_sql("sys", **_DECODE, near=_near, resp=f"SELECT * FROM ({_CLOSED})"))(partial(_rule_system, _kind))
+
+
+@query("macro_b3", f"SELECT round(avg(recall), 4) AS recall, round(avg(precision), 4) AS precision, round(avg(f1), 4) AS f1 FROM ({_b3_sql('none', 'doc_id')})")
+def macro_b3(spark, d):
+    """E16."""
+    return metrics.macro(metrics.b3(*_head_system(spark, d), by=("doc_id",))).select(*[F.round(c, 4).alias(c) for c in ("recall", "precision", "f1")])
+
+
+_KEPT = {"resp": "SELECT doc_id, head AS entity_id, mention_id FROM ments WHERE (doc_id * 7919 + mention_id * 104729) % 1000 >= 240"}
+_MISSED = " UNION ALL ".join([f"SELECT 'B3_{v}' AS measure, * FROM ({_b3_sql(v, **_KEPT)})" for v in _VIEW] + [f"SELECT 'MUC', {_six_sql('recall', 'precision')}, round(2 * recall * precision / (recall + precision), 6) AS f1 FROM ({o.with_ctes(('ments', 'gold'), 'SELECT r.num / r.den AS recall, p.num / p.den AS precision FROM ' + _MUC_SIDE('keyc', 'resp') + ' r, ' + _MUC_SIDE('resp', 'keyc') + ' p', **(_HEAD | _KEPT))})"])
+
+
+@query("twinless_scores", _MISSED)
+def twinless_scores(spark, d):
+    """W15 on all notes: every variant of B3, and MUC, when 24 % of the system's mentions are missed and spurious ones stay."""
+    key, found = written(corpora.notes_key(spark, d), "key"), notes_mentions(spark, d)[1]
+    kept = found.where((F.col("doc_id") * 7919 + F.col("mention_id") * 104729) % 1000 >= 240)
+    response = written(baselines.trivial(kept, "head"), "response")
+    scored = [(f"B3_{v}", metrics.b3(key, response, v)) for v in _VIEW] + [("MUC", metrics.muc(key, response))]
+    out = None
+    for name, score in scored:
+        one = score.select(F.lit(name).alias("measure"), *_six("recall", "precision", "f1"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_ONE = "SELECT doc_id, 'all' AS entity_id, mention_id FROM ments"
+
+
+@query("recall_precision_shift", f"SELECT round(a.recall - b.recall, 4) AS d_recall, round(a.precision - b.precision, 4) AS d_precision FROM ({_b3_sql('sys')}) a, ({_b3_sql('sys', resp=_ONE)}) b")
+def recall_precision_shift(spark, d):
+    """Equal heads against one cluster a document."""
+    key, head = _head_system(spark, d)
+    one = written(baselines.trivial(notes_mentions(spark, d)[1], "one"), "response")
+    return metrics.shift(metrics.b3(key, head, "sys"), metrics.b3(key, one, "sys")).select(*[F.round(c, 4).alias(c) for c in ("d_recall", "d_precision")])
+
+
 @query("paired_t_stat", o.with_ctes(("gold",), """SELECT count(d) AS n, round(avg(d), 6) AS mean_diff, round(avg(d) / (stddev_samp(d) / sqrt(count(d))), 4) AS t FROM (
     SELECT doc_id, sum(n * n::DOUBLE) / sum(n) / sum(n) - count(*)::DOUBLE / sum(n) AS d FROM (SELECT doc_id, entity_id, count(*) AS n FROM gold GROUP BY ALL) GROUP BY doc_id)"""))
 def paired_t_stat(spark, d):
