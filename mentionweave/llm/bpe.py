@@ -5,9 +5,8 @@ A text is cut by the tokenizer's pattern.  The pieces that a worker hasn't met y
 merge table, contracts in every piece the leftmost pair of the least rank, and ends when no piece
 has a pair.  Decoding joins (row, position, id) with the vocabulary and aggregates in order.
 
-The recursion keeps the rows of its rounds, so a query takes pieces whose bytes times bytes are within ``BUDGET``;
-a longer piece goes on in further queries of as many rounds as the budget has for it.  Work grows with the square of a
-piece, so a piece of over ``LONG_PIECE`` bytes is contracted with a heap, to the same result.
+The recursion keeps the rows of its rounds, so a query takes pieces whose bytes times bytes are within ``BUDGET``.  Work
+grows with the square of a piece, so one of over ``LONG_PIECE`` bytes is contracted with a heap, to the same result.
 """
 
 from __future__ import annotations
@@ -25,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import lean, position_of, ship_package
 
 LONG_PIECE = 2048
-#: Sum of squares of the bytes of a query's pieces: twice the rows that its rounds hold at most, 16 bytes each.
+#: Sum of squares of the bytes of a query's pieces, no less than LONG_PIECE squared: twice the rows that its rounds hold at most, 16 bytes each.
 BUDGET = 6_000_000
 #: Pieces that a worker keeps in each of two generations; the older one goes when the younger is full.
 MAX_KEPT = 300_000
@@ -48,7 +47,7 @@ WITH RECURSIVE walk(round, k, tok) AS (
     SELECT 0, k, tok FROM start
   UNION ALL
     (WITH pairs AS (
-        SELECT k, tok, lead(k) OVER line AS next_k, lead(tok) OVER line AS next_tok FROM walk WHERE round < $rounds WINDOW line AS (ORDER BY k)),
+        SELECT k, tok, lead(k) OVER line AS next_k, lead(tok) OVER line AS next_tok FROM walk WINDOW line AS (ORDER BY k)),
      hit AS (
         SELECT p.k >> 16 AS piece, min((m.made::BIGINT << 32) + ((p.k & 65535) << 16) + (p.next_k & 65535)) AS h
         FROM pairs p JOIN merges m ON m.pair = p.tok::BIGINT * 65536 + p.next_tok
@@ -56,7 +55,7 @@ WITH RECURSIVE walk(round, k, tok) AS (
      SELECT w.round + 1, w.k, CASE WHEN w.k & 65535 = (h.h >> 16) & 65535 THEN (h.h >> 32)::INTEGER ELSE w.tok END
      FROM walk w JOIN hit h ON h.piece = w.k >> 16 WHERE w.k & 65535 <> h.h & 65535)
 ), ends AS (SELECT k >> 16 AS piece, max(round) AS last FROM walk GROUP BY ALL)
-SELECT piece, list(tok::INTEGER ORDER BY k), list(k & 65535 ORDER BY k), max(last) FROM walk JOIN ends ON piece = k >> 16 AND round = last GROUP BY piece
+SELECT piece, list(tok::INTEGER ORDER BY k) FROM walk JOIN ends ON piece = k >> 16 AND round = last GROUP BY piece
 """
 
 
@@ -118,37 +117,33 @@ class Codec:
         """Encode pieces that aren't kept yet."""
         import numpy as np
 
-        short: list[tuple[int, np.ndarray, np.ndarray]] = []  # number, tokens, their positions
-        for i, piece in enumerate(pieces):
+        short: list[tuple[str, bytes]] = []
+        for piece in pieces:
             data = piece.encode("utf-8", "surrogatepass")
             if (whole := self.ranks.get(data)) is not None:
                 self.kept[piece] = whole.to_bytes(4, "little")
             elif len(data) > LONG_PIECE:
                 self.kept[piece] = np.array(self._heap(data), "<u4").tobytes()
             else:
-                short.append((i, self.single[np.frombuffer(data, np.uint8)], np.arange(len(data))))
+                short.append((piece, data))
         short.sort(key=lambda x: len(x[1]), reverse=True)
         while short:
             some, area = [], 0
-            while short and len(some) < QUERY_PIECES and (not some or area + len(short[-1][1]) ** 2 <= BUDGET):
+            while short and len(some) < QUERY_PIECES and area + len(short[-1][1]) ** 2 <= BUDGET:
                 some.append(short.pop())
                 area += len(some[-1][1]) ** 2
-            lengths = np.array([len(t) for _, t, _ in some])
-            rounds = max(BUDGET // int(lengths.sum()), 1)
-            key = np.repeat(np.arange(len(some), dtype=np.int64) << 16, lengths) + np.concatenate([at for _, _, at in some])
-            self.db.register("start", pa.table({"k": key, "tok": np.concatenate([t for _, t, _ in some])}))
-            got = self.db.sql(_ENCODE.replace("$rounds", str(rounds))).to_arrow_table()
+            joined = np.frombuffer(b"".join(d for _, d in some), np.uint8)
+            lengths = np.array([len(d) for _, d in some])
+            first = np.repeat(np.cumsum(lengths) - lengths, lengths)
+            key = (np.repeat(np.arange(len(some), dtype=np.int64), lengths) << 16) + np.arange(len(joined)) - first
+            self.db.register("start", pa.table({"k": key, "tok": self.single[joined]}))
+            got = self.db.sql(_ENCODE).to_arrow_table()
             self.db.unregister("start")
-            numbers, done = got.column(0).to_pylist(), got.column(3).to_pylist()
-            toks, ats = (got.column(c).combine_chunks() for c in (1, 2))
-            flat, at, ends = toks.flatten().to_numpy(), ats.flatten().to_numpy(), toks.offsets.to_numpy()
-            ends = (ends - ends[0]).tolist()
-            for k, (number, last) in enumerate(zip(numbers, done, strict=True)):
-                own = slice(ends[k], ends[k + 1])
-                if last < rounds:
-                    self.kept[pieces[some[number][0]]] = flat[own].astype("<u4").tobytes()
-                else:
-                    short.append((some[number][0], flat[own], at[own]))
+            lists = got.column(1).combine_chunks()
+            flat, ends = lists.flatten().to_numpy().astype("<u4").tobytes(), lists.offsets.to_numpy()
+            ends = (4 * (ends - ends[0])).tolist()
+            for k, number in enumerate(got.column(0).to_pylist()):
+                self.kept[some[number][0]] = flat[ends[k] : ends[k + 1]]
 
     def _known(self, cut_texts: list[list[str]]) -> list[bytes]:
         met = {p for pieces in cut_texts for p in pieces}
