@@ -72,7 +72,9 @@ def _f1(p: str = "precision", r: str = "recall"):
 def _ratio(parts: DataFrame, by: list[str]) -> DataFrame:
     """Sums (p_num, p_den, r_num, r_den) to recall, precision, f1 per group; all in one row if ``by`` is empty."""
     summed = parts.groupBy(*by).agg(*[F.coalesce(F.sum(c), F.lit(0.0)).alias(c) for c in ("p_num", "p_den", "r_num", "r_den")])
-    scored = summed.select(*by, F.coalesce(F.try_divide("r_num", "r_den"), F.lit(0.0)).alias("recall"), F.coalesce(F.try_divide("p_num", "p_den"), F.lit(0.0)).alias("precision"))
+    # twelve digits: what the order of the sums leaves behind them must not decide a tie later
+    share = lambda num, den: F.round(F.coalesce(F.try_divide(num, den), F.lit(0.0)), 12)
+    scored = summed.select(*by, share("r_num", "r_den").alias("recall"), share("p_num", "p_den").alias("precision"))
     return scored.withColumn("f1", _f1())
 
 
