@@ -224,14 +224,23 @@ def compatible_distance(edges: DataFrame, m: DataFrame) -> DataFrame:
     return both.select("doc_id", "etype", "a", "b", F.when(agree, F.abs(F.col("rank_b") - F.col("rank_a")) - 1).otherwise(F.col("dist")).alias("dist"))
 
 
-def build(tokens: DataFrame, mentions: DataFrame, names=FULL, damping: str = "inverse", distance: str = "sentences") -> DataFrame:
-    """All instances: (doc_id, etype, members, factor); factor < 1 only for damped degree-two edges, by their distance in sentences or compatible mentions."""
+def span(members: str | Column = "members") -> Column:
+    """Sentences between the first and the last mention of an edge."""
+    sent = lambda c: F.floor(c / BASE)
+    return sent(F.array_max(members)) - sent(F.array_min(members))
+
+
+def build(tokens: DataFrame, mentions: DataFrame, names=FULL, damping: str = "inverse", distance: str = "sentences", mergeable_damping: str = "none") -> DataFrame:
+    """All instances: (doc_id, etype, members, factor); factor < 1 only for damped degree-two edges, by their distance in sentences or compatible mentions.
+
+    ``mergeable_damping`` other than none damps the mergeable edges too, by the sentences they span (B16).
+    """
     out = None
     for name in names:
         mergeable, builder = REGISTRY[name]
         edges = builder(tokens, mentions)
         if mergeable:
-            edges = edges.select("doc_id", "etype", "members", F.lit(1.0).alias("factor"))
+            edges = edges.select("doc_id", "etype", "members", damp(span(), mergeable_damping).alias("factor"))
         else:
             edges = compatible_distance(edges, mentions) if distance == "compatible" else edges
             edges = edges.select("doc_id", "etype", F.array("a", "b").alias("members"), damp(F.col("dist"), damping).alias("factor"))

@@ -170,6 +170,7 @@ class ResolverConfig:
     min_weight: float = 0.0
     scaling: str = "sym"
     restrict: str = "shrink"
+    mergeable_damping: str = "none"
 
 
 class Resolver:
@@ -181,7 +182,7 @@ class Resolver:
     def edges(self, sents: DataFrame, found: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
         tokens = mentions.tokenize(sents)
         found = found if found is not None else mentions.tag(sents)
-        return features.build(tokens, found, self.config.features, self.config.damping), found
+        return features.build(tokens, found, self.config.features, self.config.damping, mergeable_damping=self.config.mergeable_damping), found
 
     def fit(self, sents: DataFrame, key: DataFrame) -> Resolver:
         """The only learning: counts per type; a row per type comes to the driver."""

@@ -283,6 +283,15 @@ def damped_weights(spark, d):
     return e.select("doc_id", "a", "b", *[F.round(features.damp(F.col("dist"), k), 6).alias(k) for k in ("inverse", "exp", "step")])
 
 
+@query("span_damped", o.with_ctes(o.FEATURES["str_match_nonpron"][0], f"""SELECT doc_id, members, CAST(members[-1] // {mentions.BASE} - members[1] // {mentions.BASE} AS BIGINT) AS span,
+    round(1.0::DOUBLE / (1 + members[-1] // {mentions.BASE} - members[1] // {mentions.BASE}), 6) AS factor FROM ({o.FEATURES['str_match_nonpron'][1]})"""))
+def span_damped(spark, d):
+    """Mergeable edges damped by the sentences they span."""
+    tokens, found = notes_mentions(spark, d)
+    e = features.build(tokens, found, ("str_match_nonpron",), mergeable_damping="inverse")
+    return e.select("doc_id", F.sort_array("members").alias("members"), features.span().cast("bigint").alias("span"), F.round("factor", 6).alias("factor"))
+
+
 @query("compatible_distance", o.with_ctes(("ments",), "SELECT doc_id, mention_id, row_number() OVER (PARTITION BY doc_id, gender, number, sem_class ORDER BY mention_id) AS rank FROM ments WHERE gender IS NOT NULL AND number IS NOT NULL AND sem_class IS NOT NULL"))
 def compatible_distance(spark, d):
     """compatible mentions between two of a group are the difference of ranks less one."""

@@ -358,3 +358,29 @@ def test_ceaf_batches(spark):
         row = metrics.ceaf(key_df, resp_df, phi).first()
         size = len(key) if phi == "phi3" else len({x[:2] for x in key})
         assert abs(row["recall"] - total / size) < 1e-9
+
+
+def test_span_damping(spark):
+    base = mentions.BASE
+    rows = spark.createDataFrame([(1, [base + 2, 4 * base + 1], "t"), (1, [5, 9], "t")], "doc_id bigint, members array<bigint>, etype string")
+    got = {r["n"]: r["f"] for r in rows.select(features.span().alias("n"), features.damp(features.span()).alias("f")).collect()}
+    assert got == {3: 0.25, 0: 1.0}
+    none = rows.select(features.damp(features.span(), "none").alias("f")).collect()
+    assert {r["f"] for r in none} == {1.0}
+
+
+def test_estimators(spark, sf):
+    """The same weights and the same groups as the plain functions; thresholds can be changed without a new fit."""
+    from mentionweave.operators.estimators import HypergraphResolver, WeightLearner
+
+    sents, key = corpora.notes_sentences(spark, sf), corpora.notes_key(spark, sf)
+    train, test, gold = sents.where("doc_id % 10 = 1"), sents.where("doc_id % 100 = 2"), key.where("doc_id % 10 = 1")
+    config = partition.ResolverConfig(alpha=0.3)
+    plain = partition.Resolver(config).fit(train, gold)
+    model = HypergraphResolver(gold, config).fit(train)
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    assert rows(model.transform(test)) == rows(plain.transform(test))
+    assert rows(model.transform(test, {model.alpha: 0.9})) == rows(plain.tuned(0.9, 0.0).transform(test))
+    edges, _ = plain.edges(train)
+    learner = WeightLearner(gold).fit(edges)
+    assert rows(learner.weights) == rows(plain.weights) and "w" in learner.transform(edges).columns
