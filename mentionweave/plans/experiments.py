@@ -106,6 +106,19 @@ def resolve_split(spark: SparkSession, d: str, corpus: str) -> DataFrame:
     return test_response(s, weights, alpha, beta)
 
 
+def chain_cf(spark: SparkSession, d: str) -> DataFrame:
+    """What is timed on W4 for CF: text front end, training, decoding of the test documents."""
+    s = Slice(spark, d, "W4", features.CF_COMPAT)
+    return baselines.ClosestFirst().fit(s.of("mentions", "train"), s.of("key", "train")).transform(s.of("mentions", "test"))
+
+
+def chain_r2(spark: SparkSession, d: str) -> DataFrame:
+    """The same chain for the resolver with CF's features at its default thresholds; tuning isn't part of it."""
+    s = Slice(spark, d, "W4", features.CF_COMPAT)
+    standard = partition.ResolverConfig()
+    return test_response(s, s.weights(), standard.alpha, standard.beta)
+
+
 def table3(spark: SparkSession, d: str, names=("W1", "W2", "W3", "W4")) -> DataFrame:
     """Resolver against CF with CF's features: recall, precision, F, tuned alpha and beta, and the t-test of F per document."""
     rows = []
@@ -287,6 +300,6 @@ def _system(name: str):
 
 BASELINE_QUERIES = {n: _system(n) for n in ("cf_notes", "rf_notes", "svm_closest", "maxent_closest", "closure_notes", "pair_graph_cut", "beam_tree_notes", "exact_small_notes", "set_scoring_notes", "tournament_notes")}
 WORKLOADS = {
-    "table2_cf_vs_rf": table2, "table3_resolver_vs_cf": table3, "table4_resolver_vs_rf": table4, "ablation_w4": ablation, "parameter_curve": parameter_curve, "twinless_behaviour": twinless_behaviour,
+    "chain_cf_w4": chain_cf, "chain_r2_w4": chain_r2, "table2_cf_vs_rf": table2, "table3_resolver_vs_cf": table3, "table4_resolver_vs_rf": table4, "ablation_w4": ablation, "parameter_curve": parameter_curve, "twinless_behaviour": twinless_behaviour,
     "gold_vs_system_mentions": gold_mentions, "tagger_learned": tagger_by_corpus, "customer_files": customer_files, "raw_text_conversations": raw_text, "worked_example": worked_example_result,
 }
