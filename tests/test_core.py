@@ -384,3 +384,18 @@ def test_estimators(spark, sf):
     edges, _ = plain.edges(train)
     learner = WeightLearner(gold).fit(edges)
     assert rows(learner.weights) == rows(plain.weights) and "w" in learner.transform(edges).columns
+
+
+@pytest.mark.parametrize("variant", ["none", "all", "sys"])
+def test_measures_shuffle_by_document_alone(spark, sf, variant):
+    """The notes are dealt out by order once; neither chunking nor the measures shuffle mentions or tokens again."""
+    key, response = corpora.notes_key(spark, sf), baselines.trivial(mentions.tag(corpora.notes_sentences(spark, sf)), "head")
+    plan = metrics.b3(key, response, variant)._jdf.queryExecution().executedPlan().toString()
+    dealt = {line.split("hashpartitioning(")[1].split("#")[0] for line in plan.splitlines() if "Exchange hashpartitioning(" in line}
+    assert dealt <= {"l_orderkey", "o_orderkey", "o_custkey", "c_custkey"} and "hashpartitioning(doc_id" not in plan
+
+
+def test_twice_in_a_side_is_an_error(spark):
+    key = spark.createDataFrame([(0, "A", 1), (0, "B", 1)], "doc_id bigint, entity_id string, mention_id bigint")
+    with pytest.raises(Exception, match="more than one entity"):
+        metrics.b3(key, key).collect()
