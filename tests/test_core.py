@@ -399,3 +399,39 @@ def test_twice_in_a_side_is_an_error(spark):
     key = spark.createDataFrame([(0, "A", 1), (0, "B", 1)], "doc_id bigint, entity_id string, mention_id bigint")
     with pytest.raises(Exception, match="more than one entity"):
         metrics.b3(key, key).collect()
+
+
+def test_worked_example_for_each_supplier(spark, sf):
+    """The query reads a given table: each supplier's document comes apart as the example does."""
+    from mentionweave.sources.tables import table
+
+    per = experiments.worked_example_result(spark, sf).groupBy("doc_id").agg(F.array_join(F.array_sort(F.collect_list(F.concat_ws(":", "mention_id", "entity_id"))), " ").alias("parts"))
+    assert {r["parts"] for r in per.collect()} == {"1:e1 2:e1 3:e3 4:e1 5:e3 6:e1"}
+    assert per.count() == table(spark, sf, "supplier").count()
+
+
+def test_components_merge_many_documents_a_batch(spark):
+    pairs = spark.createDataFrame([(d, a, b) for d in range(50) for a, b in ((1, 2), (3, 2), (7, 9))], "doc_id bigint, a bigint, b bigint")
+    merged = hypergraph.merge_components(pairs, "t")
+    assert sorted((r["doc_id"], tuple(r["members"])) for r in merged.collect()) == sorted((d, m) for d in range(50) for m in ((1, 2, 3), (7, 9)))
+    assert "FlatMapGroups" not in merged._jdf.queryExecution().executedPlan().toString()
+
+
+def test_candidates_shuffle_no_pair(spark, sf):
+    """Scored candidates and their decoding keep the notes' one shuffle by order; the features are those of the join by pairs."""
+    found = mentions.tag(corpora.notes_sentences(spark, sf))
+    made = baselines.candidate_features(found)
+    plan = baselines.decode_best(baselines.rule_score(made), 0.3)._jdf.queryExecution().executedPlan().toString()
+    assert "hashpartitioning(doc_id" not in plan and "NestedLoop" not in plan and "CartesianProduct" not in plan
+    few = found.where("doc_id < 40")
+    want = baselines.pair_features(baselines.candidate_pairs(few), few)
+    assert sorted(map(tuple, baselines.candidate_features(few).collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_links_close_many_documents_a_batch(spark):
+    m = spark.createDataFrame([(d, i) for d in range(40) for i in range(1, 6)], "doc_id bigint, mention_id bigint")
+    links = spark.createDataFrame([(d, a, b) for d in range(39) for a, b in ((1, 3), (3, 5), (2, 4))], "doc_id bigint, ante_id bigint, ana_id bigint")
+    closed = baselines.close_links(links, m)
+    got = {(r["doc_id"], r["mention_id"]): r["entity_id"] for r in closed.collect()}
+    assert got == {(d, i): f"e{2 - i % 2 if d < 39 else i}" for d in range(40) for i in range(1, 6)}
+    assert "FlatMapGroups" not in closed._jdf.queryExecution().executedPlan().toString()
