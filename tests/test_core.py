@@ -386,9 +386,20 @@ def test_estimators(spark, sf):
     assert rows(learner.weights) == rows(plain.weights) and "w" in learner.transform(edges).columns
 
 
+@pytest.fixture
+def unsent(spark):
+    """Tables as large as these are not broadcast by their size, as larger ones wouldn't be."""
+    name = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "-1")
+    yield spark
+    spark.conf.set(name, before)
+
+
 @pytest.mark.parametrize("variant", ["none", "all", "sys"])
-def test_measures_shuffle_by_document_alone(spark, sf, variant):
+def test_measures_shuffle_by_document_alone(unsent, sf, variant):
     """The notes are dealt out by order once; neither chunking nor the measures shuffle mentions or tokens again."""
+    spark = unsent
     key, response = corpora.notes_key(spark, sf), baselines.trivial(mentions.tag(corpora.notes_sentences(spark, sf)), "head")
     plan = metrics.b3(key, response, variant)._jdf.queryExecution().executedPlan().toString()
     dealt = {line.split("hashpartitioning(")[1].split("#")[0] for line in plan.splitlines() if "Exchange hashpartitioning(" in line}
@@ -417,8 +428,9 @@ def test_components_merge_many_documents_a_batch(spark):
     assert "FlatMapGroups" not in merged._jdf.queryExecution().executedPlan().toString()
 
 
-def test_candidates_shuffle_no_pair(spark, sf):
+def test_candidates_shuffle_no_pair(unsent, sf):
     """Scored candidates and their decoding keep the notes' one shuffle by order; the features are those of the join by pairs."""
+    spark = unsent
     found = mentions.tag(corpora.notes_sentences(spark, sf))
     made = baselines.candidate_features(found)
     plan = baselines.decode_best(baselines.rule_score(made), 0.3)._jdf.queryExecution().executedPlan().toString()
