@@ -120,6 +120,23 @@ def test_large_group_of_near_copies(spark, monkeypatch):
     assert whole == [False, True] and 1 < len(set(up)) < 140
 
 
+def test_unlike_pairs_never_reach_their_sets(spark, monkeypatch):
+    """Texts that share a quarter of their shingles meet, and their sketches keep them from being compared as sets; copies are, rows repeated with their doc_id too."""
+    import random
+
+    draw = random.Random(4)
+    some = lambda n: [f"w{draw.randrange(10**6)}" for _ in range(n)]
+    part = some(200)
+    texts = [part + some(600) for _ in range(2)]
+    texts.append([*texts[0][:-1], "changed"])
+    docs = spark.createDataFrame([*((i, " ".join(t)) for i, t in enumerate(texts)), (2, " ".join(texts[2]))], "doc_id bigint, text string")
+    compared = []
+    real = neardup._alike
+    monkeypatch.setattr(neardup, "_alike", lambda pairs, *more: compared.append(pairs.select("a", "b").distinct().count()) or real(pairs, *more))
+    assert sorted(r["doc_id"] for r in neardup.keep_one(docs).collect()) == [0, 1]
+    assert compared[0] == 1 and not any(compared[1:])
+
+
 def test_sketch_never_exceeds_difference():
     draw = np.random.default_rng(3)
     for n, m, shared in ((3, 900, 2), (200, 210, 190), (40, 1, 0), (0, 5, 0)):
