@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
 import re
 import tempfile
@@ -56,12 +57,42 @@ def shared_dir(spark: SparkSession) -> str:
 SLICE = 1024
 
 
-def lean(run):
-    """``run`` over slices of the batches, so that what it makes of a batch stays small, with buffers that go back to the system when they are freed."""
+#: What a worker keeps from one task to the next.
+_KEPT: list[dict] = []
+
+
+def kept(things: dict) -> dict:
+    """``things``, to be emptied by a worker that goes on with tasks which don't need them."""
+    _KEPT.append(things)
+    return things
+
+
+def _let_go() -> None:
+    for things in _KEPT:
+        things.clear()
+
+
+def _trim() -> None:
+    """Give freed memory back to the system, where the C library can."""
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
+def lean(run, rows: int = SLICE, keeps: bool = False):
+    """``run`` over slices of the batches, so that what it makes of a batch stays small, with buffers that go back to the system when they are freed.
+
+    Unless it ``keeps`` them, what tasks of other operators left in the worker goes first: workers outlive a stage.
+    """
 
     def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pa.set_memory_pool(pa.system_memory_pool())
-        yield from run(batch.slice(low, SLICE) for batch in batches for low in range(0, len(batch), SLICE))
+        if not keeps:
+            _let_go()
+        _trim()
+        yield from run(batch.slice(low, rows) for batch in batches for low in range(0, len(batch), rows))
+        _trim()
 
     return sliced
 
