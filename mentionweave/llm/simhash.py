@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh, lean, ship_package, written
+from .common import SLICE, fresh, lean, ship_package, written
 
 BITS = 64
 #: Nodes of a sub-trie above which it is dealt out again.
@@ -224,7 +224,7 @@ def links(nodes: DataFrame, max_bits: int = 4, split_above: int = SPLIT_ABOVE) -
         if found:
             yield flushed(found)
 
-    return dealt.repartition("turn", "front").sortWithinPartitions("turn", "front").mapInArrow(run, "a bigint, b bigint").distinct()
+    return dealt.repartition("turn", "front").sortWithinPartitions("turn", "front").mapInArrow(lean(run, 8 * SLICE), "a bigint, b bigint").distinct()
 
 
 def min_labels(edges: DataFrame, label: DataFrame, max_rounds: int = 60) -> DataFrame:
