@@ -1,4 +1,4 @@
-"""Scores of whole documents, many a batch (E01-E05): key and response are made and meet where a document's sentences do.
+"""Scores of whole documents, many a batch (E01-E07): key and response are made and meet where a document's sentences do.
 
 The same measures as in ``metrics``, for queries whose response is made from the text alone: neither mentions nor cells are
 shuffled, and however many measures are wanted, the text is read once.  Tests hold each measure against ``metrics``.
@@ -90,6 +90,31 @@ def muc(s: Sides) -> Parts:
     return *side(s.size_r, s.lone, s.null_k[s.k]), *side(s.size_k, s.missed, s.null_r[s.r])
 
 
+def ceaf(s: Sides, phi: str = "phi3", variant: str = "none") -> Parts:
+    """E06, E06a, E07."""
+
+    def best(size_k: np.ndarray, size_r: np.ndarray, missed: np.ndarray, lone: np.ndarray) -> float:
+        # an entity's singletons on the other side stand as one, a number beyond those of that side
+        of_k, of_r = np.nonzero(missed)[0], np.nonzero(lone)[0]
+        k = np.concatenate((s.k, of_k, len(size_k) + of_r))
+        r = np.concatenate((s.r, len(size_r) + of_k, of_r))
+        n = np.concatenate((s.n, np.ones(len(of_k) + len(of_r), np.int64)))
+        if phi == "phi3":
+            value = n.astype(float)
+        else:
+            value = 2 * n / (np.concatenate((size_k[s.k], size_k[of_k], np.ones(len(of_r)))) + np.concatenate((size_r[s.r], np.ones(len(of_k)), size_r[of_r])))
+        return float(metrics.align(k, r, value)[1].sum())
+
+    p, c = s.views(variant)
+    if phi == "phi3":
+        p_den, r_den = s.mentions(variant)
+    else:
+        inside = {"zero": s.true_r, "drop": s.true_r, "sys": s.true_r + s.linked}.get(variant, s.size_r)
+        p_den = int((inside > 0).sum()) + (int(s.missed.sum()) if variant == "sys" else 0)
+        r_den = int(((s.true_k if variant == "drop" else s.size_k) > 0).sum())
+    return best(*p), float(p_den), best(*c), float(r_den)
+
+
 class Keyed(Chunks):
     """Chunks with the key's mentions as they are, met or not."""
 
